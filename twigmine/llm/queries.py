@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import op06_substring_dedup, op09_suffix_dedup
+from . import op05_quality_rules, op06_substring_dedup, op07_sharding, op09_suffix_dedup
 
-MODULES = (op06_substring_dedup, op09_suffix_dedup)
+MODULES = (op05_quality_rules, op06_substring_dedup, op07_sharding, op09_suffix_dedup)
 
 
 def queries() -> dict:
