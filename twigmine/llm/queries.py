@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import op01_jaccard_join, op02_warc, op03_sentencepiece, op04_decontamination, op05_quality_rules, op06_substring_dedup, op07_sharding, op09_suffix_dedup
+from . import op01_jaccard_join, op02_warc, op03_sentencepiece, op04_decontamination, op05_quality_rules, op06_substring_dedup, op07_sharding, op08_lm_scoring, op09_suffix_dedup, op10_language_id
 
-MODULES = (op01_jaccard_join, op02_warc, op03_sentencepiece, op04_decontamination, op05_quality_rules, op06_substring_dedup, op07_sharding, op09_suffix_dedup)
+MODULES = (op01_jaccard_join, op02_warc, op03_sentencepiece, op04_decontamination, op05_quality_rules, op06_substring_dedup, op07_sharding, op08_lm_scoring, op09_suffix_dedup, op10_language_id)
 
 
 def queries() -> dict:
