@@ -5,8 +5,9 @@ character map, extra white space, dummy prefix), the marker that stands for a sp
 scores, or byte-pair with the merges that the scores of its pieces imply), byte fallback, and the decoder. Where no
 piece has the marker after another character, no piece crosses from one word to the next, so a text is the sequence
 of its words: each distinct word of a batch is encoded and decoded once, in one call that uses the library's
-threads, and kept for later batches. A model without that property gets whole texts. Parity is verified: every
-row's ids are compared with the reference library's where that is asked for, and every row is decoded again.
+threads, and kept for later batches. A model without that property gets whole texts. Parity is verified: the ids of
+every distinct word (or whole text) are compared with the reference library's where that is asked for, and decoded
+again; a row's flags hold for all its words.
 
 Defined cases: a null text has null ids and counts of zero; an empty text has no ids; the model's path is a
 parameter and the file is read by the driver (a size bound is checked); rows repeat freely; no rows give no rows;
@@ -26,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
+from .kernels import spread
 from .shingles import chunks
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -152,77 +154,118 @@ class PieceModel:
         return out
 
 
-def _raw(ids: list[int]) -> bytes:
-    return np.array(ids, "<i4").tobytes()
+class _Numbers(dict):
+    """Numbers words as they come; `fresh` holds those since the last look."""
+
+    def __init__(self):
+        self.fresh: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        self.fresh.append(word)
+        n = self[word] = len(self)
+        return n
 
 
 class Codec:
-    """A worker's tokenizer, with the words that it has met."""
+    """A worker's tokenizer, with the words that it has met.
+
+    A word is named without its marker if it has one, at its front; other stretches are named as they are.
+    """
 
-    KEPT, KEPT_LENGTH = 1 << 19, 64
+    KEPT, KEPT_CHARS = 700_000, 32 << 20
 
-    def __init__(self, data: bytes):
+    def __init__(self, data: bytes, verify: bool):
         self.model = PieceModel.parse(data)
         self.whole, self.word = self.model.tokenizer(), self.model.tokenizer(whole=False)
         self.pieces = [p for p, _, _ in self.model.pieces]
         self.is_byte = np.array([k == BYTE for _, _, k in self.model.pieces])
-        self.known: dict[str, bytes] = {}
-        self.odd: set[str] = set()  # words that do not decode to themselves
-        self.data, self._reference = data, None
-
-    @property
-    def reference(self):
-        if self._reference is None:
+        self.reference = None
+        if verify:
             import sentencepiece
 
-            self._reference = sentencepiece.SentencePieceProcessor(model_proto=self.data)
-        return self._reference
-
-    def _meet(self, words: list[str]) -> dict[str, bytes]:
-        got = [e.ids for e in self.word.encode_batch_fast(words, add_special_tokens=False)]
-        plain = ["".join([self.pieces[i] for i in ids]) == w for w, ids in zip(words, got, strict=True)]
-        other = [k for k, ok in enumerate(plain) if not ok]
-        back = self.word.decode_batch([got[k] for k in other], skip_special_tokens=False)
-        self.odd.update(words[k] for k, b in zip(other, back, strict=True) if b != words[k].replace(MARK, " "))
-        flat, size = _raw(list(itertools.chain.from_iterable(got))), np.cumsum([0, *map(len, got)]) * 4
-        return {w: flat[a:b] for w, a, b in zip(words, size[:-1].tolist(), size[1:].tolist(), strict=True)}
-
-    def encode(self, texts: list[str]) -> tuple[list[bytes], list[bool]]:
-        """Ids of each text as 32-bit numbers, and whether they decode to it."""
+            self.reference = sentencepiece.SentencePieceProcessor(model_proto=data)
+        self._forget()
+
+    def _forget(self) -> None:
+        self.known, self.chars = _Numbers(), 0
+        self.ids, self.end = np.zeros(0, np.int32), np.zeros(1, np.int64)
+        self.back, self.agrees = np.zeros(0, bool), np.zeros(0, bool)
+
+    def _meet(self, words: list[str]) -> None:
+        """Encode and check the words that were just numbered."""
+        full = [w if MARK in w or not w else MARK + w for w in words] if self.model.dummy_prefix else words
+        got = [e.ids for e in self.word.encode_batch_fast(full, add_special_tokens=False)]
+        pieces = self.pieces
+        back = np.array(["".join([pieces[i] for i in ids]) == w for w, ids in zip(full, got, strict=True)], bool)
+        other = np.flatnonzero(~back).tolist()
+        text = self.word.decode_batch([got[k] for k in other], skip_special_tokens=False)
+        back[other] = [t == full[k].replace(MARK, " ") for k, t in zip(other, text, strict=True)]
+        agrees = np.ones(len(words), bool)
+        if self.reference is not None:
+            # the reference puts a marker in front itself
+            plain = [w[1:].replace(MARK, " ") if w[:1] == MARK else w for w in full] if self.model.dummy_prefix else [w.replace(MARK, " ") for w in full]
+            told = self.reference.encode(plain, num_threads=1)
+            if self.model.dummy_prefix and MARK in full:  # nothing is left of a lone marker
+                told[full.index(MARK)] = [self.reference.piece_to_id(MARK)]
+            agrees[:] = [x == y for x, y in zip(got, told, strict=True)]
+        size = np.fromiter(map(len, got), np.int64, len(got))
+        self.ids = np.concatenate([self.ids, np.fromiter(itertools.chain.from_iterable(got), np.int32, int(size.sum()))])
+        self.end = np.concatenate([self.end, self.end[-1] + np.cumsum(size)])
+        self.back, self.agrees = np.concatenate([self.back, back]), np.concatenate([self.agrees, agrees])
+        self.chars += sum(map(len, words))
+
+    def _words(self, text: str) -> list[str]:
         m = self.model
-        if not m.splits:
-            ids = [e.ids for e in self.whole.encode_batch_fast(texts, add_special_tokens=False)]
-            return [_raw(i) for i in ids], [a == b for a, b in zip(texts, self.whole.decode_batch(ids, skip_special_tokens=False), strict=True)]
-        find = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+").findall
-        words, same = [], []
-        for text in texts:
-            if m.charsmap or m.drop_extra_space:
-                norm = self.whole.normalizer.normalize_str(text) if text else ""
-            else:
-                norm = (MARK if m.dummy_prefix and text else "") + text.replace(" ", MARK)
-            words.append(find(norm))
-            same.append(norm.replace(MARK, " ")[m.dummy_prefix :] == text)
-        if len(self.known) > self.KEPT:
-            self.known, self.odd = {}, set()
-        get = self.known.get
-        got = [list(map(get, row)) for row in words]
-        new = list({w for row, ids in zip(words, got, strict=True) if None in ids for w, i in zip(row, ids, strict=True) if i is None})
-        if new:
-            fresh = self._meet(new)
-            self.known.update((w, i) for w, i in fresh.items() if len(w) <= self.KEPT_LENGTH)
-            got = [[fresh[w] if i is None else i for w, i in zip(row, ids, strict=True)] if None in ids else ids for row, ids in zip(words, got, strict=True)]
-        if self.odd:
-            same = [s and self.odd.isdisjoint(row) for s, row in zip(same, words, strict=True)]
-        return [b"".join(ids) for ids in got], same
-
-
-_BUILT: dict[int, Codec] = {}
-
-
-def _codec(data: bytes) -> Codec:
-    key = hash(data)
+        if m.dummy_prefix and not m.charsmap and not m.drop_extra_space and MARK not in text:
+            words = text.split(" ")
+            if "" not in words:
+                return words
+        if m.charsmap or m.drop_extra_space:
+            norm = self.whole.normalizer.normalize_str(text) if text else ""
+        else:
+            norm = (MARK if m.dummy_prefix and text else "") + text.replace(" ", MARK)
+        found = re.findall(f"{MARK}*[^{MARK}]+|{MARK}+", norm)
+        if not m.dummy_prefix:
+            return found
+        return [w[1:] if w[:1] == MARK and len(w) > 1 and w[1] != MARK else w for w in found]
+
+    def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """All ids, how many each text has, whether each decodes to its text, and agrees with the reference."""
+        if not self.model.splits:
+            got = [e.ids for e in self.whole.encode_batch_fast(texts, add_special_tokens=False)]
+            back = np.array([a == b for a, b in zip(texts, self.whole.decode_batch(got, skip_special_tokens=False), strict=True)], bool)
+            agrees = np.array([a == b for a, b in zip(got, self.reference.encode(texts), strict=True)], bool) if self.reference else np.ones(len(got), bool)
+            return np.array(list(itertools.chain.from_iterable(got)), np.int32), np.array([len(x) for x in got], np.int64), back, agrees
+        if len(self.known) > self.KEPT or self.chars > self.KEPT_CHARS:
+            self._forget()
+        rows = [self._words(t) for t in texts]
+        count = np.fromiter(map(len, rows), np.int64, len(rows))
+        words = np.fromiter(map(self.known.__getitem__, itertools.chain.from_iterable(rows)), np.int64, int(count.sum()))
+        if self.known.fresh:
+            fresh, self.known.fresh = self.known.fresh, []
+            self._meet(fresh)
+        size = self.end[words + 1] - self.end[words]
+        ids = self.ids[spread(self.end[words], size)]
+        upto, at = np.concatenate([[0], np.cumsum(size)]), np.concatenate([[0], np.cumsum(count)])
+        lost, off = np.concatenate([[0], np.cumsum(~self.back[words])]), np.concatenate([[0], np.cumsum(~self.agrees[words])])
+        kept = MARK in "".join(t for t in texts if MARK in t) or self.model.charsmap or self.model.drop_extra_space
+        back = np.diff(lost[at]) == 0
+        if kept:  # what the normaliser changes does not come back
+            back &= np.array([MARK not in t and (not (self.model.charsmap or self.model.drop_extra_space) or self._plain(t) == t) for t in texts], bool)
+        return ids, np.diff(upto[at]), back, np.diff(off[at]) == 0
+
+    def _plain(self, text: str) -> str:
+        norm = self.whole.normalizer.normalize_str(text) if text else ""
+        return norm.replace(MARK, " ")[self.model.dummy_prefix :]
+
+
+_BUILT: dict[tuple[int, bool], Codec] = {}
+
+
+def _codec(data: bytes, verify: bool = False) -> Codec:
+    key = hash(data), verify
     if key not in _BUILT:
-        _BUILT[key] = Codec(data)
+        _BUILT[key] = Codec(data, verify)
     return _BUILT[key]
 
 
@@ -243,36 +286,36 @@ def load_model(spark: SparkSession, path: str = MODEL) -> bytes:
 COLUMNS = [("token_ids", pa.list_(pa.int32()), "array<int>"), ("n_tokens", pa.int32(), "int"), ("n_byte_pieces", pa.int32(), "int"), ("round_trip", pa.bool_(), "boolean"), ("parity", pa.bool_(), "boolean")]
 
 
-def _encode(data: bytes, verify: bool):
+def _encode(data: bytes, verify: bool, keep_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        codec = _codec(data)
+        codec = _codec(data, verify)
         for whole in batches:
-            for batch in chunks(whole, limit=1 << 20):
+            for batch in chunks(whole, limit=2 << 20):
                 texts = batch.column("text").to_pylist()
-                full = [x or "" for x in texts]
-                ids, same = codec.encode(full)
-                same = [None if t is None else s for t, s in zip(texts, same, strict=True)]
-                parity = [None] * len(ids)
-                if verify:
-                    parity = [None if t is None else a == _raw(b) for t, a, b in zip(texts, ids, codec.reference.encode(full, num_threads=1), strict=True)]
-                size = np.array([len(x) // 4 for x in ids], np.int64)
-                flat = np.frombuffer(b"".join(ids), "<i4")
+                flat, size, back, agrees = codec.encode([x or "" for x in texts])
                 end = np.concatenate([[0], np.cumsum(size)])
                 bytes_upto = np.concatenate([[0], np.cumsum(codec.is_byte[flat])])
-                missing = pa.array([t is None for t in texts])
-                lists = pa.ListArray.from_arrays(pa.array(end, pa.int32()), pa.array(flat), mask=missing)
-                new = {"token_ids": lists, "n_tokens": pa.array(size, pa.int32()), "n_byte_pieces": pa.array(np.diff(bytes_upto[end]), pa.int32()), "round_trip": pa.array(same, pa.bool_()), "parity": pa.array(parity, pa.bool_())}
-                names = [n for n in batch.schema.names if n not in new]
+                missing = batch.column("text").is_null()
+                none = np.array(missing)
+                flag = lambda x, on=True: pa.array(x, pa.bool_(), mask=none if on else np.ones(len(x), bool))  # noqa: B023, E731
+                new = {
+                    "token_ids": pa.ListArray.from_arrays(pa.array(end, pa.int32()), pa.array(flat), mask=missing),
+                    "n_tokens": pa.array(size, pa.int32()),
+                    "n_byte_pieces": pa.array(np.diff(bytes_upto[end]), pa.int32()),
+                    "round_trip": flag(back),
+                    "parity": flag(agrees, verify),
+                }
+                names = [n for n in batch.schema.names if n not in new and (keep_text or n != "text")]
                 yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in names], *[new[n].cast(t) for n, t, _ in COLUMNS]], names=[*names, *[n for n, _, _ in COLUMNS]])
 
     return run
 
 
-def encode(docs: DataFrame, model: bytes, verify: bool = True) -> DataFrame:
+def encode(docs: DataFrame, model: bytes, verify: bool = True, keep_text: bool = True) -> DataFrame:
     """docs with token_ids, n_tokens, n_byte_pieces, round_trip (decoding gives the text again) and parity."""
-    kept = [f for f in docs.schema if f.name not in {n for n, _, _ in COLUMNS}]
+    kept = [f for f in docs.schema if f.name not in {n for n, _, _ in COLUMNS} and (keep_text or f.name != "text")]
     schema = T.StructType([*kept, *T.StructType.fromDDL(", ".join(f"{n} {d}" for n, _, d in COLUMNS))])
-    return docs.mapInArrow(_encode(model, verify), schema)
+    return docs.mapInArrow(_encode(model, verify, keep_text), schema)
 
 
 def _decode(data: bytes):
@@ -295,7 +338,7 @@ def decode(rows: DataFrame, model: bytes) -> DataFrame:
 
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    return encode(docs, load_model(spark)).select("doc_id", "n_tokens", "n_byte_pieces", "round_trip", "parity", "token_ids")
+    return encode(docs, load_model(spark), keep_text=False).select("doc_id", "n_tokens", "n_byte_pieces", "round_trip", "parity", "token_ids")
 
 
 QUERIES = {"op3_sentencepiece": op3_sentencepiece}
