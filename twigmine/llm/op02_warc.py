@@ -5,10 +5,10 @@ compress whole files leave it. The writer's commit protocol covers lost executor
 takes the files.
 
 Normalising: each such file is inflated once, as a stream; records are cut at their declared lengths, each is
-written again as a member of its own, and an index row says where: file, offset, length, record. A normalised
+written again as a member of its own, and a sidecar index says where: file, offset, length, record. A normalised
 archive is a table of segments (file, number, members in order) beside its index table, both written by Spark's
-committers; joined in order, the segments of a file are a standard record-compressed archive. Memory is bounded by
-the segment, not by the file's inflated size.
+committers; `export_archives` joins the segments of each file to a standard record-compressed archive. Memory is
+bounded by the compressed file and a segment, not by the file's inflated size.
 
 Reading back seeks by the index: a record is inflated alone from its offset. Of records with equal payloads of at
 least MIN_REVISIT bytes the one with the smallest number is the response; the others are revisits that refer to it
@@ -123,35 +123,34 @@ def member(record: bytes, level: int = 1) -> bytes:
     return squeeze.compress(record) + squeeze.flush()
 
 
-SEGMENTS_DDL = "file string, segment int, kind string, offset long, length long, start long, record string, members binary"
-_SEGMENTS = pa.schema([("file", pa.string()), ("segment", pa.int32()), ("kind", pa.string()), ("offset", pa.int64()), ("length", pa.int64()), ("start", pa.int64()), ("record", pa.string()), ("members", pa.binary())])
+ENTRY_DDL = "struct<record: string, start: long, length: long>"
+SEGMENTS_DDL = f"file string, segment int, offset long, entries array<{ENTRY_DDL}>, members binary"
+_ENTRY = pa.struct([("record", pa.string()), ("start", pa.int64()), ("length", pa.int64())])
+_SEGMENTS = pa.schema([("file", pa.string()), ("segment", pa.int32()), ("offset", pa.int64()), ("entries", pa.list_(_ENTRY)), ("members", pa.binary())])
 
 
 def _normalise(segment_bytes: int):
     def rows_of(path: str, content: bytes) -> Iterator[pa.RecordBatch]:
         name = hashlib.sha256(path.encode()).hexdigest()[:16]
         inflate, records = zlib.decompressobj(47), Records()
-        out, members, size, offset, number, begun = [], [], 0, 0, 0, 0
+        entries, members, size, offset, number = [], [], 0, 0, 0
 
         def batch() -> pa.RecordBatch:
-            rows = [*out, (name, number, "segment", begun, size, 0, None, b"".join(members))]
-            return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), _SEGMENTS, strict=True)], schema=_SEGMENTS)
+            row = (name, number, offset, entries, b"".join(members))
+            return pa.RecordBatch.from_arrays([pa.array([c], f.type) for c, f in zip(row, _SEGMENTS, strict=True)], schema=_SEGMENTS)
 
         view = memoryview(content)
-        step = 1 << 16
-        for a in range(0, len(view), step):
-            data = view[a : a + step]
+        for a in range(0, len(view), 1 << 16):
+            data = view[a : a + (1 << 16)]
             while len(data):
                 for header, record in records.feed(inflate.decompress(data)):
                     m = member(record)
-                    out.append((name, number, "entry", offset, len(m), offset - begun, header["warc-record-id"], None))
+                    entries.append({"record": header["warc-record-id"], "start": size, "length": len(m)})
                     members.append(m)
                     size += len(m)
-                    offset += len(m)
                     if size >= segment_bytes:
                         yield batch()
-                        number, begun, size = number + 1, offset, 0
-                        out, members = [], []
+                        entries, members, size, offset, number = [], [], 0, offset + size, number + 1
                 data = inflate.unused_data if inflate.eof else b""
                 if len(data):  # a stream may be followed by another
                     inflate = zlib.decompressobj(47)
@@ -169,14 +168,53 @@ def _normalise(segment_bytes: int):
 
 
 def normalise_archives(spark: SparkSession, source: str, target: str, segment_bytes: int = SEGMENT_BYTES) -> None:
-    """Monolithic archives under source -> target: segments of record-wise members and their offset index."""
+    """Monolithic archives under source -> target/archives, record-wise members, and target/index, their offsets."""
     files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(source).select("path", "content")
-    files.mapInArrow(_normalise(segment_bytes), SEGMENTS_DDL).write.mode("overwrite").partitionBy("kind").option("compression", "uncompressed").parquet(target)
+    files.mapInArrow(_normalise(segment_bytes), SEGMENTS_DDL).write.mode("overwrite").option("compression", "uncompressed").parquet(f"{target}/archives")
+    held = spark.read.schema(SEGMENTS_DDL).parquet(f"{target}/archives")  # the members' column is not read
+    index = held.select("file", "segment", "offset", F.explode("entries").alias("e")).select("file", "e.record", (F.col("offset") + F.col("e.start")).alias("offset"), "e.length", "segment", "e.start")
+    index.write.mode("overwrite").parquet(f"{target}/index")
 
 
 def read_index(spark: SparkSession, target: str) -> DataFrame:
     """file, record, offset and length in the file, segment and start in it."""
-    return spark.read.schema(SEGMENTS_DDL).parquet(f"{target}").filter("kind = 'entry'").select("file", "record", "offset", "length", "segment", "start")
+    return spark.read.parquet(f"{target}/index")
+
+
+def export_archives(spark: SparkSession, target: str, folder: str) -> None:
+    """The archives as standard files folder/<file>.warc.gz with a sidecar <file>.idx (record, offset, length a line).
+
+    folder: a URI of a store that pyarrow reaches from the executors. A file's segments arrive in order, so a file
+    streams through one task; it is written beside its final name and moved there, so a repeated task does no harm.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyarrow import fs
+
+        store, root = fs.FileSystem.from_uri(folder)
+        store.create_dir(root)
+        open_name, sinks = None, ()
+
+        def close():
+            if open_name:
+                for sink, part, final in sinks:
+                    sink.close()
+                    store.move(part, final)
+
+        for b in batches:
+            for row in b.to_pylist():
+                if row["file"] != open_name:
+                    close()
+                    open_name, mark = row["file"], uuid.uuid4().hex
+                    names = [f"{root}/{open_name}.warc.gz", f"{root}/{open_name}.idx"]
+                    sinks = [(store.open_output_stream(f"{n}.{mark}", compression=None), f"{n}.{mark}", n) for n in names]
+                sinks[0][0].write(row["members"])
+                sinks[1][0].write("".join(f"{e['record']}\t{row['offset'] + e['start']}\t{e['length']}\n" for e in row["entries"]).encode())
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows])], names=["n"])
+        close()
+
+    held = spark.read.schema(SEGMENTS_DDL).parquet(f"{target}/archives")
+    held.repartition("file").sortWithinPartitions("file", "segment").mapInArrow(run, "n long").agg(F.sum("n")).collect()
 
 
 def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -189,8 +227,8 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 head = record.index(b"\r\n\r\n")
                 h = parse_header(record[:head])
                 payload = record[head + 4 : len(record) - len(END)]
-                if len(payload) != int(h["content-length"]):
-                    raise ValueError(f"{e['record']}: {len(payload)} bytes")
+                if len(payload) != int(h["content-length"]) or h["warc-record-id"] != e["record"]:
+                    raise ValueError(f"{e['record']}: the index leads to {h['warc-record-id']} of {len(payload)} bytes")
                 rows.append((h["warc-record-id"], h["warc-type"], h.get("warc-refers-to"), h["warc-target-uri"], h["warc-payload-digest"].partition(":")[2], payload, hashlib.sha256(payload).hexdigest()))
             columns = list(zip(*rows, strict=True)) if rows else [[]] * 7
             types = (pa.string(), pa.string(), pa.string(), pa.string(), pa.string(), pa.binary(), pa.string())
@@ -199,10 +237,8 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def read_archives(spark: SparkSession, target: str) -> DataFrame:
     """record, record_type, refers, uri, declared digest, payload, sha256 of the payload read: each record by its index entry."""
-    at = spark.read.schema(SEGMENTS_DDL).parquet(target)
-    segments = at.filter("kind = 'segment'").select("file", "segment", "members")
-    entries = at.filter("kind = 'entry'").groupBy("file", "segment").agg(F.sort_array(F.collect_list(F.struct("start", "length", "record"))).alias("entries"))  # as many as a segment holds
-    return segments.join(entries, ["file", "segment"]).mapInArrow(_read, "record string, record_type string, refers string, uri string, declared string, payload binary, sha256 string")
+    held = spark.read.schema(SEGMENTS_DDL).parquet(f"{target}/archives").select("entries", "members")
+    return held.mapInArrow(_read, "record string, record_type string, refers string, uri string, declared string, payload binary, sha256 string")
 
 
 def _number(name: Column) -> Column:
