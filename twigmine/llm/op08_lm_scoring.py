@@ -4,7 +4,8 @@ The count tables of all orders are partitioned by the n-gram's hash. Each shard
 n-grams and sends each distinct one, with its count there, to its partition; a partition adds the counts of all
 shards and answers each shard for just the n-grams it asked about; the shard joins the answers to its exploded
 n-grams and sums the logarithms per document. Every exchange is a packed equi-join on the hash: a frequent n-gram
-is one entry a shard, however often it occurs, and no table leaves its partition.
+is one entry a shard, however often it occurs, and no table leaves its partition. From three words on, orders follow
+one another, and only n-grams whose shorter parts leave their count open are sent.
 
 S(w | c) is count(c w) / count(c) where that n-gram was seen, else BACKOFF times the score under a context shorter
 by one word; a single word scores count(w) / all words, and a word never seen counts as seen once. Contexts do not
@@ -80,22 +81,72 @@ class Texts:
         return at, h[at] >> self.drop if len(at) else np.zeros(0, np.uint64)
 
 
-def _ask(order: int, bits: int, bucket_bits: int, trains: bool, asks: bool):
+def _messages(out: dict[str, list], h: np.ndarray, n: int, shard: int, bits: int, bucket_bits: int, trains: bool) -> None:
+    h, counts = np.unique(h, return_counts=True)
+    if not trains:
+        counts = np.zeros(len(h), np.int64)
+    bucket = h >> U(bits - bucket_bits)
+    edge = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), len(h)] if len(h) else [0]
+    for a, b in zip(edge[:-1], edge[1:], strict=True):
+        width, grams = squeeze(h[a:b])
+        for k, v in zip(ASKED.names, (int(bucket[a]), shard, n, trains, width, grams, small_counts(counts[a:b])), strict=True):
+            out[k].append(v)
+
+
+def _ask(orders: range, bits: int, bucket_bits: int, trains: bool, asks: bool):
+    """A shard's n-grams of some orders."""
+
     def run(rows: pa.Table) -> pa.Table:
         shard = rows[SHARD][0].as_py() if asks else -1
         texts = Texts(rows["text"].to_pylist(), bits)
         out: dict[str, list] = {k: [] for k in ASKED.names}
+        for n in orders:
+            _messages(out, texts.grams(n)[1], n, shard, bits, bucket_bits, trains)
+        return table(ASKED, out)
+
+    return run
+
+
+class Counted(Texts):
+    """Texts with the corpus counts of their n-grams, as far as answers have come.
+
+    own: the texts are the corpus. An n-gram with a part of one word less that occurs once occurs once itself (in
+    other texts: one with a part that never occurs, never), so only the others are asked about.
+    """
+
+    def __init__(self, texts: list[str | None], bits: int, answers: pa.Table, order: int, own: bool):
+        super().__init__(texts, bits)
+        self.known = 1 if own else 0
+        number, bucket = answers["n"].to_numpy(), answers["bucket"].to_numpy()
+        self.count: list[np.ndarray] = []  # by order: of the n-gram that starts at each word, 0 where the text ends
         for n in range(1, order + 1):
-            _, h = texts.grams(n)
-            h, counts = np.unique(h, return_counts=True)
-            if not trains:
-                counts = np.zeros(len(h), np.int64)
-            bucket = h >> U(bits - bucket_bits)
-            edge = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), len(h)] if len(h) else [0]
-            for a, b in zip(edge[:-1], edge[1:], strict=True):
-                width, grams = squeeze(h[a:b])
-                for k, v in zip(ASKED.names, (int(bucket[a]), shard, n, trains, width, grams, small_counts(counts[a:b])), strict=True):
-                    out[k].append(v)
+            at, h = self.open(n)
+            full = np.zeros(len(self.words), np.int64)
+            full[self.grams(n)[0]] = self.known
+            mine = np.flatnonzero(number == n)
+            if len(at):
+                replies = [large_counts(answers["counts"][int(i)].as_py()) for i in mine[np.argsort(bucket[mine], kind="stable")]]
+                full[at] = np.concatenate(replies)[np.unique(h, return_inverse=True)[1].ravel()]
+            self.count.append(full)
+
+    def open(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """First word and hash of the n-grams of an order that are asked about."""
+        at, h = self.grams(n)
+        if n > 2:
+            below = self.count[n - 2]
+            ask = (below[at] > self.known) & (below[at + 1] > self.known)
+            at, h = at[ask], h[ask]
+        return at, h
+
+
+def _ask_on(n: int, bits: int, bucket_bits: int, trains: bool):
+    """A shard's n-grams of a higher order that are still open."""
+
+    def run(rows: pa.Table, answers: pa.Table) -> pa.Table:
+        out: dict[str, list] = {k: [] for k in ASKED.names}
+        if rows.num_rows and answers.num_rows:
+            texts = Counted(rows["text"].to_pylist(), bits, answers, n - 1, trains)
+            _messages(out, texts.open(n)[1], n, rows[SHARD][0].as_py(), bits, bucket_bits, trains)
         return table(ASKED, out)
 
     return run
@@ -124,32 +175,19 @@ def _answer(rows: pa.Table) -> pa.Table:
 RESULT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("log_score", pa.float64())])
 
 
-def _score(order: int, bits: int, bucket_bits: int, all_words: int, backoff: float):
+def _score(order: int, bits: int, all_words: int, backoff: float, own: bool):
     def run(rows: pa.Table, answers: pa.Table) -> pa.Table:
         if not rows.num_rows:
             return RESULT.empty_table()
-        texts = Texts(rows["text"].to_pylist(), bits)
-        by = np.lexsort((answers["bucket"].to_numpy(), answers["n"].to_numpy()))
-        order_of, replies = answers["n"].to_numpy()[by], [answers["counts"][i].as_py() for i in by.tolist()]
-        n_words = len(texts.words)
-        count: list[np.ndarray] = []  # by order: of the n-gram that starts at each word, 0 where the text ends
-        for n in range(1, order + 1):
-            at, h = texts.grams(n)
-            full = np.zeros(n_words, np.int64)
-            own = [large_counts(r) for r, k in zip(replies, order_of, strict=True) if k == n]
-            if own:
-                _, place = np.unique(h, return_inverse=True)
-                full[at] = np.concatenate(own)[place.ravel()]
-            count.append(full)
-        place = np.arange(n_words) - np.repeat(texts.first, texts.size)
+        texts = Counted(rows["text"].to_pylist(), bits, answers, order, own)
+        count = texts.count
+        place = np.arange(len(texts.words)) - np.repeat(texts.first, texts.size)
         score = np.log(np.maximum(count[0], 1) / max(all_words, 1))
         for n in range(2, order + 1):
             i = np.flatnonzero(place >= n - 1)
             c, context = count[n - 1][i - n + 1], count[n - 2][i - n + 1]
-            seen = c > 0
-            score[i] = np.where(seen, np.log(np.maximum(c, 1) / np.maximum(context, 1)), score[i] + math.log(backoff))
-        total = np.concatenate([[0.0], np.cumsum(score)])
-        sums = np.array([score[a : a + s].sum() for a, s in zip(texts.first.tolist(), texts.size.tolist(), strict=True)]) if len(texts.size) else total[:0]
+            score[i] = np.where(c > 0, np.log(np.maximum(c, 1) / np.maximum(context, 1)), score[i] + math.log(backoff))
+        sums = np.array([score[a : a + s].sum() for a, s in zip(texts.first.tolist(), texts.size.tolist(), strict=True)], np.float64)
         return pa.table({"doc_id": rows["doc_id"].cast(pa.int64()), "n_words": pa.array(texts.size), "log_score": pa.array(sums)}, schema=RESULT)
 
     return run
@@ -167,16 +205,26 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
     words = corpus.select("text").mapInArrow(_count_words, "n long").agg(F.sum("n").alias("n")).first()["n"] or 0
     size = text_bytes(docs) + (text_bytes(corpus) if train is not None else 0)
     # wide enough that two n-grams rarely share a hash, however many there are
-    bits = min(64, max(40, 2 * max(size, 1).bit_length() - 2))
-    bucket_bits = max(0, (-(-size // shard_bytes) - 1).bit_length()) if size else 0
-    dealt = deal(docs, max(1, -(-size // shard_bytes)))
+    bits = min(64, max(52, 2 * max(size, 1).bit_length() - 2))
+    shards = max(1, -(-size // shard_bytes))
+    bucket_bits = (shards - 1).bit_length()
+    dealt = deal(docs, shards)
     by_shard = dealt.groupBy(SHARD)
-    asked = by_shard.applyInArrow(_ask(order, bits, bucket_bits, train is None, True), ASKED_DDL)
-    if train is not None:
-        spread_out = corpus.withColumn(SHARD, F.pmod(F.xxhash64("text"), F.lit(max(1, -(-size // shard_bytes)))).cast("int"))
-        asked = asked.unionByName(spread_out.groupBy(SHARD).applyInArrow(_ask(order, bits, bucket_bits, True, False), ASKED_DDL))
-    answers = asked.groupBy("bucket").applyInArrow(_answer, ASKED_DDL)
-    return by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_score(order, bits, bucket_bits, words, backoff), "doc_id long, n_words long, log_score double")
+    own = train is None
+    other = None if own else corpus.withColumn(SHARD, F.pmod(F.xxhash64("text"), F.lit(shards)).cast("int")).groupBy(SHARD)
+    answers = None
+    for n in range(2, max(2, order) + 1):
+        if n == 2:
+            asked = by_shard.applyInArrow(_ask(range(1, min(2, order) + 1), bits, bucket_bits, own, True), ASKED_DDL)
+            taught = range(1, min(2, order) + 1)
+        else:
+            asked = by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_ask_on(n, bits, bucket_bits, own), ASKED_DDL)
+            taught = range(n, n + 1)
+        if not own:
+            asked = asked.unionByName(other.applyInArrow(_ask(taught, bits, bucket_bits, True, False), ASKED_DDL))
+        told = asked.groupBy("bucket").applyInArrow(_answer, ASKED_DDL)
+        answers = told if answers is None else answers.unionByName(told)
+    return by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_score(order, bits, words, backoff, own), "doc_id long, n_words long, log_score double")
 
 
 def op8_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
