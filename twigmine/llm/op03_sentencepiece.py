@@ -172,7 +172,7 @@ class Codec:
     A word is named without its marker if it has one, at its front; other stretches are named as they are.
     """
 
-    KEPT, KEPT_CHARS = 700_000, 32 << 20
+    KEPT, KEPT_CHARS = 200_000, 4 << 20
 
     def __init__(self, data: bytes, verify: bool):
         self.model = PieceModel.parse(data)
@@ -290,7 +290,7 @@ def _encode(data: bytes, verify: bool, keep_text: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = _codec(data, verify)
         for whole in batches:
-            for batch in chunks(whole, limit=2 << 20):
+            for batch in chunks(whole, limit=1 << 20):
                 texts = batch.column("text").to_pylist()
                 flat, size, back, agrees = codec.encode([x or "" for x in texts])
                 end = np.concatenate([[0], np.cumsum(size)])
