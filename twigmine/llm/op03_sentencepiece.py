@@ -172,7 +172,7 @@ class Codec:
     A word is named without its marker if it has one, at its front; other stretches are named as they are.
     """
 
-    KEPT, KEPT_CHARS = 200_000, 4 << 20
+    KEPT, KEPT_CHARS = 300_000, 6 << 20
 
     def __init__(self, data: bytes, verify: bool):
         self.model = PieceModel.parse(data)
@@ -190,6 +190,22 @@ class Codec:
         self.known, self.chars = _Numbers(), 0
         self.ids, self.end = np.zeros(0, np.int32), np.zeros(1, np.int64)
         self.back, self.agrees = np.zeros(0, bool), np.zeros(0, bool)
+        self.uses = np.zeros(0, np.int64)
+
+    def _trim(self) -> None:
+        """Keep the words that were used most, up to a third of the bounds."""
+        names = list(self.known)
+        best = np.argsort(-self.uses, kind="stable")[: self.KEPT // 3]
+        best = best[np.cumsum([len(names[i]) for i in best.tolist()]) <= self.KEPT_CHARS // 3]
+        old_ids, old_end = self.ids, self.end
+        back, agrees, uses = self.back[best], self.agrees[best], self.uses[best] // 2
+        self._forget()
+        for i in best.tolist():
+            dict.__setitem__(self.known, names[i], len(self.known))
+        size = old_end[best + 1] - old_end[best]
+        self.ids, self.end = old_ids[spread(old_end[best], size)], np.concatenate([[0], np.cumsum(size)])
+        self.back, self.agrees, self.uses = back, agrees, uses
+        self.chars = sum(map(len, self.known))
 
     def _meet(self, words: list[str]) -> None:
         """Encode and check the words that were just numbered."""
@@ -237,13 +253,15 @@ class Codec:
             agrees = np.array([a == b for a, b in zip(got, self.reference.encode(texts), strict=True)], bool) if self.reference else np.ones(len(got), bool)
             return np.array(list(itertools.chain.from_iterable(got)), np.int32), np.array([len(x) for x in got], np.int64), back, agrees
         if len(self.known) > self.KEPT or self.chars > self.KEPT_CHARS:
-            self._forget()
+            self._trim()
         rows = [self._words(t) for t in texts]
         count = np.fromiter(map(len, rows), np.int64, len(rows))
         words = np.fromiter(map(self.known.__getitem__, itertools.chain.from_iterable(rows)), np.int64, int(count.sum()))
         if self.known.fresh:
             fresh, self.known.fresh = self.known.fresh, []
             self._meet(fresh)
+            self.uses = np.concatenate([self.uses, np.zeros(len(fresh), np.int64)])
+        self.uses += np.bincount(words, minlength=len(self.uses))
         size = self.end[words + 1] - self.end[words]
         ids = self.ids[spread(self.end[words], size)]
         upto, at = np.concatenate([[0], np.cumsum(size)]), np.concatenate([[0], np.cumsum(count)])
