@@ -16,9 +16,12 @@ other columns stay as they are, but for those whose names the operator gives.
 
 from __future__ import annotations
 
+import hashlib
 import itertools
 import re
 import struct
+import sys
+import types
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -277,14 +280,13 @@ class Codec:
         return norm.replace(MARK, " ")[self.model.dummy_prefix :]
 
 
-_BUILT: dict[tuple[int, bool], Codec] = {}
-
-
 def _codec(data: bytes, verify: bool = False) -> Codec:
-    key = hash(data), verify
-    if key not in _BUILT:
-        _BUILT[key] = Codec(data, verify)
-    return _BUILT[key]
+    """The worker's codec, built once a process: functions travel by value, so their own globals don't last."""
+    held = sys.modules.setdefault("_twigmine_worker", types.ModuleType("_twigmine_worker"))
+    key = hashlib.sha256(data).digest(), verify
+    if getattr(held, "codec_key", None) != key:
+        held.codec, held.codec_key = Codec(data, verify), key
+    return held.codec
 
 
 def load_model(spark: SparkSession, path: str = MODEL) -> bytes:
@@ -338,7 +340,7 @@ def encode(docs: DataFrame, model: bytes, verify: bool = True, keep_text: bool =
 
 def _decode(data: bytes):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = _codec(data).whole
+        tokenizer = _codec(data, True).whole
         for batch in batches:
             ids = batch.column("token_ids").to_pylist()
             texts = tokenizer.decode_batch([x or [] for x in ids], skip_special_tokens=False)
