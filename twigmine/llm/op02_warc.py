@@ -85,7 +85,6 @@ def write_archives(pages: DataFrame, folder: str) -> None:
         rows.select(text.alias("value"))
         .write.mode("overwrite")
         .option("compression", "gzip")
-        .option("zlib.compress.level", "BEST_SPEED")
         .option("lineSep", END)
         .option("maxRecordsPerFile", max(1, int(FILE_BYTES / max(mean, 1))))
         .text(folder)
@@ -118,7 +117,7 @@ def parse_header(data: bytes) -> dict[str, str]:
     return {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in lines[1:])}
 
 
-def member(record: bytes, level: int = 1) -> bytes:
+def member(record: bytes, level: int = 6) -> bytes:
     squeeze = zlib.compressobj(level, zlib.DEFLATED, 31)
     return squeeze.compress(record) + squeeze.flush()
 
