@@ -68,8 +68,22 @@ def _power(base: int, n: int) -> np.ndarray:
     return _POWER[base]
 
 
-def range_hash(buf: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool = False) -> np.ndarray:
-    """A 64-bit fingerprint of each buf[start:end]; equal bytes give equal values wherever they lie."""
+def range_hash(buf: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool = False, block: int = 1 << 19) -> np.ndarray:
+    """A 64-bit fingerprint of each buf[start:end], starts ascending; equal bytes give equal values wherever they lie.
+
+    Ranges are taken by blocks of bytes, so that what is held beside them stays small.
+    """
+    if len(start) and len(buf) > 2 * block:
+        out = np.empty(len(start), np.uint64)
+        edge = [0, *(np.flatnonzero(np.diff(start // block)) + 1).tolist(), len(start)]
+        for a, b in zip(edge[:-1], edge[1:], strict=True):
+            low, high = int(start[a]), int(end[a:b].max())
+            out[a:b] = _range_hash(buf[low:high], start[a:b] - low, end[a:b] - low, second)
+        return out
+    return _range_hash(buf, start, end, second)
+
+
+def _range_hash(buf: np.ndarray, start: np.ndarray, end: np.ndarray, second: bool) -> np.ndarray:
     base, table = (BASE_B, BYTE_B) if second else (BASE_A, BYTE_A)
     n = len(buf)
     total = np.zeros(n + 1, dtype=np.uint64)

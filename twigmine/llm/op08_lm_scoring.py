@@ -30,7 +30,7 @@ from .shards import SHARD, deal, packed, table, text_bytes, unpack
 
 ORDER = 3
 BACKOFF = 0.4
-SHARD_BYTES = 8 << 20
+SHARD_BYTES = 16 << 20
 
 ASKED = pa.schema([("bucket", pa.int32()), (SHARD, pa.int32()), ("n", pa.int32()), ("trains", pa.bool_()), ("width", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
 ASKED_DDL = f"bucket int, {SHARD} int, n int, trains boolean, width int, grams binary, counts binary"
@@ -51,13 +51,15 @@ def expand(width: int, data: bytes) -> np.ndarray:
 
 
 def small_counts(counts: np.ndarray) -> bytes:
-    """A first byte for the width, then the counts."""
-    kind = next(k for k in ("<u1", "<u2", "<u4", "<u8") if not len(counts) or counts.max() <= np.iinfo(k).max)
-    return bytes([int(kind[2])]) + counts.astype(kind).tobytes()
+    """One byte a count; those from 255 on follow in full."""
+    large = counts >= 255
+    return np.where(large, 255, counts).astype("<u1").tobytes() + counts[large].astype("<u8").tobytes()
 
 
-def large_counts(data: bytes) -> np.ndarray:
-    return np.frombuffer(data, f"<u{data[0]}", offset=1).astype(np.int64)
+def large_counts(data: bytes, n: int) -> np.ndarray:
+    out = np.frombuffer(data, "<u1", count=n).astype(np.int64)
+    out[out == 255] = np.frombuffer(data, "<u8", offset=n)
+    return out
 
 
 class Texts:
@@ -125,7 +127,7 @@ class Counted(Texts):
             full[self.grams(n)[0]] = self.known
             mine = np.flatnonzero(number == n)
             if len(at):
-                replies = [large_counts(answers["counts"][int(i)].as_py()) for i in mine[np.argsort(bucket[mine], kind="stable")]]
+                replies = [large_counts(answers["counts"][i].as_py(), answers["width"][i].as_py()) for i in mine[np.argsort(bucket[mine], kind="stable")].tolist()]
                 full[at] = np.concatenate(replies)[np.unique(h, return_inverse=True)[1].ravel()]
             self.count.append(full)
 
@@ -153,13 +155,13 @@ def _ask_on(n: int, bits: int, bucket_bits: int, trains: bool):
 
 
 def _answer(rows: pa.Table) -> pa.Table:
-    """Adds up the counts of a bucket's n-grams and sends each shard those of its own."""
+    """Adds up the counts of a bucket's n-grams and sends each shard those of its own (width: how many)."""
     order = rows["n"].to_numpy()
     out: dict[str, list] = {k: [] for k in ASKED.names}
     for n in np.unique(order).tolist():
         part = rows.filter(pa.array(order == n))
         grams = [expand(w, g.as_buffer()) for w, g in zip(part["width"].to_pylist(), part["grams"], strict=True)]
-        counts = [large_counts(c.as_py()) for c in part["counts"]]
+        counts = [large_counts(c.as_py(), len(g)) for c, g in zip(part["counts"], grams, strict=True)]
         flat, amount = np.concatenate(grams), np.concatenate(counts)
         by = np.argsort(flat)
         flat, amount = flat[by], amount[by]
@@ -167,7 +169,7 @@ def _answer(rows: pa.Table) -> pa.Table:
         names, total = flat[first], np.add.reduceat(amount, first)
         for shard, own in zip(part[SHARD].to_pylist(), grams, strict=True):
             if shard >= 0:
-                for k, v in zip(ASKED.names, (part["bucket"][0].as_py(), shard, n, False, 0, b"", small_counts(total[np.searchsorted(names, own)])), strict=True):
+                for k, v in zip(ASKED.names, (part["bucket"][0].as_py(), shard, n, False, len(own), b"", small_counts(total[np.searchsorted(names, own)])), strict=True):
                     out[k].append(v)
     return table(ASKED, out)
 
@@ -204,8 +206,8 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
     corpus = docs if train is None else train.select(F.lit(None).cast("long").alias("doc_id"), "text")
     words = corpus.select("text").mapInArrow(_count_words, "n long").agg(F.sum("n").alias("n")).first()["n"] or 0
     size = text_bytes(docs) + (text_bytes(corpus) if train is not None else 0)
-    # wide enough that two n-grams rarely share a hash, however many there are
-    bits = min(64, max(52, 2 * max(size, 1).bit_length() - 2))
+    # wide enough that less than one pair of n-grams is expected to share a hash, however many there are
+    bits = min(64, max(52, 2 * max(size, 1).bit_length() - 6))
     shards = max(1, -(-size // shard_bytes))
     bucket_bits = (shards - 1).bit_length()
     dealt = deal(docs, shards)
