@@ -37,17 +37,44 @@ ASKED_DDL = f"bucket int, {SHARD} int, n int, trains boolean, width int, grams b
 
 
 def squeeze(ascending: np.ndarray) -> tuple[int, bytes]:
-    """Sorted numbers as differences of as few bytes as the largest needs."""
+    """Sorted numbers as differences of `width` half bytes; larger ones keep their excess in full, after the rest.
+
+    The width is the cheapest near the mean difference: low half bytes, and one for the quotient, of which 15 stands
+    for an excess.
+    """
     gaps = np.diff(ascending, prepend=np.zeros(1, np.uint64))
-    width = max(1, (int(gaps.max()).bit_length() + 7) // 8) if len(gaps) else 1
-    return width, gaps.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
+    n = len(gaps)
+    mean = max(1, int(ascending[-1]) // n) if n else 1
+    near = 4 * (mean.bit_length() // 4)
+    low = min((x for x in (near - 4, near, near + 4) if 0 <= x <= 56), key=lambda x: n * (x // 4 + 1) / 2 + 8 * int((gaps >> U(x) >= U(15)).sum()))
+    width = low // 4 + 1
+    quotient = gaps >> U(low)
+    large = quotient >= U(15)
+    value = (np.minimum(quotient, U(15)) << U(low)) | (gaps & ((U(1) << U(low)) - U(1)))
+    raw = value.astype("<u8").view(np.uint8).reshape(-1, 8)
+    out = raw[:, : width // 2].tobytes()
+    if width % 2:
+        half = np.zeros(n + n % 2, np.uint8)
+        half[:n] = raw[:, width // 2]
+        out += (half[::2] | (half[1::2] << 4)).tobytes()
+    return width, np.array([n], "<u4").tobytes() + out + quotient[large].astype("<u8").tobytes()
 
 
 def expand(width: int, data: bytes) -> np.ndarray:
-    raw = np.frombuffer(data, np.uint8).reshape(-1, width)
-    gaps = np.zeros((len(raw), 8), np.uint8)
-    gaps[:, :width] = raw
-    return np.cumsum(gaps.view("<u8").ravel(), dtype=np.uint64)
+    n = int(np.frombuffer(data, "<u4", count=1)[0])
+    whole, low = width // 2, 4 * (width - 1)
+    raw = np.zeros((n, 8), np.uint8)
+    raw[:, :whole] = np.frombuffer(data, np.uint8, offset=4, count=n * whole).reshape(n, whole)
+    at = 4 + n * whole
+    if width % 2:
+        half = np.frombuffer(data, np.uint8, offset=at, count=(n + 1) // 2)
+        at += len(half)
+        raw[::2, whole] = half[: (n + 1) // 2] & 15
+        raw[1::2, whole] = half[: n // 2] >> 4
+    value = raw.view("<u8").ravel()
+    quotient = value >> U(low)
+    quotient[quotient == U(15)] = np.frombuffer(data, "<u8", offset=at)
+    return np.cumsum((quotient << U(low)) | (value & ((U(1) << U(low)) - U(1))), dtype=np.uint64)
 
 
 def small_counts(counts: np.ndarray) -> bytes:
@@ -90,7 +117,7 @@ def _messages(out: dict[str, list], h: np.ndarray, n: int, shard: int, bits: int
     bucket = h >> U(bits - bucket_bits)
     edge = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), len(h)] if len(h) else [0]
     for a, b in zip(edge[:-1], edge[1:], strict=True):
-        width, grams = squeeze(h[a:b])
+        width, grams = squeeze(h[a:b] - (bucket[a] << U(bits - bucket_bits)))
         for k, v in zip(ASKED.names, (int(bucket[a]), shard, n, trains, width, grams, small_counts(counts[a:b])), strict=True):
             out[k].append(v)
 
