@@ -13,6 +13,15 @@ BYTE_B = _RNG.integers(0, 2**64, 256, dtype=np.uint64)
 BASE_A, BASE_B = int(ODD[62]), int(ODD[63])
 
 
+def give_back() -> None:
+    """Hand freed memory back to the system, where its allocator can; workers outlive their tasks."""
+    import ctypes
+
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def mix(h: np.ndarray) -> np.ndarray:
     """A bijective finaliser on 64 bits."""
     h = h ^ (h >> U(31))

@@ -30,7 +30,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .components import components
-from .kernels import ODD, U, mix
+from .kernels import ODD, U, give_back, mix
 from .shingles import WORDS, chunks, distinct_sets
 from .state import settled
 
@@ -62,6 +62,7 @@ def _sketches(words: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
+            give_back()
             for batch in chunks(whole):
                 sets = distinct_sets(batch.column("text").to_pylist(), words)
                 keep = [i for i, s in enumerate(sets) if len(s)]

@@ -21,7 +21,7 @@ from .kernels import mix, range_hash
 from .repeats import Block, Unit, remove_repeats
 
 WINDOW = 50
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 2 << 20
 
 
 class Reference:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .kernels import ODD, U, mix, range_hash, spread, word_grams
+from .kernels import ODD, U, give_back, mix, range_hash, spread, word_grams
 from .shards import SHARD, deal, packed, table, text_bytes, unpack
 
 ORDER = 3
@@ -93,6 +93,7 @@ class Texts:
     """The words of some texts, and the hashes of their n-grams."""
 
     def __init__(self, texts: list[str | None], bits: int):
+        give_back()
         kept = [b" ".join((x or "").encode().split()) + b" " for x in texts]
         buf = np.frombuffer(b"".join(kept), np.uint8)
         self.size = np.array([x.count(b" ") if len(x) > 1 else 0 for x in kept], np.int64)

@@ -20,7 +20,7 @@ from .repeats import Block, Unit, earlier, remove_repeats
 from .suffixes import repeated_windows
 
 WINDOW = 100
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 2 << 20
 
 
 def by_suffix_array(block: Block) -> np.ndarray:

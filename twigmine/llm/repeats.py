@@ -27,13 +27,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .kernels import U, anchor_runs, byte_grams, isin_sorted, range_hash, runs_of, sort_by, spread, word_grams
+from .kernels import U, anchor_runs, byte_grams, give_back, isin_sorted, range_hash, runs_of, sort_by, spread, word_grams
 from .shards import SHARD, deal, ids_of, packed, table, text_bytes, unpack
 
 #: Places of one anchor from which it is dealt over several buckets.
 FREQUENT = 4096
 #: Symbols that one suffix array or reference block takes at most (a single anchor's stretches stay below it).
-BLOCK = 1 << 21
+BLOCK = 1 << 20
+
+#: Bytes of text whose anchors one bucket of step 2 takes.
+HELD_BYTES = 16 << 20
 
 STRETCH = np.dtype([("key", "<u8"), ("doc", "<i8"), ("row", "<i4"), ("start", "<i4"), ("windows", "<i4"), ("bytes", "<i4"), ("more", "<i4"), ("split", "<i4")])
 PLACE = np.dtype([("row", "<i4"), ("start", "<i4")])
@@ -438,13 +441,29 @@ def remove_repeats(docs: DataFrame, unit: Unit, kept: bool, shard_bytes: int) ->
     """
     total = text_bytes(docs)
     shards = max(1, -(-total // shard_bytes))
-    held_by = max(1, -(-total // (4 * shard_bytes)))
+    held_by = max(1, -(-total // HELD_BYTES))
     dealt = deal(docs, shards)
     by_shard = dealt.groupBy(SHARD)
+
+    def tidy(step: Callable) -> Callable:
+        """Functions of one and of two tables are told apart by their signature."""
+
+        def one(rows: pa.Table) -> pa.Table:
+            out = step(rows)
+            give_back()
+            return out
+
+        def two(rows: pa.Table, more: pa.Table) -> pa.Table:
+            out = step(rows, more)
+            give_back()
+            return out
+
+        return two if step.__code__.co_argcount == 2 else one
+
     ddl = f"bucket int, {SHARD} int, grams binary, counts binary"
-    answers = by_shard.applyInArrow(hold(unit, held_by), ddl).groupBy("bucket").applyInArrow(share, ddl)
-    sent = by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(send(unit, shards), SENT_DDL)
-    found = sent.groupBy("bucket", "part").applyInArrow(search(unit, shards), SENT_DDL)
+    answers = by_shard.applyInArrow(tidy(hold(unit, held_by)), ddl).groupBy("bucket").applyInArrow(tidy(share), ddl)
+    sent = by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(tidy(send(unit, shards)), SENT_DDL)
+    found = sent.groupBy("bucket", "part").applyInArrow(tidy(search(unit, shards)), SENT_DDL)
     found = found.groupBy("bucket").applyInArrow(merge(unit), SENT_DDL)
     if kept:
         out = T.StructType([f for f in dealt.schema if f.name != SHARD])
@@ -452,5 +471,5 @@ def remove_repeats(docs: DataFrame, unit: Unit, kept: bool, shard_bytes: int) ->
         out = T.StructType.fromDDL("doc_id long, n long, n_removed long, spans array<struct<start: long, end: long>>, kept_sha256 string")
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    return by_shard.cogroup(found.groupBy(SHARD)).applyInArrow(settle(unit, kept, to_arrow_schema(out)), out)
+    return by_shard.cogroup(found.groupBy(SHARD)).applyInArrow(tidy(settle(unit, kept, to_arrow_schema(out))), out)
 

@@ -11,7 +11,7 @@ from .kernels import range_hash, spread, word_grams
 
 WORDS = 5
 #: Bytes of text that are taken at a time.
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 2 << 20
 
 
 def chunks(batch: pa.RecordBatch, column: str = "text", limit: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
