@@ -38,11 +38,11 @@ from .state import settled
 THRESHOLD = (4, 5)
 SKETCH = 64
 BRANCH = 3
-SMALL = 256
+SMALL = 1024
 DEPTH = 3
 RECALL = 0.999
 #: Sets of a bucket that one task compares with each other.
-BLOCK = 512
+BLOCK = 1024
 #: A pair goes on to the exact comparison if its sketches agree at least so far below the threshold.
 SKETCH_SLACK = 0.22
 
@@ -178,8 +178,8 @@ def _links(num: int, den: int):
         sets = [np.frombuffer(x.as_buffer(), "<u8") for x in rows["shingles"]]
         sid, copies = rows["sid"].to_pylist(), rows["copies"].to_numpy()
         size = np.array([len(s) for s in sets], np.float64)
-        both = _overlaps(sets).astype(np.float64)
-        near = both * (num + den) >= num * (size[:, None] + size[None, :])
+        kind = np.float32 if len(size) and size.max() * 2 * (num + den) < 1 << 24 else np.float64  # whole numbers stay exact
+        near = _overlaps(sets).astype(kind) * kind(num + den) >= (num * (size[:, None] + size[None, :])).astype(kind)
         first, second = _sides(rows)
         near &= (first[:, None] & second[None, :]) | (second[:, None] & first[None, :])
         np.fill_diagonal(near, False)

@@ -45,7 +45,7 @@ def squeeze(ascending: np.ndarray) -> tuple[int, bytes]:
     gaps = np.diff(ascending, prepend=np.zeros(1, np.uint64))
     n = len(gaps)
     mean = max(1, int(ascending[-1]) // n) if n else 1
-    near = 4 * (mean.bit_length() // 4)
+    near = min(56, 4 * (mean.bit_length() // 4))
     low = min((x for x in (near - 4, near, near + 4) if 0 <= x <= 56), key=lambda x: n * (x // 4 + 1) / 2 + 8 * int((gaps >> U(x) >= U(15)).sum()))
     width = low // 4 + 1
     quotient = gaps >> U(low)

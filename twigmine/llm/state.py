@@ -22,3 +22,12 @@ def settled(df: DataFrame) -> DataFrame:
     """df, computed once and kept in the shared folder."""
     shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def written(df: DataFrame) -> DataFrame:
+    """df, written to the shared folder and read again: unlike a checkpoint, the plan's size estimates start afresh."""
+    from uuid import uuid4
+
+    at = f"{shared_folder(df.sparkSession).rstrip('/')}/step-{uuid4().hex}"
+    df.write.parquet(at)
+    return df.sparkSession.read.schema(df.schema).parquet(at)
