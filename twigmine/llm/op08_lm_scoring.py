@@ -31,6 +31,8 @@ from .shards import SHARD, deal, packed, table, text_bytes, unpack
 ORDER = 3
 BACKOFF = 0.4
 SHARD_BYTES = 16 << 20
+#: Small inputs are still dealt to so many, of a megabyte at least.
+LEAST_SHARDS = 32
 
 ASKED = pa.schema([("bucket", pa.int32()), (SHARD, pa.int32()), ("n", pa.int32()), ("trains", pa.bool_()), ("width", pa.int32()), ("grams", pa.binary()), ("counts", pa.binary())])
 ASKED_DDL = f"bucket int, {SHARD} int, n int, trains boolean, width int, grams binary, counts binary"
@@ -236,7 +238,7 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
     size = text_bytes(docs) + (text_bytes(corpus) if train is not None else 0)
     # wide enough that less than one pair of n-grams is expected to share a hash, however many there are
     bits = min(64, max(52, 2 * max(size, 1).bit_length() - 6))
-    shards = max(1, -(-size // shard_bytes))
+    shards = max(1, -(-size // shard_bytes), min(LEAST_SHARDS, -(-size // (1 << 20))))
     bucket_bits = (shards - 1).bit_length()
     dealt = deal(docs, shards)
     by_shard = dealt.groupBy(SHARD)
