@@ -27,7 +27,7 @@ from ..functions.encoding import drop_each_leaf
 from ..functions.inclusion import covered, includes
 from ..guides import Guide
 from ..sources.logs import dictionary
-from ..state import settled
+from ..state import settled, small
 from . import support as S
 from .candidates import candidates, level_one, tail_append
 
@@ -158,8 +158,8 @@ def mine_covered(log: DataFrame, guide: Guide, sigma: str | float, max_edges: in
 def mine_every_candidate(log: DataFrame, guide: Guide, sigma: str | float, semantics: str = "path", prune: str = "all", max_edges: int | None = None) -> Run:
     """The baseline: guide-driven levels, every candidate tested against every distinct pattern.
 
-    Candidates are broadcast (a level of a guide's candidates is small beside the log); what is tested is left as it
-    is, since that is the comparison.
+    A level's candidates are broadcast if they are counted to be few; what is tested is left as it is, since that is
+    the comparison.
     """
     spark = log.sparkSession
     d, n, u = prepared(log, guide, semantics)
@@ -174,10 +174,10 @@ def mine_every_candidate(log: DataFrame, guide: Guide, sigma: str | float, seman
         if not made:
             break
         if semantics == "tree" and guide.wild:
-            pairs = cands.select(F.col("nodes").alias("sub")).hint("broadcast").crossJoin(d.select(F.col("nodes").alias("pattern"), "weight"))
+            pairs = small(cands.select(F.col("nodes").alias("sub"))).crossJoin(d.select(F.col("nodes").alias("pattern"), "weight"))
             hits = includes(pairs, guide).filter("included").select(F.col("sub").alias("nodes"), "weight")
         else:
-            pairs = d.select("covered", "weight").crossJoin(F.broadcast(cands.select("nodes")))
+            pairs = d.select("covered", "weight").crossJoin(small(cands.select("nodes")))
             hits = pairs.filter(F.size(F.array_except("nodes", "covered")) == 0).select("nodes", "weight")
         good = settled(hits.groupBy("nodes").agg(F.sum("weight").alias("freq")).filter(F.col("freq") >= least))
         kept = good.count()
@@ -289,7 +289,7 @@ def mine_partitioned(log: DataFrame, guide: Guide, sigma: str | float, parts: in
 
 def verify_tree(frequent: DataFrame, d: DataFrame, guide: Guide, least: int, n: int) -> DataFrame:
     """Frequent subtrees with whole-subtree supports: bushy ones are tested again on patterns with wildcards."""
-    pairs = frequent.select("k", F.col("nodes").alias("sub")).hint("broadcast").crossJoin(d.select(F.col("nodes").alias("pattern"), "covered", "weight"))
+    pairs = small(frequent.select("k", F.col("nodes").alias("sub"))).crossJoin(d.select(F.col("nodes").alias("pattern"), "covered", "weight"))
     pairs = pairs.filter(F.size(F.array_except("sub", "covered")) == 0).drop("covered")
     hits = includes(pairs, guide).filter("included")
     freq = hits.groupBy("k", F.col("sub").alias("nodes")).agg(F.sum("weight").alias("freq")).filter(F.col("freq") >= least)

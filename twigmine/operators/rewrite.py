@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..state import small
+
 
 def distance(a: Column, b: Column, kind: str = "sym") -> Column:
     """sym: nodes in one of the two only; missing: nodes of b that a lacks; jaccard: share not in common, in thousandths."""
@@ -24,11 +26,12 @@ def merge_patterns(a: Column, b: Column) -> Column:
 def nearest_frequent(queries: DataFrame, frequent: DataFrame, kind: str = "sym") -> DataFrame:
     """Distinct query patterns with their nearest frequent one: ties by larger support, then smaller nodes.
 
-    The frequent set of a cache is small (it is what may be kept); it is broadcast beside distinct patterns only.
+    The frequent set of a cache is what may be kept; it is broadcast if it is counted to be small, and meets distinct
+    patterns only.
     """
     distinct = queries.select("nodes").distinct()
     f = frequent.select(F.col("nodes").alias("near"), "freq")
-    pairs = distinct.crossJoin(F.broadcast(f)).select("nodes", F.struct(distance(F.col("nodes"), F.col("near"), kind).alias("d"), (-F.col("freq")).alias("f"), F.col("near").alias("near")).alias("x"))
+    pairs = distinct.crossJoin(small(f)).select("nodes", F.struct(distance(F.col("nodes"), F.col("near"), kind).alias("d"), (-F.col("freq")).alias("f"), F.col("near").alias("near")).alias("x"))
     best = pairs.groupBy("nodes").agg(F.min("x").alias("x"))
     return best.select("nodes", F.col("x.near").alias("near"), F.col("x.d").alias("distance"), (-F.col("x.f")).alias("freq"))
 
@@ -43,7 +46,7 @@ def rewrite_queries(queries: DataFrame, frequent: DataFrame, tau: int = 2, kind:
 def is_frequent(queries: DataFrame, frequent: DataFrame, column: str = "cached_nodes") -> DataFrame:
     """queries with `frequent`: the pattern is a frequent one, or was merged with one."""
     member = frequent.select(F.col("nodes").alias(column), F.lit(True).alias("__m"))
-    return queries.join(F.broadcast(member), column, "left").withColumn("frequent", F.coalesce("__m", F.lit(False))).drop("__m")
+    return queries.join(small(member), column, "left").withColumn("frequent", F.coalesce("__m", F.lit(False))).drop("__m")
 
 
 def answerable(q_nodes: Column, q_pred: Column, e_nodes: Column, e_pred: Column) -> Column:
