@@ -257,8 +257,8 @@ def test_quality_counts(docs, rows, empty):
 
 def test_quality_thresholds_adapt(spark):
     rng = random.Random(2)
-    rows = [(i, prose(rng, 60), "en", "a", 0) for i in range(300)] + [(1000 + i, prose(rng, 60).replace(" ", " # ", 12), "en", "b", 0) for i in range(300)]
-    rows += [(5000, prose(rng, 60).replace(" ", " # ", 12), "en", "a", 0), (5001, prose(rng, 60).replace(" ", " ### ", 50), "en", "b", 0)]
+    rows = [(i, prose(rng, 60), "en", "a", 0) for i in range(300)] + [(1000 + i, prose(rng, 60).replace(" ", " # ", 24), "en", "b", 0) for i in range(300)]
+    rows += [(5000, prose(rng, 60).replace(" ", " # ", 24), "en", "a", 0), (5001, prose(rng, 60).replace(" ", " ### ", 50), "en", "b", 0)]
     kept = {r.doc_id: r.kept for r in op5.judge(op5.with_counts(spark.createDataFrame(rows, DOCS))).collect()}
     assert not kept[5000] and not kept[5001] and sum(kept[i] for i in range(1000, 1300)) == 300 and all(kept[i] for i in range(300))
 

@@ -21,7 +21,7 @@ from .state import settled
 
 #: Measures in thousandths: symbols and repeated lines per word, repeated words per word, characters per word.
 MEASURES = ("symbols", "lines", "repeats", "length")
-SLACK = {"symbols": 100, "lines": 60, "repeats": 100, "length": 4000}
+SLACK = {"symbols": 200, "lines": 120, "repeats": 150, "length": 4000}
 UPPER, MIDDLE, TIMES = 900, 500, 3
 #: Documents below which a group takes the thresholds of the next wider one.
 FEW = 200
