@@ -414,7 +414,9 @@ def test_language_evidence_fuses(spark, given):
     rows = spark.createDataFrame([*base, (100, "", "de", None, None), (101, None, None, None, "h"), (102, "12 345 !!", "en", "fr", "h"), (103, text, "de", None, None), (104, text, None, None, None)], ddl)
     got = {r.doc_id: r for r in op10.identify(rows, ["doc_id"], model).collect()}
     assert all(got[i].language == "fr" and got[i].accepted for i in (0, 103, 104))
-    assert got[100].language == "de" and got[101].language == "fr" and not any(got[i].accepted for i in (100, 101, 102))
+    assert got[101].language == "fr" and not any(got[i].accepted for i in (100, 101, 102))
+    # without a text, a declaration weighs against what the corpus and the host say
+    assert got[100].posterior < got[101].posterior
     assert got[103].posterior <= got[0].posterior
 
 
