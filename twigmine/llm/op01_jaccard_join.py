@@ -122,7 +122,7 @@ def leaf_buckets(sets: DataFrame, runs: int, small: int = SMALL, depth: int = DE
     return leaves.select("sid", "path", "n").distinct()
 
 
-def _overlaps(rows: list[np.ndarray], block: int = 4096) -> np.ndarray:
+def _overlaps(rows: list[np.ndarray], block: int = 1024) -> np.ndarray:
     """Sizes of all pairwise intersections, by products of incidence matrices over the shared elements."""
     m = len(rows)
     owner = np.repeat(np.arange(m), [len(r) for r in rows])
@@ -169,6 +169,7 @@ def _candidates(rows: pa.Table) -> pa.Table:
     for s in sketch:
         agree += s[:, None] == s[None, :]
     own &= agree >= (THRESHOLD[0] / THRESHOLD[1] - SKETCH_SLACK) * SKETCH
+    give_back()
     rows = rows.filter(pa.array(own.any(axis=1))).select(["path", "low", "high", "part", "sid", "paths", "copies"])
     return rows.set_column(5, "paths", rows["paths"].cast(pa.list_(pa.int64())))
 
@@ -197,6 +198,7 @@ def _links(num: int, den: int):
                             root[j] = i
                             todo.append(j)
         keep = pa.array(near.any(axis=1))
+        give_back()
         return pa.table({"sid": rows["sid"], "n_links": pa.array(links, pa.int64()), "root": pa.array([sid[r] for r in root], pa.binary())}).filter(keep)
 
     return run

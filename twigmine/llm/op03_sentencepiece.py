@@ -24,13 +24,14 @@ import sys
 import types
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import types as T
 
-from .kernels import spread
+from .kernels import give_back, spread
 from .shingles import chunks
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -175,11 +176,11 @@ class Codec:
     A word is named without its marker if it has one, at its front; other stretches are named as they are.
     """
 
-    KEPT, KEPT_CHARS = 300_000, 6 << 20
+    KEPT, KEPT_CHARS, RESTING = 300_000, 6 << 20, 50_000
 
     def __init__(self, data: bytes, verify: bool):
         self.model = PieceModel.parse(data)
-        self.whole, self.word = self.model.tokenizer(), self.model.tokenizer(whole=False)
+        self.word = self.model.tokenizer(whole=False)
         self.pieces = [p for p, _, _ in self.model.pieces]
         self.is_byte = np.array([k == BYTE for _, _, k in self.model.pieces])
         self.reference = None
@@ -189,16 +190,27 @@ class Codec:
             self.reference = sentencepiece.SentencePieceProcessor(model_proto=data)
         self._forget()
 
+    @cached_property
+    def whole(self):
+        """With normaliser and splitting; most models never need it."""
+        return self.model.tokenizer()
+
     def _forget(self) -> None:
         self.known, self.chars = _Numbers(), 0
         self.ids, self.end = np.zeros(0, np.int32), np.zeros(1, np.int64)
         self.back, self.agrees = np.zeros(0, bool), np.zeros(0, bool)
         self.uses = np.zeros(0, np.int64)
 
-    def _trim(self) -> None:
-        """Keep the words that were used most, up to a third of the bounds."""
+    def rest(self) -> None:
+        """Between tasks a worker holds little: it may wait beside others that need the memory."""
+        if len(self.known) > self.RESTING:
+            self._trim(self.RESTING)
+        give_back()
+
+    def _trim(self, most: int) -> None:
+        """Keep the words that were used most, and a third of the characters."""
         names = list(self.known)
-        best = np.argsort(-self.uses, kind="stable")[: self.KEPT // 3]
+        best = np.argsort(-self.uses, kind="stable")[:most]
         best = best[np.cumsum([len(names[i]) for i in best.tolist()]) <= self.KEPT_CHARS // 3]
         old_ids, old_end = self.ids, self.end
         back, agrees, uses = self.back[best], self.agrees[best], self.uses[best] // 2
@@ -256,7 +268,7 @@ class Codec:
             agrees = np.array([a == b for a, b in zip(got, self.reference.encode(texts), strict=True)], bool) if self.reference else np.ones(len(got), bool)
             return np.array(list(itertools.chain.from_iterable(got)), np.int32), np.array([len(x) for x in got], np.int64), back, agrees
         if len(self.known) > self.KEPT or self.chars > self.KEPT_CHARS:
-            self._trim()
+            self._trim(self.KEPT // 3)
         rows = [self._words(t) for t in texts]
         count = np.fromiter(map(len, rows), np.int64, len(rows))
         words = np.fromiter(map(self.known.__getitem__, itertools.chain.from_iterable(rows)), np.int64, int(count.sum()))
@@ -327,6 +339,7 @@ def _encode(data: bytes, verify: bool, keep_text: bool):
                 }
                 names = [n for n in batch.schema.names if n not in new and (keep_text or n != "text")]
                 yield pa.RecordBatch.from_arrays([*[batch.column(n) for n in names], *[new[n].cast(t) for n, t, _ in COLUMNS]], names=[*names, *[n for n, _, _ in COLUMNS]])
+        codec.rest()
 
     return run
 

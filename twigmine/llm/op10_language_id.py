@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .kernels import ODD, U
+from .kernels import ODD, U, give_back
 from .shingles import chunks
 from .state import settled
 
@@ -114,6 +114,7 @@ def _scored(model: TextModel):
                 values = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * k, pa.int32()), pa.array(score.ravel()))
                 names = [x for x in batch.schema.names if x != "text"]
                 yield pa.RecordBatch.from_arrays([*[batch.column(x) for x in names], pa.array(n > 0), best, values], names=[*names, "letters", "best", "score"])
+            give_back()
 
     return run
 
