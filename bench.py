@@ -57,6 +57,9 @@ def main() -> None:
         facts[f"frequent_g98_{sigma}"] = run.frequent.count()
     ours = timed("chain_test_g98_0.02", lambda: mining.mine_chain_test(large, G98, "0.02", support="recount", max_edges=cap))
     base = timed("every_candidate_g98_0.02", lambda: mining.mine_every_candidate(large, G98, "0.02", max_edges=cap))
+    # the published baseline pays a whole-tree test for every candidate and pattern
+    timed("chain_test_g98_0.02_3_edges", lambda: mining.mine_chain_test(large, G98, "0.02", support="recount", max_edges=3))
+    timed("every_candidate_whole_tree_g98_0.02_3_edges", lambda: mining.mine_every_candidate(large, G98, "0.02", semantics="tree", max_edges=3))
     facts["tests_g98_0.02"] = [sum(x[4] for x in ours.levels), sum(x[4] for x in base.levels)]
     # guide size at one threshold
     for name, guide, log in (("g11", G11, orders), ("g67", G67, drawn(G67))):
