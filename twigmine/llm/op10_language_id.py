@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from .kernels import ODD, U, give_back
 from .shingles import chunks
-from .state import settled
+from .state import settled, written
 
 SAMPLE_ROWS = 20_000
 #: Languages with fewer sampled rows are not modelled; more than MAX_LANGUAGES are refused.
@@ -185,7 +185,8 @@ def accept_languages(docs: DataFrame, wanted: list[str] | None = None) -> DataFr
     """docs(doc_id, text, lang, source, ...) without the rows that are not accepted."""
     mark = F.xxhash64("text").alias("__mark")
     verdict = identify(evidence_of_documents(docs, mark), ["doc_id", "__mark"], wanted=wanted)
-    bad = verdict.filter(~F.col("accepted")).select(F.col("doc_id").alias("__bad"), F.col("__mark").alias("__bad_mark")).distinct()
+    # written, so that its size is known: few rejected rows are then broadcast, many are shuffled
+    bad = written(verdict.filter(~F.col("accepted")).select(F.col("doc_id").alias("__bad"), F.col("__mark").alias("__bad_mark")).distinct())
     return docs.join(bad, F.col("doc_id").eqNullSafe(F.col("__bad")) & (F.xxhash64("text") == F.col("__bad_mark")), "left_anti")
 
 
