@@ -1,5 +1,6 @@
 """The operators against plain versions: hard cases on small fixtures, and the smallest tables whole."""
 
+import math
 import random
 import struct
 
@@ -380,6 +381,29 @@ def test_backoff_scores_of_unseen_texts(spark, docs, rows):
     assert got.keys() == want.keys() and all(abs(got[d] - want[d]) < 1e-6 for d in want)
 
 
+@pytest.mark.parametrize("order", [1, 2, 3, 4])
+def test_backoff_scores_of_held_out_rows(spark, docs, rows, order):
+    want = sorted(round(backoff([r], rows[:i] + rows[i + 1 :], order)[r[0]], 6) for i, r in enumerate(rows))
+    got = op8.backoff_scores(docs, order=order, shard_bytes=1 << 13, held_out=True).collect()
+    assert len(got) == len(rows) and max(abs(a - b) for a, b in zip(sorted(r.log_score for r in got), want)) < 1e-5
+    with pytest.raises(ValueError):
+        op8.backoff_scores(docs, docs, held_out=True)
+
+
+def test_held_out_rows_back_off(spark):
+    odd = spark.createDataFrame([(1, "zq xv kw jj qy"), (2, "the cat sat"), (3, "the cat sat")], "doc_id bigint, text string")
+    got = {r.doc_id: r.log_score for r in op8.backoff_scores(odd, held_out=True).collect()}
+    assert got[1] < got[2] and abs(got[1] - sum(min(i, 2) * math.log(0.4) + math.log(1 / 6) for i in range(5))) < 1e-9
+    assert abs(got[2] - math.log(1 / 8)) < 1e-9
+
+
+def test_held_out_scores_equal_sql(spark, small):
+    from oracle import connect, rows_of, rows_of_sql
+
+    got, want = (sorted(x[1]) for x in (rows_of(op8.op8_lm_scoring_held_out(spark, small)), rows_of_sql(connect(small), op8.SQL["op8_lm_scoring_held_out"])))
+    assert len(got) == len(want) and all(a[0] == b[0] and a[2] == b[2] and abs(a[1] - b[1]) < 2e-4 for a, b in zip(got, want))
+
+
 @pytest.mark.parametrize("bits", [8, 30, 47, 58, 64])
 def test_packing(bits):
     import numpy as np

@@ -13,6 +13,8 @@ cross documents. Scores are sums of natural logarithms over a document's words.
 
 Defined cases: a null or empty text has no words and scores 0; a null number passes through; repeated rows count
 each time they occur; no rows give no rows; other columns are ignored. With `train` given, counts come from it alone.
+With `held_out`, a row is scored by the counts of all other rows: its own n-grams and words are taken off first, so
+what occurs nowhere else backs off.
 """
 
 from __future__ import annotations
@@ -207,14 +209,31 @@ def _answer(rows: pa.Table) -> pa.Table:
 RESULT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("log_score", pa.float64())])
 
 
-def _score(order: int, bits: int, all_words: int, backoff: float, own: bool):
+def own_counts(row: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """How often each n-gram occurs in its own row; rows ascend."""
+    by = np.lexsort((h, row))
+    first = np.flatnonzero(np.append(True, (np.diff(row[by]) != 0) | (np.diff(h[by]) != 0))) if len(h) else by
+    out = np.empty(len(h), np.int64)
+    size = np.diff(np.append(first, len(h)))
+    out[by] = np.repeat(size, size)
+    return out
+
+
+def _score(order: int, bits: int, all_words: int, backoff: float, own: bool, held_out: bool):
     def run(rows: pa.Table, answers: pa.Table) -> pa.Table:
         if not rows.num_rows:
             return RESULT.empty_table()
         texts = Counted(rows["text"].to_pylist(), bits, answers, order, own)
         count = texts.count
         place = np.arange(len(texts.words)) - np.repeat(texts.first, texts.size)
-        score = np.log(np.maximum(count[0], 1) / max(all_words, 1))
+        others = max(all_words, 1)
+        if held_out:
+            row = np.repeat(np.arange(len(texts.size)), texts.size)
+            for n in range(1, order + 1):
+                at, h = texts.grams(n)
+                count[n - 1][at] -= own_counts(row[at], h)
+            others = np.repeat(np.maximum(all_words - texts.size, 1), texts.size)
+        score = np.log(np.maximum(count[0], 1) / others)
         for n in range(2, order + 1):
             i = np.flatnonzero(place >= n - 1)
             c, context = count[n - 1][i - n + 1], count[n - 2][i - n + 1]
@@ -230,8 +249,13 @@ def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([sum(len(x.split()) for x in map(lambda s: (s or "").encode(), b.column("text").to_pylist()))], pa.int64())], names=["n"])
 
 
-def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int = ORDER, backoff: float = BACKOFF, shard_bytes: int = SHARD_BYTES) -> DataFrame:
-    """docs(doc_id, text) -> doc_id, n_words, log_score; counts come from train(text), or from docs themselves."""
+def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int = ORDER, backoff: float = BACKOFF, shard_bytes: int = SHARD_BYTES, held_out: bool = False) -> DataFrame:
+    """docs(doc_id, text) -> doc_id, n_words, log_score; counts come from train(text), or from docs themselves.
+
+    held_out: from docs without the row that is scored.
+    """
+    if held_out and train is not None:
+        raise ValueError("rows of docs are held out of docs, not of train")
     docs = docs.select("doc_id", "text")
     corpus = docs if train is None else train.select(F.lit(None).cast("long").alias("doc_id"), "text")
     words = corpus.select("text").mapInArrow(_count_words, "n long").agg(F.sum("n").alias("n")).first()["n"] or 0
@@ -256,7 +280,7 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
             asked = asked.unionByName(other.applyInArrow(_ask(taught, bits, bucket_bits, True, False), ASKED_DDL))
         told = asked.groupBy("bucket").applyInArrow(_answer, ASKED_DDL)
         answers = told if answers is None else answers.unionByName(told)
-    return by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_score(order, bits, words, backoff, own), "doc_id long, n_words long, log_score double")
+    return by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_score(order, bits, words, backoff, own, held_out), "doc_id long, n_words long, log_score double")
 
 
 def op8_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -264,7 +288,12 @@ def op8_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scores.select("doc_id", "n_words", F.round("log_score", 4).alias("log_score"))
 
 
-QUERIES = {"op8_lm_scoring": op8_lm_scoring}
+def op8_lm_scoring_held_out(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scores = backoff_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), held_out=True)
+    return scores.select("doc_id", "n_words", F.round("log_score", 4).alias("log_score"))
+
+
+QUERIES = {"op8_lm_scoring": op8_lm_scoring, "op8_lm_scoring_held_out": op8_lm_scoring_held_out}
 SQL = {
     "op8_lm_scoring": r"""
     WITH d AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
@@ -273,5 +302,15 @@ SQL = {
     u AS (SELECT c, count(*) AS n FROM l GROUP BY 1), p AS (SELECT b, c, count(*) AS n FROM l WHERE i > 1 GROUP BY 1, 2), r AS (SELECT a, b, c, count(*) AS n FROM l WHERE i > 2 GROUP BY 1, 2, 3),
     s AS (SELECT doc_id, CASE WHEN i = 1 THEN ln(u.n / (SELECT count(*) FROM t)) WHEN i = 2 THEN ln(p.n / ub.n) ELSE ln(r.n / pb.n) END AS x
           FROM l LEFT JOIN u ON u.c = l.c LEFT JOIN p ON p.b = l.b AND p.c = l.c LEFT JOIN u ub ON ub.c = l.b LEFT JOIN r ON r.a = l.a AND r.b = l.b AND r.c = l.c LEFT JOIN p pb ON pb.b = l.a AND pb.c = l.b)
-    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id"""
+    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id""",
+    "op8_lm_scoring_held_out": r"""
+    WITH d AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+    t AS (SELECT doc_id, len(w) AS m, unnest(w) AS c, unnest(range(1, len(w) + 1)) AS i FROM d),
+    l AS (SELECT doc_id, m, i, c, lag(c, 1) OVER o AS b, lag(c, 2) OVER o AS a FROM t WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+    n AS (SELECT *, count(*) OVER (PARTITION BY c) - count(*) OVER (PARTITION BY doc_id, c) AS u, count(*) OVER (PARTITION BY b, c) - count(*) OVER (PARTITION BY doc_id, b, c) AS p,
+      count(*) OVER (PARTITION BY a, b, c) - count(*) OVER (PARTITION BY doc_id, a, b, c) AS r FROM l),
+    k AS (SELECT *, lag(u) OVER o AS ub, lag(p) OVER o AS pb FROM n WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+    s AS (SELECT doc_id, CASE WHEN i > 2 AND r > 0 THEN ln(r / pb) WHEN i > 1 AND p > 0 THEN (least(i, 3) - 2) * ln(0.4) + ln(p / ub)
+          ELSE (least(i, 3) - 1) * ln(0.4) + ln(greatest(u, 1) / greatest((SELECT count(*) FROM t) - m, 1)) END AS x FROM k)
+    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id""",
 }
