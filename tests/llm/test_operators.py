@@ -420,6 +420,27 @@ def test_packing(bits):
 # 10 ---------------------------------------------------------------------------------------------------------------
 
 
+def test_rare_languages_are_modelled(spark):
+    said = {"en": "the house stands by the road %d", "de": "das haus steht an der strasse %d", "xx": "qua zzo vvu kky %d", "yy": "oolo ummu illi"}
+    many = {"en": 3000, "de": 900, "xx": 4, "yy": 500}
+    rows = [(i, said[x] % i if "%" in said[x] else said[x], x) for x, n in many.items() for i in range(n)] + [(0, "alone", "zz"), (1, "unlabelled", None)]
+    df = spark.createDataFrame(rows, "id bigint, text string, declared string")
+    for key in (None, ["id"]):
+        model = op10.fit(df, 80, key)
+        assert model.languages == ["de", "en", "xx", "yy"]
+        assert model.score(["the road", "die strasse", "vvu zzo", "ummu"])[0].argmax(axis=1).tolist() == [1, 0, 2, 3]
+    assert op10.fit(df, 80, ["id"]).languages == op10.fit(df, 10_000).languages
+    evidence = df.select("id", "text", "declared", F.lit(None).cast("string").alias("suffix"), F.lit("h").alias("host"), F.col("declared").alias("said"))
+    found = op10.identify(evidence, ["id", "said"], op10.fit(evidence, 80, ["id"])).filter("said = 'xx'").collect()
+    assert len(found) == 4 and {r.language for r in found} == {"xx"}
+
+
+def test_rows_for_each_language():
+    assert op10.rows_for_each({"a": 5, "b": 7}, 100) == 7
+    assert op10.rows_for_each({"a": 4, "b": 900, "c": 3000}, 80) == 38
+    assert op10.rows_for_each({}, 80) == 0
+
+
 def test_language_of_held_out_rows(given):
     df = given[0]
     rows = op10.evidence_of_documents(df)

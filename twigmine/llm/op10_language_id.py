@@ -1,7 +1,7 @@
 """Language identification by Bayesian fusion of text, declared language, address suffix and host.
 
 Text: a naive Bayes model of byte trigrams of the letters, fitted on a bounded sample of rows that declare a language
-(SAMPLE_ROWS, a parameter). Its log likelihood is tempered: trigrams overlap, so a text counts as at most TRIGRAMS
+(SAMPLE_ROWS, a parameter), drawn for each language. Which languages there are is counted over all rows. Its log likelihood is tempered: trigrams overlap, so a text counts as at most TRIGRAMS
 independent ones. Declared markup language: true with probability DECLARED_TRUST, else any other. Suffix and host:
 how often the text model's choice was each language there, by grouped counts over all rows, smoothed downwards: the
 corpus prior backs the suffix's, which backs the host's, with KAPPA pseudo-rows at each step. The posterior is the
@@ -31,8 +31,10 @@ from .shingles import chunks
 from .state import settled, written
 
 SAMPLE_ROWS = 20_000
-#: Languages with fewer sampled rows are not modelled; more than MAX_LANGUAGES are refused.
+#: Languages with fewer rows are not modelled; more than MAX_LANGUAGES are refused.
 MIN_ROWS, MAX_LANGUAGES = 3, 400
+#: Hashes of rows fall on so many places; a language's sample is its rows on the first ones.
+PLACES = 1 << 40
 BITS = 15
 TRIGRAMS = 150
 DECLARED_TRUST = 0.85
@@ -85,17 +87,33 @@ class TextModel:
         return out * np.minimum(1.0, TRIGRAMS / np.maximum(n, 1))[:, None], n
 
 
-def fit(rows: DataFrame, sample_rows: int = SAMPLE_ROWS) -> TextModel:
-    """rows(text, declared): the model of a sample of about sample_rows of them, chosen by a hash of the text."""
-    labelled = rows.filter("declared IS NOT NULL").select("text", "declared")
-    total = labelled.count()
-    if total > sample_rows:
-        labelled = labelled.filter(F.pmod(F.xxhash64("text", F.lit(1)), F.lit(1_000_000)) < int(1_000_000 * sample_rows / total))
-    labelled = settled(labelled)
-    held = sorted((r["declared"], r["n"]) for r in labelled.groupBy("declared").agg(F.count("*").alias("n")).limit(MAX_LANGUAGES + 1).collect())
+def rows_for_each(rows: dict[str, int], sample_rows: int) -> int:
+    """The most rows of one language in a sample of sample_rows: small languages are taken whole."""
+    left = sample_rows
+    for k, n in enumerate(sorted(rows.values())):
+        if n * (len(rows) - k) > left:
+            return max(MIN_ROWS, left // (len(rows) - k))
+        left -= n
+    return max(rows.values(), default=0)
+
+
+def fit(rows: DataFrame, sample_rows: int = SAMPLE_ROWS, key: list[str] | None = None) -> TextModel:
+    """rows(text, declared, *key): the model of about sample_rows of them, chosen for each language by a hash of text and key."""
+    place = F.pmod(F.xxhash64("text", *(key or []), F.lit(1)), F.lit(PLACES)).alias("place")
+    labelled = rows.filter("declared IS NOT NULL").select("text", "declared", place)
+    held = labelled.groupBy("declared").agg(F.count("*").alias("n"), F.min("place").alias("least")).limit(MAX_LANGUAGES + 1).collect()
     if len(held) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} declared languages")
-    languages = [x for x, n in held if n >= min(MIN_ROWS, max(n for _, n in held))]
+    most = max((r["n"] for r in held), default=0)
+    number = {r["declared"]: r["n"] for r in held if r["n"] >= min(MIN_ROWS, most)}
+    languages = sorted(number)
+    each = rows_for_each(number, sample_rows)
+    # the first place counts in any case: rows that are all alike share one
+    last = {r["declared"]: max(r["least"], PLACES * each // r["n"]) for r in held if r["n"] > each and r["declared"] in number}
+    if last:
+        limit = F.try_element_at(F.create_map(*[F.lit(v) for x in last.items() for v in x]), F.col("declared"))
+        labelled = labelled.filter(F.col("place") <= F.coalesce(limit, F.lit(PLACES)))
+    labelled = settled(labelled.select("text", "declared"))
     counts = np.zeros((len(languages), 1 << BITS))
     features = labelled.mapInArrow(_feature_counts, "declared string, bucket int, n long").groupBy("declared", "bucket").agg(F.sum("n").alias("n"))
     for r in features.toLocalIterator():  # at most MAX_LANGUAGES * 2**BITS numbers
@@ -133,7 +151,7 @@ def identify(rows: DataFrame, key: list[str], model: TextModel | None = None, wa
     declared, suffix and host are texts, or null where a table has no such evidence.
     """
     rows = rows.select(*key, "text", "declared", "suffix", "host")
-    model = model or fit(rows)
+    model = model or fit(rows, key=key)
     languages = model.languages
     types = {f.name: f.dataType.simpleString() for f in rows.schema}
     ddl = ", ".join(f"`{k}` {types[k]}" for k in [*key, "declared", "suffix", "host"])
