@@ -466,10 +466,18 @@ def _mine_paths(name: str, spark: SparkSession, d: str, max_edges: int | None =
     return frequent_out(X.mine_chain_test(log, guide, SIGMA, max_edges=max_edges, support="recount", count_kinds=False).frequent)
 
 
+def _mine_class_paths(name: str, spark: SparkSession, d: str) -> DataFrame:
+    log, guide = L.path_log(spark, d, name)
+    return frequent_out(X.mine_by_class(log, guide, SIGMA).frequent)
+
+
 for _name in ("session", "url", "page", "conv", "part", "doc"):
     _cap = 4 if _name in ("url", "page", "session") else 99
     register(f"mine_{_name}", _path_mine_sql(_name, max_edges=_cap))(lambda spark, d, n=_name, c=_cap: _mine_paths(n, spark, d, c))
 register("mine_session_wild", _path_mine_sql("session_wild", True, 4))(lambda spark, d: _mine_paths("session_wild", spark, d, 4))
+# to full depth, where the SQL stops at four edges
+for _name in ("session", "url", "page", "session_wild"):
+    register(f"mine_{_name}_full")(lambda spark, d, n=_name: _mine_class_paths(n, spark, d))
 
 
 @register("maximal", f"WITH RECURSIVE {ORDER_CTE}, {frequent_sql(SIGMA)} SELECT {dot('nodes')} AS nodes, freq FROM f WHERE NOT EXISTS (SELECT 1 FROM f x WHERE x.k = f.k + 1 AND list_has_all(x.nodes, f.nodes))")
@@ -529,7 +537,7 @@ def _drawn(spark: SparkSession, d: str, guide: Guide, uniform: bool = False, sha
 @register("overcount")
 def q_overcount(spark: SparkSession, d: str) -> DataFrame:
     log = settled(_drawn(spark, d, G98))
-    path = X.mine_by_class(log, G98, "0.02", 4)
+    path = X.mine_by_class(log, G98, "0.02")
     tree, n, _ = X.prepared(log, G98)
     return M.over_count(path.frequent, X.verify_tree(path.frequent, tree, G98, path.least, n))
 
@@ -537,7 +545,7 @@ def q_overcount(spark: SparkSession, d: str) -> DataFrame:
 @register("verify")
 def q_verify(spark: SparkSession, d: str) -> DataFrame:
     log, guide = L.path_log(spark, d, "session_wild")
-    run = X.mine_by_class(log, guide, SIGMA, 4)
+    run = X.mine_by_class(log, guide, SIGMA)
     rows, n, _ = X.prepared(log, guide)
     return frequent_out(X.verify_tree(run.frequent, rows, guide, run.least, n))
 
@@ -595,8 +603,8 @@ def _count_sql(label: str, guide: Guide, sigma: str, cap: int, uniform: bool = F
     return f"(WITH RECURSIVE {_drawn_cte(guide, uniform, share)}, {frequent_sql(sigma, cap)} SELECT {label}, CAST((SELECT n FROM n) AS BIGINT) AS n, count(*) AS n_frequent, CAST(coalesce(sum(freq), 0) AS BIGINT) AS sum_freq FROM f)"
 
 
-def _count(log_: DataFrame, guide_: Guide, sigma_: str, **label) -> DataFrame:
-    run = X.mine_by_class(log_, guide_, sigma_, _CAP)
+def _count(log_: DataFrame, guide_: Guide, sigma_: str, cap_: int | None, **label) -> DataFrame:
+    run = X.mine_by_class(log_, guide_, sigma_, cap_)
     return run.frequent.agg(F.count("*").alias("n_frequent"), F.coalesce(F.sum("freq"), F.lit(0)).cast("long").alias("sum_freq")).select(*[F.lit(v).alias(k) for k, v in label.items()], F.lit(run.n).cast("long").alias("n"), "n_frequent", "sum_freq")
 
 
@@ -607,30 +615,40 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
+#: The depth to which SQL counts in reasonable time; the queries named _full have none and count all.
 _CAP = 3
 
 
 @register("w2_sigma_sweep", " UNION ALL ".join(_count_sql(f"'{s}' AS sigma, 'zipf' AS draws", G98, s, _CAP) for s in SWEEP) + " UNION ALL " + " UNION ALL ".join(_count_sql(f"'{s}' AS sigma, 'uniform' AS draws", G98, s, _CAP, True) for s in SWEEP))
-def w2(spark: SparkSession, d: str) -> DataFrame:
+def w2(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
     out = []
     for name, uniform in (("zipf", False), ("uniform", True)):
         log = settled(_drawn(spark, d, G98, uniform))
-        out += [_count(log, G98, s, sigma=s, draws=name) for s in SWEEP]
+        out += [_count(log, G98, s, cap, sigma=s, draws=name) for s in SWEEP]
     return _union(out)
 
 
+register("w2_sigma_sweep_full")(partial(w2, cap=None))
+
+
 @register("w3_guide_size", f"(WITH RECURSIVE {ORDER_CTE}, {frequent_sql('0.001', _CAP)} SELECT 'g11' AS guide, CAST((SELECT n FROM n) AS BIGINT) AS n, count(*) AS n_frequent, CAST(sum(freq) AS BIGINT) AS sum_freq FROM f) UNION ALL " + " UNION ALL ".join(_count_sql(f"'{n}' AS guide", g, "0.001", _CAP) for n, g in (("g67", G67), ("g98", G98))))
-def w3(spark: SparkSession, d: str) -> DataFrame:
+def w3(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
     logs = (("g11", G11, L.order_log(spark, d)), ("g67", G67, _drawn(spark, d, G67)), ("g98", G98, _drawn(spark, d, G98)))
-    return _union([_count(log, g, "0.001", guide=n) for n, g, log in logs])
+    return _union([_count(log, g, "0.001", cap, guide=n) for n, g, log in logs])
+
+
+register("w3_guide_size_full")(partial(w3, cap=None))
 
 
 SHARES = (10, 20, 40, 60, 80, 100)
 
 
 @register("w4_scale", " UNION ALL ".join(_count_sql(f"{s} AS percent", G98, "0.01", _CAP, False, s) for s in SHARES))
-def w4(spark: SparkSession, d: str) -> DataFrame:
-    return _union([_count(_drawn(spark, d, G98, False, s), G98, "0.01", percent=s) for s in SHARES])
+def w4(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
+    return _union([_count(_drawn(spark, d, G98, False, s), G98, "0.01", cap, percent=s) for s in SHARES])
+
+
+register("w4_scale_full")(partial(w4, cap=None))
 
 
 @register("w5_draws", " UNION ALL ".join(f"(WITH {L.draw_sql(G98, u)} SELECT '{n}' AS draws, CAST(g AS BIGINT) AS g, count(*) AS n FROM log GROUP BY g)" for n, u in (("zipf", False), ("uniform", True))))
@@ -662,6 +680,11 @@ def w10_wild(spark: SparkSession, d: str) -> DataFrame:
     return frequent_out(X.mine_by_class(_drawn(spark, d, G98), G98, "0.02", 4).frequent)
 
 
+@register("w10_wild_full")
+def w10_wild_full(spark: SparkSession, d: str) -> DataFrame:
+    return frequent_out(X.mine_by_class(_drawn(spark, d, G98), G98, "0.02").frequent)
+
+
 # --- store and queries --------------------------------------------------------------------------------------------
 
 _EL_SQL = f"""{S.RECORDS_SQL}, el AS (SELECT doc, unnest(range(3, {3 + len(S.FIELDS)})) AS pre, 3 AS level, unnest({list(S.FIELDS)}) AS tag, unnest([{", ".join(S.FIELDS)}]) AS text FROM rec)"""
