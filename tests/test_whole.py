@@ -2,10 +2,13 @@
 
 import pytest
 
+from twigmine.functions import inclusion as I
 from twigmine.guides import G98
+from twigmine.operators import cache as C
 from twigmine.operators import mining as X
 from twigmine.plans import queries as P
 from twigmine.sources import logs as L
+from twigmine.sources import workload as Q
 
 from oracle import rows_of
 
@@ -28,3 +31,44 @@ def test_drawn_logs_are_mined_to_full_depth(spark, small):
 def test_overcount_and_verify_are_mined_to_full_depth(spark, small):
     assert P.QUERIES["overcount"](spark, small).agg({"k": "max"}).first()[0] > 4
     assert P.QUERIES["verify"](spark, small).agg({"k": "max"}).first()[0] > 4
+
+
+def lru(keys, capacity):
+    held, hits = [], []
+    for k in keys:
+        hits.append(k in held)
+        held = [*[x for x in held if x != k], k][-capacity:]
+    return hits
+
+
+@pytest.mark.parametrize("capacity,block", [(1, 7), (20, 16), (20, 100_000)])
+def test_reuse_distances_across_blocks(spark, capacity, block):
+    rows = [(i, i + 1, [1, 2 + i * i % 37 % (5 + i // 40)], None if i % 11 == 0 else str(i % 3)) for i in range(700)]
+    queries = spark.createDataFrame(rows, "qid bigint, seq bigint, nodes array<int>, pred string")
+    got = [r.hit for r in C.lru_hits_by_distance(queries, capacity, block).orderBy("seq").collect()]
+    assert got == lru([(tuple(n), p) for _, _, n, p in rows], capacity)
+
+
+def test_reuse_distances_of_the_whole_stream(spark, small):
+    stream = Q.cache_queries(spark, small).orderBy("seq").collect()
+    got = P.QUERIES["lru_distance_whole"](spark, small).orderBy("seq").collect()
+    assert [r.qid for r in got] == [r.qid for r in stream]
+    assert [r.hit for r in got] == lru([(tuple(r.nodes), r.pred) for r in stream], 20)
+
+
+def test_reuse_distances_past_the_sql_cut(spark):
+    q = Q.cache_queries(spark, "/root/testdata/sf0.01")
+    assert P.QUERIES["lru_distance_whole"](spark, "/root/testdata/sf0.01").count() == q.count() > 2000
+
+
+def test_each_pattern_meets_the_whole_pool(spark, monkeypatch):
+    pool = L.draw_pool(spark, G98).select("g", "nodes").cache()
+    got = I.includes_each(pool.filter("g IN (40, 4990)"), pool, G98).collect()
+    trees = {r.g: list(r.nodes) for r in pool.collect()}
+    printed, witness = I.Tester(G98, "printed"), I.Tester(G98, "witness")
+    assert len(got) == 2 * len(trees) == 10_000
+    assert all(r.printed == printed(trees[r.p], trees[r.q]) and r.witness == witness(trees[r.p], trees[r.q]) for r in got)
+    asked = []
+    monkeypatch.setattr(I, "includes_each", lambda subs, pool, guide: asked.append((subs.count(), pool.count())))
+    P.QUERIES["incl_bushy"](spark, "")
+    assert asked == [(5000, 5000)]

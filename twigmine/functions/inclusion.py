@@ -172,6 +172,21 @@ def includes(pairs: DataFrame, guide: Guide, mode: str = "witness") -> DataFrame
     return pairs.mapInArrow(run, T.StructType([*pairs.schema, T.StructField("included", T.BooleanType())]))
 
 
+def includes_each(subs: DataFrame, pool: DataFrame, guide: Guide) -> DataFrame:
+    """(g, nodes) and a pool of the same that fits a task: p, q and whether p's tree is in q's, in both readings."""
+    trees = [(r["g"], list(r["nodes"])) for r in pool.select("g", "nodes").collect()]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tests = [Tester(guide, mode) for mode in ("printed", "witness")]
+        ids = pa.array([g for g, _ in trees], pa.int64())
+        for b in batches:
+            for g, s in zip(b.column("g").to_pylist(), b.column("nodes").to_pylist(), strict=True):
+                found = [pa.array([bool(test(s, q)) for _, q in trees], pa.bool_()) for test in tests]
+                yield pa.RecordBatch.from_arrays([pa.array([g] * len(trees), pa.int64()), ids, *found], names=["p", "q", "printed", "witness"])
+
+    return subs.select("g", "nodes").mapInArrow(run, "p bigint, q bigint, printed boolean, witness boolean")
+
+
 def expand_descendants(patterns: DataFrame, guide: Guide, max_depth: int) -> DataFrame:
     """patterns(tid, path) -> the concrete label paths of the guide that each may stand for, at most max_depth long.
 

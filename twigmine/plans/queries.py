@@ -325,11 +325,9 @@ register("incl_witness", _chain_sql("wi"))(partial(_chain_incl, "witness"))
 
 @register("incl_bushy")
 def incl_bushy(spark: SparkSession, d: str) -> DataFrame:
-    """The recursive test of pool patterns against each other's first ones, in both readings."""
+    """The recursive test of all pool patterns against each other, in both readings."""
     pool = L.draw_pool(spark, G98).select("g", "nodes")
-    pairs = pool.filter("g < 40").select(F.col("g").alias("p"), F.col("nodes").alias("sub")).crossJoin(F.broadcast(pool.filter("g < 400").select(F.col("g").alias("q"), F.col("nodes").alias("pattern"))))
-    out = I.includes(pairs, G98, "printed").withColumnRenamed("included", "printed")
-    return I.includes(out, G98, "witness").select("p", "q", "printed", F.col("included").alias("witness"))
+    return I.includes_each(pool.repartition(64, "g"), pool, G98)
 
 
 @register("parse_path", None)
@@ -882,3 +880,9 @@ _LRU_SQL = f"""WITH {Q.QUERIES_SQL}, k AS (SELECT qid, seq, lag(seq) OVER w AS b
 @register("lru_distance", _LRU_SQL)
 def lru_distance(spark: SparkSession, d: str) -> DataFrame:
     return C.lru_hits_by_distance(Q.cache_queries(spark, d).filter("seq <= 2000"), 20)
+
+
+@register("lru_distance_whole")
+def lru_distance_whole(spark: SparkSession, d: str) -> DataFrame:
+    """Of the whole stream, where the SQL takes the first 2000 queries."""
+    return C.lru_hits_by_distance(Q.cache_queries(spark, d), 20)
