@@ -10,7 +10,7 @@ from twigmine.plans import queries as P
 from twigmine.sources import logs as L
 from twigmine.sources import workload as Q
 
-from oracle import rows_of
+from oracle import connect, rows_of
 
 
 @pytest.mark.parametrize("name", ["session", "url", "page", "session_wild"])
@@ -72,3 +72,11 @@ def test_each_pattern_meets_the_whole_pool(spark, monkeypatch):
     monkeypatch.setattr(I, "includes_each", lambda subs, pool, guide: asked.append((subs.count(), pool.count())))
     P.QUERIES["incl_bushy"](spark, "")
     assert asked == [(5000, 5000)]
+
+
+def test_the_store_loses_no_characters(spark, small):
+    want = connect(small).sql("SELECT sum(octet_length(encode(text))) FROM orders JOIN documents ON doc_id = o_orderkey % (SELECT count(*) FROM documents)").fetchall()[0][0]
+    got = {n: {r.tag: r.bytes for r in P.QUERIES[n](spark, small).collect()} for n in ("w9_store", "w9_store_whole")}
+    assert got["w9_store_whole"]["review"] == want > got["w9_store"]["review"]
+    assert got["w9_store_whole"]["comments"] >= got["w9_store"]["comments"]
+    assert P.store_bytes(spark, small) == sum(got["w9_store_whole"].values())

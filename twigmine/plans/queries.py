@@ -669,8 +669,8 @@ def history(spark: SparkSession, d: str) -> X.Run:
 
 
 @register("w9_store", f"WITH {S.RECORDS_SQL} SELECT tag, count(*) AS n, CAST(sum(octet_length(encode(text))) AS BIGINT) AS bytes FROM (SELECT unnest({list(S.FIELDS)}) AS tag, unnest([{', '.join(S.FIELDS)}]) AS text FROM rec) GROUP BY tag")
-def w9_store(spark: SparkSession, d: str) -> DataFrame:
-    return S.shred_records(S.records(spark, d)).filter("level = 3").groupBy("tag").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).cast("long").alias("bytes"))
+def w9_store(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
+    return _elements(spark, d, cut).filter("level = 3").groupBy("tag").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).cast("long").alias("bytes"))
 
 
 @register("w10_wild", f"WITH RECURSIVE {_drawn_cte(G98, False)}, {frequent_sql('0.02', 4)} {FREQUENT_OUT}")
@@ -689,8 +689,8 @@ _EL_SQL = f"""{S.RECORDS_SQL}, el AS (SELECT doc, unnest(range(3, {3 + len(S.FIE
 
 
 @register("shred_records", f"WITH {_EL_SQL} SELECT doc, CAST(pre AS INTEGER) AS pre, tag, md5(text) AS text FROM el UNION ALL SELECT doc, 1, 'catalog', md5('') FROM rec UNION ALL SELECT doc, 2, 'record', md5('') FROM rec")
-def q_shred(spark: SparkSession, d: str) -> DataFrame:
-    return S.shred_records(S.records(spark, d)).select("doc", "pre", "tag", F.md5("text").alias("text"))
+def q_shred(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
+    return _elements(spark, d, cut).select("doc", "pre", "tag", F.md5("text").alias("text"))
 
 
 @register("shred_pages")
@@ -698,8 +698,8 @@ def q_shred_pages(spark: SparkSession, d: str) -> DataFrame:
     return S.shred_pages(table(spark, d, "pages")).select("doc", "pre", "last", "level", "tag", "parent")
 
 
-def _elements(spark: SparkSession, d: str) -> DataFrame:
-    return S.shred_records(S.records(spark, d))
+def _elements(spark: SparkSession, d: str, cut: bool = False) -> DataFrame:
+    return S.shred_records(S.records(spark, d, cut))
 
 
 @register("structural_join_ad", f"WITH {S.RECORDS_SQL} SELECT doc, 1 AS a_pre, unnest([8, 13]) AS d_pre FROM rec")
@@ -732,8 +732,8 @@ _COST = f"""{_HIST}, dq AS (SELECT DISTINCT nodes, pred FROM q), qn AS (SELECT n
       FROM qn JOIN tot ON tot.node = qn.node LEFT JOIN hist ON hist.node = qn.node AND hist.year = qn.pred GROUP BY qn.nodes, qn.pred)"""
 
 
-def _costed(spark: SparkSession, d: str) -> DataFrame:
-    hist = settled(S.histogram(_elements(spark, d)))
+def _costed(spark: SparkSession, d: str, cut: bool = False) -> DataFrame:
+    hist = settled(S.histogram(_elements(spark, d, cut)))
     return Q.costed(Q.cache_queries(spark, d), hist)
 
 
@@ -743,8 +743,8 @@ def q_cost(spark: SparkSession, d: str) -> DataFrame:
 
 
 @register("query_size", f"WITH {Q.QUERIES_SQL}, {_COST} SELECT {dot('nodes')} AS nodes, pred, size FROM cq")
-def q_size(spark: SparkSession, d: str) -> DataFrame:
-    return _costed(spark, d).select(E.dotted(F.col("nodes")).alias("nodes"), "pred", "size").distinct()
+def q_size(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
+    return _costed(spark, d, cut).select(E.dotted(F.col("nodes")).alias("nodes"), "pred", "size").distinct()
 
 
 # --- rewriting and caching ----------------------------------------------------------------------------------------
@@ -811,13 +811,18 @@ def q_access_p(spark: SparkSession, d: str) -> DataFrame:
 
 
 @register("benefit", f"WITH RECURSIVE {_FREQ}, {_NEAR}, {_COST} SELECT {dot('cq.nodes')} AS nodes, pred, round(freq / n.n * cost / greatest(size, 1), 6) AS benefit FROM cq JOIN nr ON nr.nodes = cq.nodes, n")
-def q_benefit(spark: SparkSession, d: str) -> DataFrame:
+def q_benefit(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
     queries = Q.cache_queries(spark, d)
     near = R.nearest_frequent(queries, _cache_set(spark, d)).select("nodes", "freq")
-    rows = _costed(spark, d).select("nodes", "pred", "cost", "size").distinct().join(near, "nodes")
+    rows = _costed(spark, d, cut).select("nodes", "pred", "cost", "size").distinct().join(near, "nodes")
     return rows.select(E.dotted(F.col("nodes")).alias("nodes"), "pred", F.round(R.benefit(F.col("freq") / queries.count(), F.col("cost"), F.col("size")), 6).alias("benefit"))
 
 
+# with whole texts, where the SQL cuts long ones
+for _name, _f in {"w9_store": w9_store, "shred_records": q_shred, "query_size": q_size, "benefit": q_benefit}.items():
+    register(f"{_name}_whole", SQL[_name].replace(S.RECORDS_SQL, S.RECORDS_WHOLE_SQL))(partial(_f, cut=False))
+
+
 def prepared_queries(spark: SparkSession, d: str, tau: int = 2) -> DataFrame:
     """The query stream with all that the simulator needs."""
     queries = Q.cache_queries(spark, d)

@@ -23,8 +23,8 @@ RECORDS = Guide.from_paths(("catalog", "record", f) for f in FIELDS)
 FIELD_NODE = {f: i for i, f in enumerate(FIELDS, 3)}
 
 
-def records(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One record an order: doc and the fields as text."""
+def records(spark: SparkSession, sf_dir: str, cut: bool = False) -> DataFrame:
+    """One record an order: doc and the fields as text; cut: long texts as short as RECORDS_SQL has them."""
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority")
     customers = table(spark, sf_dir, "customer").select("c_custkey", "c_name")
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity")
@@ -43,8 +43,8 @@ def records(spark: SparkSession, sf_dir: str) -> DataFrame:
         .join(parts, F.col("pk") == F.col("p_partkey"), "left")
         .join(suppliers, F.col("sk") == F.col("s_suppkey"), "left")
         .join(pages.select("page_id", "url"), key % n_pages == F.col("page_id"), "left")
-        .join(docs.select("doc_id", F.substring("text", 1, 2000).alias("review")), key % n_docs == F.col("doc_id"), "left")
-        .join(said.select("conv_id", F.substring("said", 1, 1000).alias("comments")), key % n_conv == F.col("conv_id"), "left")
+        .join(docs.select("doc_id", (F.substring("text", 1, 2000) if cut else F.col("text")).alias("review")), key % n_docs == F.col("doc_id"), "left")
+        .join(said.select("conv_id", (F.substring("said", 1, 1000) if cut else F.col("said")).alias("comments")), key % n_conv == F.col("conv_id"), "left")
     )
     text = {
         "author": F.col("c_name"), "booktitle": F.col("p_brand"), "comments": F.col("comments"), "crossref": F.col("s_name"), "ee": F.col("o_orderpriority"), "key": key.cast("string"),
@@ -63,6 +63,9 @@ RECORDS_SQL = """
       LEFT JOIN documents d ON d.doc_id = o_orderkey % (SELECT count(*) FROM documents)
       LEFT JOIN (SELECT conv_id, string_agg(text, ' ' ORDER BY turn, text) AS said FROM conversations WHERE role = 'assistant' GROUP BY conv_id) ON conv_id = o_orderkey % (SELECT count(DISTINCT conv_id) FROM conversations))"""
 
+#: The same with whole texts.
+RECORDS_WHOLE_SQL = RECORDS_SQL.replace("left(said, 1000)", "said").replace("left(d.text, 2000)", "d.text")
+
 
 def shred_records(rows: DataFrame) -> DataFrame:
     """records(doc, fields...) -> elements, by one explode of a fixed-size array."""
