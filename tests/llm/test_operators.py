@@ -101,6 +101,13 @@ def test_jaccard_keeps_one_of_each_group(docs, rows):
     assert 102 not in ids and 8 not in ids
 
 
+def test_lower_thresholds_keep_their_links(spark):
+    pair = lambda i: [(2 * i + k, " ".join([f"s{i}x{j}" for j in range(40)] + [f"o{i}x{k}x{j}" for j in range(15)])) for k in (0, 1)]
+    df = spark.createDataFrame([r for i in range(100) for r in pair(i)], "doc_id bigint, text string")  # each pair: 40 of 70
+    got = op1.similarity_groups(df, (1, 2), words=1).collect()
+    assert len(got) == 200 and all((r.class_id, r.n_links) == (r.doc_id // 2 * 2, 1) for r in got)
+
+
 def test_runs_for():
     assert op1.runs_for(0.999) == 2 and op1.runs_for(0.9999999) > 2
 

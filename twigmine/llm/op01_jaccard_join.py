@@ -161,17 +161,21 @@ def _sides(rows: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return part == rows["low"][0].as_py(), part == rows["high"][0].as_py()
 
 
-def _candidates(rows: pa.Table) -> pa.Table:
+def _candidates(num: int, den: int):
     """Sets of a block that have a pair to compare exactly."""
-    sketch = np.stack(rows["sketch"].combine_chunks().flatten().to_numpy().reshape(-1, SKETCH).T)
-    own = _own_pairs(rows, *_sides(rows))
-    agree = np.zeros(own.shape, np.int16)
-    for s in sketch:
-        agree += s[:, None] == s[None, :]
-    own &= agree >= (THRESHOLD[0] / THRESHOLD[1] - SKETCH_SLACK) * SKETCH
-    give_back()
-    rows = rows.filter(pa.array(own.any(axis=1))).select(["path", "low", "high", "part", "sid", "paths", "copies"])
-    return rows.set_column(5, "paths", rows["paths"].cast(pa.list_(pa.int64())))
+
+    def run(rows: pa.Table) -> pa.Table:
+        sketch = np.stack(rows["sketch"].combine_chunks().flatten().to_numpy().reshape(-1, SKETCH).T)
+        own = _own_pairs(rows, *_sides(rows))
+        agree = np.zeros(own.shape, np.int16)
+        for s in sketch:
+            agree += s[:, None] == s[None, :]
+        own &= agree >= (num / den - SKETCH_SLACK) * SKETCH
+        give_back()
+        rows = rows.filter(pa.array(own.any(axis=1))).select(["path", "low", "high", "part", "sid", "paths", "copies"])
+        return rows.set_column(5, "paths", rows["paths"].cast(pa.list_(pa.int64())))
+
+    return run
 
 
 def _links(num: int, den: int):
@@ -212,7 +216,7 @@ def similarity_groups(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD, w
     docs = docs.select("doc_id", "text")
     members = settled(docs.mapInArrow(_sketches(words), SETS_DDL))
     sets = settled(members.groupBy("sid").agg(F.min(F.coalesce("doc_id", F.lit(-(2**63)))).alias("least"), F.count("*").alias("copies"), F.first("sketch").alias("sketch")))
-    leaves = settled(leaf_buckets(sets, runs_for(recall)))
+    leaves = settled(leaf_buckets(sets, runs_for(recall, min(threshold[0] / threshold[1], THRESHOLD[0] / THRESHOLD[1]))))
     paths = leaves.groupBy("sid").agg(F.array_sort(F.collect_list("path")).alias("paths"))  # at most runs * BRANCH ** DEPTH of them
     parts = F.ceil(F.col("n") / BLOCK).cast("int")
     placed = (
@@ -224,7 +228,7 @@ def similarity_groups(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD, w
     known = sets.select("sid", "copies", "sketch").join(paths, "sid")
     asked = placed.join(known, "sid")
     ddl = "path long, low int, high int, part int, sid binary, paths array<long>, copies long"
-    wanted = settled(asked.groupBy("path", "low", "high").applyInArrow(_candidates, ddl))
+    wanted = settled(asked.groupBy("path", "low", "high").applyInArrow(_candidates(*threshold), ddl))
     # the whole sets of those only: one document of each
     of = sets.select("sid", "least").join(wanted.select("sid").distinct(), "sid").join(members.select("sid", F.col("doc_id").alias("__d")), "sid").filter(F.coalesce("__d", F.lit(-(2**63))) == F.col("least")).select("sid", F.col("__d").alias("doc_id"))
     texts = docs.join(of.distinct(), F.coalesce(docs.doc_id, F.lit(-(2**63))) == F.coalesce(of.doc_id, F.lit(-(2**63)))).select("sid", "text")
