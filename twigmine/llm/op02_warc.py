@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .state import settled, shared_folder
+from .state import own_folder, settled
 
 MIN_REVISIT = 100
 #: Bytes of payload of one archive file, and of members in one segment.
@@ -256,7 +256,7 @@ def resolved(records: DataFrame) -> DataFrame:
 
 def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html")
-    folder = f"{shared_folder(spark).rstrip('/')}/warc-{uuid.uuid4().hex}"
+    folder = own_folder(spark, "warc")
     write_archives(pages, f"{folder}/monolithic")
     normalise_archives(spark, f"{folder}/monolithic", f"{folder}/members")
     return resolved(read_archives(spark, f"{folder}/members"))
