@@ -11,6 +11,11 @@ S(w | c) is count(c w) / count(c) where that n-gram was seen, else BACKOFF times
 by one word; a single word scores count(w) / all words, and a word never seen counts as seen once. Contexts do not
 cross documents. Scores are sums of natural logarithms over a document's words.
 
+An n-gram goes by a hash of up to 64 bits. Above some 2**32 distinct n-grams of one order, pairs that share a hash are
+expected (n * n / 2**65 of them: about 750 for 1 TB of text), and count together; `relational_scores` has the words
+themselves as keys. Shards grow with the root of the corpus, so that a message between a shard and a partition holds at
+least about a hundred n-grams at any size.
+
 Defined cases: a null or empty text has no words and scores 0; a null number passes through; repeated rows count
 each time they occur; no rows give no rows; other columns are ignored. With `train` given, counts come from it alone.
 With `held_out`, a row is scored by the counts of all other rows: its own n-grams and words are taken off first, so
@@ -28,11 +33,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .kernels import ODD, U, give_back, mix, range_hash, spread, word_grams
-from .shards import SHARD, deal, packed, table, text_bytes, unpack
+from .shards import SHARD, deal, table, text_bytes
+from .state import settled
 
 ORDER = 3
 BACKOFF = 0.4
 SHARD_BYTES = 16 << 20
+#: A message holds about shard bytes squared / corpus bytes / 2 n-grams; this times the corpus is the least square.
+MESSAGE = 200
 #: Small inputs are still dealt to so many, of a megabyte at least.
 LEAST_SHARDS = 32
 
@@ -260,8 +268,9 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
     corpus = docs if train is None else train.select(F.lit(None).cast("long").alias("doc_id"), "text")
     words = corpus.select("text").mapInArrow(_count_words, "n long").agg(F.sum("n").alias("n")).first()["n"] or 0
     size = text_bytes(docs) + (text_bytes(corpus) if train is not None else 0)
-    # wide enough that less than one pair of n-grams is expected to share a hash, however many there are
+    # wide enough that less than one pair of n-grams is expected to share a hash, as far as 64 bits go
     bits = min(64, max(52, 2 * max(size, 1).bit_length() - 6))
+    shard_bytes = max(shard_bytes, math.isqrt(MESSAGE * size) if size > 1 << 40 else 0)
     shards = max(1, -(-size // shard_bytes), min(LEAST_SHARDS, -(-size // (1 << 20))))
     bucket_bits = (shards - 1).bit_length()
     dealt = deal(docs, shards)
@@ -283,27 +292,52 @@ def backoff_scores(docs: DataFrame, train: DataFrame | None = None, order: int =
     return by_shard.cogroup(answers.groupBy(SHARD)).applyInArrow(_score(order, bits, words, backoff, own, held_out), "doc_id long, n_words long, log_score double")
 
 
-def op8_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scores = backoff_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+def relational_scores(docs: DataFrame, backoff: float = BACKOFF) -> DataFrame:
+    """Held-out scores of order three by joins of DataFrames alone: doc_id, n_words, log_score as `backoff_scores` gives.
+
+    Each row's distinct n-grams, with their places, meet a count table that is partitioned by the n-gram; what comes
+    back is summed for each row. The keys are the words, so nothing collides. All n-grams of all rows are shuffled twice.
+    """
+    word = F.filter(F.split(F.coalesce("text", F.lit("")), r"[\x20\x09-\x0D]+"), lambda x: x != "")
+    rows = settled(docs.select("doc_id", word.alias("w")).withColumn("row", F.monotonically_increasing_id()))
+    size = F.size("w")
+    starts = lambda n: F.when(size >= n, F.sequence(F.lit(1), size - (n - 1))).otherwise(F.array().cast("array<int>"))
+    grams = lambda n: F.transform(starts(n), lambda i: F.struct(F.lit(n).alias("n"), i.alias("at"), F.array_join(F.slice("w", i, F.lit(n)), " ").alias("gram")))
+    each = rows.select("row", F.inline(F.concat(*[grams(n) for n in range(1, ORDER + 1)])))
+    own = each.groupBy("row", "n", "gram").agg(F.count("*").alias("own"), F.collect_list("at").alias("at"))
+    counts = own.groupBy("n", "gram").agg(F.sum("own").alias("all"))
+    back = own.join(counts, ["n", "gram"]).select("row", "n", F.explode("at").alias("at"), (F.col("all") - F.col("own")).alias("c"))
+    held = back.groupBy("row").agg(F.array_sort(F.collect_list(F.struct("n", "at", "c"))).alias("x"))
+    words = rows.agg(F.sum(F.size("w"))).first()[0] or 0
+    of = lambda n: F.transform(F.filter("x", lambda y: y["n"] == n), lambda y: y["c"])
+    wide = rows.select("doc_id", "row", size.cast("long").alias("n_words")).join(held, "row", "left").select("doc_id", "n_words", of(1).alias("u"), of(2).alias("p"), of(3).alias("r"))
+    at = lambda c, i: F.get(c, (i - 1).cast("int"))
+    less = math.log(backoff)
+
+    def score(i):
+        seen3, seen2 = at("r", i - 2), at("p", i - 1)
+        one = (F.least(i, F.lit(3)) - 1) * less + F.log(F.greatest(at("u", i), F.lit(1)) / F.greatest(F.lit(words) - F.col("n_words"), F.lit(1)))
+        two = (F.least(i, F.lit(3)) - 2) * less + F.log(seen2 / at("u", i - 1))
+        return F.when((i > 2) & (seen3 > 0), F.log(seen3 / at("p", i - 2))).when((i > 1) & (seen2 > 0), two).otherwise(one)
+
+    places = F.when(F.col("n_words") > 0, F.sequence(F.lit(1), F.col("n_words").cast("int"))).otherwise(F.array().cast("array<int>"))
+    return wide.select("doc_id", "n_words", F.aggregate(places, F.lit(0.0), lambda s, i: s + score(i)).alias("log_score"))
+
+
+def _rounded(scores: DataFrame) -> DataFrame:
     return scores.select("doc_id", "n_words", F.round("log_score", 4).alias("log_score"))
 
 
-def op8_lm_scoring_held_out(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scores = backoff_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), held_out=True)
-    return scores.select("doc_id", "n_words", F.round("log_score", 4).alias("log_score"))
+def op8_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each document by the counts of all others."""
+    return _rounded(backoff_scores(spark.read.parquet(f"{sf_dir}/documents.parquet"), held_out=True))
 
 
-QUERIES = {"op8_lm_scoring": op8_lm_scoring, "op8_lm_scoring_held_out": op8_lm_scoring_held_out}
-SQL = {
-    "op8_lm_scoring": r"""
-    WITH d AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
-    t AS (SELECT doc_id, unnest(w) AS c, unnest(range(1, len(w) + 1)) AS i FROM d),
-    l AS (SELECT doc_id, i, c, lag(c, 1) OVER o AS b, lag(c, 2) OVER o AS a FROM t WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
-    u AS (SELECT c, count(*) AS n FROM l GROUP BY 1), p AS (SELECT b, c, count(*) AS n FROM l WHERE i > 1 GROUP BY 1, 2), r AS (SELECT a, b, c, count(*) AS n FROM l WHERE i > 2 GROUP BY 1, 2, 3),
-    s AS (SELECT doc_id, CASE WHEN i = 1 THEN ln(u.n / (SELECT count(*) FROM t)) WHEN i = 2 THEN ln(p.n / ub.n) ELSE ln(r.n / pb.n) END AS x
-          FROM l LEFT JOIN u ON u.c = l.c LEFT JOIN p ON p.b = l.b AND p.c = l.c LEFT JOIN u ub ON ub.c = l.b LEFT JOIN r ON r.a = l.a AND r.b = l.b AND r.c = l.c LEFT JOIN p pb ON pb.b = l.a AND pb.c = l.b)
-    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id""",
-    "op8_lm_scoring_held_out": r"""
+def op8_lm_scoring_relational(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _rounded(relational_scores(spark.read.parquet(f"{sf_dir}/documents.parquet")))
+
+
+_SQL = r"""
     WITH d AS (SELECT doc_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
     t AS (SELECT doc_id, len(w) AS m, unnest(w) AS c, unnest(range(1, len(w) + 1)) AS i FROM d),
     l AS (SELECT doc_id, m, i, c, lag(c, 1) OVER o AS b, lag(c, 2) OVER o AS a FROM t WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
@@ -312,5 +346,6 @@ SQL = {
     k AS (SELECT *, lag(u) OVER o AS ub, lag(p) OVER o AS pb FROM n WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
     s AS (SELECT doc_id, CASE WHEN i > 2 AND r > 0 THEN ln(r / pb) WHEN i > 1 AND p > 0 THEN (least(i, 3) - 2) * ln(0.4) + ln(p / ub)
           ELSE (least(i, 3) - 1) * ln(0.4) + ln(greatest(u, 1) / greatest((SELECT count(*) FROM t) - m, 1)) END AS x FROM k)
-    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id""",
-}
+    SELECT d.doc_id, CAST(any_value(len(d.w)) AS BIGINT) AS n_words, round(coalesce(sum(x), 0), 4) AS log_score FROM d LEFT JOIN s ON d.doc_id = s.doc_id GROUP BY d.doc_id"""
+QUERIES = {"op8_lm_scoring": op8_lm_scoring, "op8_lm_scoring_relational": op8_lm_scoring_relational}
+SQL = {"op8_lm_scoring": _SQL, "op8_lm_scoring_relational": _SQL}
