@@ -5,9 +5,11 @@ character map, extra white space, dummy prefix), the marker that stands for a sp
 scores, or byte-pair with the merges that the scores of its pieces imply), byte fallback, and the decoder. Where no
 piece has the marker after another character, no piece crosses from one word to the next, so a text is the sequence
 of its words: each distinct word of a batch is encoded and decoded once, in one call that uses the library's
-threads, and kept for later batches. A model without that property gets whole texts. Parity is verified: the ids of
-every distinct word (or whole text) are compared with the reference library's where that is asked for, and decoded
-again; a row's flags hold for all its words.
+threads, and kept for later batches. A model without that property gets whole texts. Where it is asked for, parity is
+verified for whole texts: the words are put together again and must be the reference library's own normalised form of
+the whole text, and each distinct word's ids must be those that the library gives it. As no piece crosses words, the
+text's ids are then the library's. The round trip holds if every word, decoded by the rebuilt decoder, is itself and
+the words together are the text.
 
 Defined cases: a null text has null ids and counts of zero; an empty text has no ids; the model's path is a
 parameter and the file is read by the driver (a size bound is checked); rows repeat freely; no rows give no rows;
@@ -117,7 +119,7 @@ class PieceModel:
         found.sort()
         return [x[3:] for x in found]
 
-    @property
+    @cached_property
     def splits(self) -> bool:
         return not any(MARK in p.lstrip(MARK) for p, _, _ in self.pieces) and self.escape_space and not any(k == USER for _, _, k in self.pieces)
 
@@ -181,7 +183,6 @@ class Codec:
     def __init__(self, data: bytes, verify: bool):
         self.model = PieceModel.parse(data)
         self.word = self.model.tokenizer(whole=False)
-        self.pieces = [p for p, _, _ in self.model.pieces]
         self.is_byte = np.array([k == BYTE for _, _, k in self.model.pieces])
         self.reference = None
         if verify:
@@ -226,18 +227,15 @@ class Codec:
         """Encode and check the words that were just numbered."""
         full = [w if MARK in w or not w else MARK + w for w in words] if self.model.dummy_prefix else words
         got = [e.ids for e in self.word.encode_batch_fast(full, add_special_tokens=False)]
-        pieces = self.pieces
-        back = np.array(["".join([pieces[i] for i in ids]) == w for w, ids in zip(full, got, strict=True)], bool)
-        other = np.flatnonzero(~back).tolist()
-        text = self.word.decode_batch([got[k] for k in other], skip_special_tokens=False)
-        back[other] = [t == full[k].replace(MARK, " ") for k, t in zip(other, text, strict=True)]
+        text = self.word.decode_batch(got, skip_special_tokens=False)
+        back = np.array([t == w.replace(MARK, " ") for w, t in zip(full, text, strict=True)], bool)
         agrees = np.ones(len(words), bool)
         if self.reference is not None:
             # the reference puts a marker in front itself
             plain = [w[1:].replace(MARK, " ") if w[:1] == MARK else w for w in full] if self.model.dummy_prefix else [w.replace(MARK, " ") for w in full]
             told = self.reference.encode(plain, num_threads=1)
-            if self.model.dummy_prefix and MARK in full:  # nothing is left of a lone marker
-                told[full.index(MARK)] = [self.reference.piece_to_id(MARK)]
+            if self.model.dummy_prefix and MARK in full:  # nothing is left of a lone marker: ask for it behind a word
+                told[full.index(MARK)] = self.reference.encode("a ")[len(self.reference.encode("a")) :]
             agrees[:] = [x == y for x, y in zip(got, told, strict=True)]
         size = np.fromiter(map(len, got), np.int64, len(got))
         self.ids = np.concatenate([self.ids, np.fromiter(itertools.chain.from_iterable(got), np.int32, int(size.sum()))])
@@ -260,6 +258,15 @@ class Codec:
             return found
         return [w[1:] if w[:1] == MARK and len(w) > 1 and w[1] != MARK else w for w in found]
 
+    def _together(self, words: list[str]) -> str:
+        """The normalised text that a text's words make."""
+        if not self.model.dummy_prefix or not words:
+            return "".join(words)
+        joined = MARK.join(words)
+        if joined.count(MARK) == len(words) - 1 and "" not in words:
+            return MARK + joined
+        return "".join([w if MARK in w or not w else MARK + w for w in words])
+
     def encode(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """All ids, how many each text has, whether each decodes to its text, and agrees with the reference."""
         if not self.model.splits:
@@ -281,15 +288,13 @@ class Codec:
         ids = self.ids[spread(self.end[words], size)]
         upto, at = np.concatenate([[0], np.cumsum(size)]), np.concatenate([[0], np.cumsum(count)])
         lost, off = np.concatenate([[0], np.cumsum(~self.back[words])]), np.concatenate([[0], np.cumsum(~self.agrees[words])])
-        kept = MARK in "".join(t for t in texts if MARK in t) or self.model.charsmap or self.model.drop_extra_space
-        back = np.diff(lost[at]) == 0
-        if kept:  # what the normaliser changes does not come back
-            back &= np.array([MARK not in t and (not (self.model.charsmap or self.model.drop_extra_space) or self._plain(t) == t) for t in texts], bool)
-        return ids, np.diff(upto[at]), back, np.diff(off[at]) == 0
-
-    def _plain(self, text: str) -> str:
-        norm = self.whole.normalizer.normalize_str(text) if text else ""
-        return norm.replace(MARK, " ")[self.model.dummy_prefix :]
+        whole = [self._together(r) for r in rows]
+        start = 1 if self.model.dummy_prefix else 0
+        back = (np.diff(lost[at]) == 0) & np.array([w[start:].replace(MARK, " ") == t for w, t in zip(whole, texts, strict=True)], bool)
+        agrees = np.diff(off[at]) == 0
+        if self.reference is not None:
+            agrees &= np.array([w == n for w, n in zip(whole, self.reference.normalize(texts), strict=True)], bool)
+        return ids, np.diff(upto[at]), back, agrees
 
 
 def _codec(data: bytes, verify: bool = False) -> Codec:
