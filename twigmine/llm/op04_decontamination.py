@@ -3,15 +3,19 @@
 Both sides are sets of five-word shingles. An item is contained in a document if at least 4/5 of the item's
 shingles occur in the whole document. An item's sketch is its k smallest shingle hashes, k = one more than a fifth
 of its size: were none of them in the document, more than a fifth of the item would be missing, so a document with
-no sketch hash cannot contain the item and none is lost. Documents are partitioned by size in powers of two;
-a partition's index holds only the items that fit under its upper size, so short documents never meet long items.
-Candidates are verified against the item's whole set.
+no sketch hash cannot contain the item and none is lost. Documents are not sketched, since a sketch of a long document
+would miss a short item: all their shingles are looked up among the items' sketches. Documents are partitioned by size
+in powers of two; a partition's index holds only the items that fit under its upper size, so short documents never meet
+long items. Candidates are verified against the item's whole set.
+
+An item of fewer than five words has one shingle, all its words in order; it is contained where these follow one another
+anywhere in a document, which is looked up among the document's shingles of that many words.
 
 The benchmark is taken in blocks of bounded bytes, and each block's index is broadcast: more items mean more passes,
-never a larger broadcast. Documents never move.
+never a larger broadcast. With several blocks each pass is written before the next index is made, and the index before
+it is given back. Documents never move.
 
-Defined cases: a null or empty text contains nothing; items without words match nothing; an item of fewer than five
-words has one shingle of all its words, which only a document of just these words has; items that repeat each count;
+Defined cases: a null or empty text contains nothing; items without words match nothing; items that repeat each count;
 a null number passes through as null; no rows on either side give no rows (and filter nothing); other columns pass.
 """
 
@@ -26,24 +30,25 @@ from pyspark.sql import functions as F
 
 from .kernels import mix
 from .shingles import WORDS, chunks, distinct_sets, shingle_rows
+from .state import settled
 
 THRESHOLD = (4, 5)
 #: Bytes of benchmark text in one block.
 BLOCK_BYTES = 16 << 20
 
 
-class ItemIndex:
-    """Sketches of a block of items, by the size partition of documents."""
+class Sketches:
+    """Sketches of items, by the size partition of documents, and the items' whole sets."""
 
-    def __init__(self, items: list[tuple[int | None, str | None]], threshold: tuple[int, int] = THRESHOLD, words: int = WORDS):
-        self.num, self.den = threshold
+    def __init__(self, items: list[tuple[int | None, str | None]], threshold: tuple[int, int], words: int):
+        num, den = threshold
+        self.words = words
         sets = distinct_sets([t for _, t in items], words)
         keep = [i for i, s in enumerate(sets) if len(s)]
         self.ids = [items[i][0] for i in keep]
-        self.sets = [mix(sets[i]) for i in keep]
-        self.sets = [np.sort(s) for s in self.sets]
+        self.sets = [np.sort(mix(sets[i])) for i in keep]
         self.size = np.array([len(s) for s in self.sets], np.int64)
-        self.need = -(-self.size * self.num // self.den)
+        self.need = -(-self.size * num // den)
         sketch = [s[: len(s) - n + 1] for s, n in zip(self.sets, self.need.tolist(), strict=True)]
         owner = np.repeat(np.arange(len(keep)), [len(s) for s in sketch])
         flat = np.concatenate(sketch) if sketch else np.zeros(0, np.uint64)
@@ -60,10 +65,10 @@ class ItemIndex:
         # a hash above every sketch is no candidate's
         self.ceiling = flat[-1] if len(flat) else np.uint64(0)
 
-    def search(self, texts: list[str | None], words: int = WORDS) -> list[list[tuple[int, int]]]:
+    def search(self, texts: list[str | None]) -> list[list[tuple[int, int]]]:
         """For each text its contained items: place in `ids`, shared shingles."""
         out: list[list[tuple[int, int]]] = [[] for _ in texts]
-        flat, counts = shingle_rows(texts, words)
+        flat, counts = shingle_rows(texts, self.words)
         if not len(flat) or not self.ids:
             return out
         flat = mix(flat)
@@ -90,6 +95,26 @@ class ItemIndex:
         return out
 
 
+class ItemIndex:
+    """A block of items: those of `words` words and more together, shorter ones by their number of words."""
+
+    def __init__(self, items: list[tuple[int | None, str | None]], threshold: tuple[int, int] = THRESHOLD, words: int = WORDS):
+        by_words: dict[int, list] = {}
+        for item in items:
+            n = min(words, len((item[1] or "").encode().split()))
+            if n:
+                by_words.setdefault(n, []).append(item)
+        self.parts = [Sketches(part, threshold, n) for n, part in sorted(by_words.items())]
+
+    def search(self, texts: list[str | None]) -> list[list[tuple[int | None, int, int]]]:
+        """For each text its contained items: number, shingles, shared shingles."""
+        out: list[list] = [[] for _ in texts]
+        for part in self.parts:
+            for own, found in zip(out, part.search(texts), strict=True):
+                own += [(part.ids[i], int(part.size[i]), n) for i, n in found]
+        return out
+
+
 def item_blocks(benchmark: DataFrame, limit: int = BLOCK_BYTES) -> Iterator[list[tuple[int | None, str | None]]]:
     """Items in blocks of about `limit` bytes, one block in memory at a time."""
     block, size = [], 0
@@ -103,40 +128,57 @@ def item_blocks(benchmark: DataFrame, limit: int = BLOCK_BYTES) -> Iterator[list
         yield block
 
 
+def _passes(docs: DataFrame, benchmark: DataFrame, threshold: tuple[int, int], words: int, step) -> Iterator[DataFrame]:
+    """step(docs, index) for each block; all but the last are written, and their broadcasts given back."""
+    blocks = item_blocks(benchmark)
+    block = next(blocks, None)
+    while block is not None:
+        index = docs.sparkSession.sparkContext.broadcast(ItemIndex(block, threshold, words))
+        block = next(blocks, None)
+        out = step(docs, index)
+        if block is not None:
+            out = settled(out)
+            index.destroy()
+        yield out
+
+
 def contained_items(docs: DataFrame, benchmark: DataFrame, threshold: tuple[int, int] = THRESHOLD, words: int = WORDS) -> DataFrame:
     """doc_id, item_id, n_item, n_shared: a row for each document and item contained in it."""
     docs = docs.select("doc_id", "text")
-    ddl = "doc_id long, item_id long, n_item int, n_shared int"
-    out = None
-    for block in item_blocks(benchmark):
-        index = docs.sparkSession.sparkContext.broadcast(ItemIndex(block, threshold, words))
+    names, types = ["doc_id", "item_id", "n_item", "n_shared"], (pa.int64(), pa.int64(), pa.int32(), pa.int32())
 
-        def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
+    def step(rows: DataFrame, index) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for whole in batches:
                 for batch in chunks(whole):
                     ids = batch.column("doc_id").to_pylist()
-                    found = index.value.search(batch.column("text").to_pylist(), words)
-                    rows = [(ids[d], index.value.ids[i], int(index.value.size[i]), n) for d, hits in enumerate(found) for i, n in hits]
-                    columns = list(zip(*rows, strict=True)) if rows else [[], [], [], []]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=["doc_id", "item_id", "n_item", "n_shared"])
+                    found = [(d, *hit) for d, hits in zip(ids, index.value.search(batch.column("text").to_pylist()), strict=True) for hit in hits]
+                    columns = list(zip(*found, strict=True)) if found else [[], [], [], []]
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=names)
 
-        pairs = docs.mapInArrow(run, ddl)
+        return rows.mapInArrow(run, "doc_id long, item_id long, n_item int, n_shared int")
+
+    out = None
+    for pairs in _passes(docs, benchmark, threshold, words, step):
         out = pairs if out is None else out.unionByName(pairs)
     return out if out is not None else docs.limit(0).select("doc_id", F.lit(None).cast("long").alias("item_id"), F.lit(0).alias("n_item"), F.lit(0).alias("n_shared"))
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, threshold: tuple[int, int] = THRESHOLD, words: int = WORDS) -> DataFrame:
     """docs without those that contain an item."""
-    for block in item_blocks(benchmark):
-        index = docs.sparkSession.sparkContext.broadcast(ItemIndex(block, threshold, words))
+    left = docs
 
-        def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
+    def step(_: DataFrame, index) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for whole in batches:
                 for batch in chunks(whole):
-                    yield batch.filter(pa.array([not hits for hits in index.value.search(batch.column("text").to_pylist(), words)], pa.bool_()))
+                    yield batch.filter(pa.array([not hits for hits in index.value.search(batch.column("text").to_pylist())], pa.bool_()))
+
+        return left.mapInArrow(run, docs.schema)
 
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+    for left in _passes(docs, benchmark, threshold, words, step):  # noqa: B007
+        pass
+    return left
 
 
 def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -150,7 +192,8 @@ SQL = {
                   UNION ALL SELECT 'b', item_id, list_filter(string_split_regex(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') FROM benchmark),
     gram AS (SELECT DISTINCT side, id, g FROM (
         SELECT side, id, w[i:i + 4] AS g FROM (SELECT side, id, w, unnest(range(1, len(w) - 3)) AS i FROM word WHERE len(w) >= 5)
-        UNION ALL SELECT side, id, w FROM word WHERE len(w) BETWEEN 1 AND 4)),
+        UNION ALL SELECT side, id, w FROM word WHERE side = 'b' AND len(w) BETWEEN 1 AND 4
+        UNION ALL SELECT side, id, w[i:i + k - 1] FROM (SELECT side, id, w, k, unnest(range(1, len(w) - k + 2)) AS i FROM word, (SELECT DISTINCT len(w) AS k FROM word WHERE side = 'b' AND len(w) BETWEEN 1 AND 4) WHERE side = 'd' AND len(w) >= k))),
     item AS (SELECT id, g, count(*) OVER (PARTITION BY id) AS n FROM gram WHERE side = 'b')
     SELECT d.id AS doc_id, item.id AS item_id, CAST(any_value(n) AS INTEGER) AS n_item, CAST(count(*) AS INTEGER) AS n_shared
     FROM gram d JOIN item ON d.g = item.g WHERE d.side = 'd' GROUP BY d.id, item.id HAVING 5 * count(*) >= 4 * any_value(n)"""
