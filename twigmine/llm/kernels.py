@@ -137,7 +137,12 @@ def anchor_runs(grams: np.ndarray, start: np.ndarray, end: np.ndarray, window: i
     bits = U(max(len(grams) - 1, 1).bit_length())
     mask = (U(1) << bits) - U(1)
     ranked = (grams & ~mask) | np.arange(len(grams), dtype=np.uint64)
-    at = (sliding_min(ranked, window - k + 1) & mask).astype(np.int64)[p]
+    width = window - k + 1
+    at = (sliding_min(ranked, width) & mask).astype(np.int64)
+    # the position took a gram's lowest bits: where they decide, the whole grams are compared
+    for i in np.flatnonzero(grams[at] != sliding_min(grams, width)).tolist():
+        at[i] = i + int(grams[i : i + width].argmin())
+    at = at[p]
     fresh = np.empty(len(p), dtype=bool)
     fresh[0] = True
     np.not_equal(at[1:], at[:-1], out=fresh[1:])

@@ -19,6 +19,7 @@ lost executor's part is computed again with the same result.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -38,6 +39,10 @@ BLOCK = 1 << 20
 #: Bytes of text whose anchors one bucket of step 2 takes.
 HELD_BYTES = 16 << 20
 
+#: A message of step 1 holds about shard bytes * bucket bytes / total bytes / 42 anchors. Shards and buckets of large
+#: inputs grow with the root of the total, by this factor, so that it holds some 16 at least, whatever the total.
+MESSAGE = 84
+
 STRETCH = np.dtype([("key", "<u8"), ("doc", "<i8"), ("row", "<i4"), ("start", "<i4"), ("windows", "<i4"), ("bytes", "<i4"), ("more", "<i4"), ("split", "<i4")])
 PLACE = np.dtype([("row", "<i4"), ("start", "<i4")])
 SPAN = np.dtype([("row", "<i4"), ("start", "<i4"), ("end", "<i4")])
@@ -440,8 +445,9 @@ def remove_repeats(docs: DataFrame, unit: Unit, kept: bool, shard_bytes: int) ->
     text; a null number counts as the smallest. Empty input gives no rows.
     """
     total = text_bytes(docs)
+    shard_bytes = max(shard_bytes, math.isqrt(MESSAGE * total) if total > 1 << 36 else 0)
     shards = max(1, -(-total // shard_bytes))
-    held_by = max(1, -(-total // HELD_BYTES))
+    held_by = max(1, -(-total // max(HELD_BYTES, 8 * shard_bytes if total > 1 << 36 else 0)))
     dealt = deal(docs, shards)
     by_shard = dealt.groupBy(SHARD)
 
