@@ -3,9 +3,10 @@
 Documents with the same set of five-word shingles collapse to one set first. Each set has a MinHash sketch. A run
 splits sets on sampled coordinates of the sketch: a node of the recursion picks BRANCH coordinates by a hash of its
 path, and sets that share a coordinate's value (a sampled shared token) go down together. Buckets of at most SMALL
-sets are compared at once; larger ones are split again, down to DEPTH levels, where what is left agrees in so many
-samples that it is compared by brute force, in blocks. Independent runs repeat until the chance to meet reaches the
-target recall (`runs_for`).
+sets are compared at once; larger ones are split again, to DEPTH levels at least and on as long as splitting saves
+comparisons. What is left large then agrees in nearly all samples, and is compared by brute force, in blocks: to count
+the links of m nearly equal but different sets takes m * m / 2 comparisons. Independent runs repeat until the chance to
+meet reaches the target recall (`runs_for`; deeper levels lower it by under a hundredth a run).
 
 Comparing takes two steps. In a bucket, sketches tell which pairs may reach the threshold; a pair belongs to the
 first bucket that both its sets share, so nothing is counted twice. Only for sets with such a pair whole shingle
@@ -99,26 +100,31 @@ def _whole_sets(words: int):
 
 
 def leaf_buckets(sets: DataFrame, runs: int, small: int = SMALL, depth: int = DEPTH) -> DataFrame:
-    """sets(sid, sketch) -> (sid, path, n): the buckets of two sets or more in which the recursion ends."""
+    """sets(sid, sketch) -> (sid, path, n): the buckets of two sets or more in which the recursion ends.
+
+    Below `depth`, a bucket is split on as long as that saves comparisons: if its parent's split made it so much smaller
+    that BRANCH such buckets have fewer pairs than the parent.
+    """
     picks = F.array(*[F.pmod(F.xxhash64("path", F.lit(j)), F.lit(SKETCH)).cast("int") for j in range(BRANCH)])
 
     def descend(nodes: DataFrame) -> DataFrame:
-        down = nodes.select("sid", "path", "sketch", F.explode(F.array_distinct(picks)).alias("i"))
-        down = settled(down.select("sid", F.xxhash64("path", "i", F.get("sketch", F.col("i"))).alias("path")))
+        down = nodes.select("sid", "path", "above", "sketch", F.explode(F.array_distinct(picks)).alias("i"))
+        down = settled(down.select("sid", "above", F.xxhash64("path", "i", F.get("sketch", F.col("i"))).alias("path")))
         sizes = down.groupBy("path").agg(F.count("*").alias("n")).filter("n > 1")
         return settled(down.join(sizes, "path"))
 
-    nodes = sets.select("sid", "sketch", F.explode(F.array(*[F.xxhash64(F.lit(r)) for r in range(runs)])).alias("path"))
-    leaves = None
-    for level in range(1, depth + 1):
+    nodes = sets.select("sid", "sketch", F.explode(F.array(*[F.xxhash64(F.lit(r)) for r in range(runs)])).alias("path"), F.lit(1 << 62).alias("above"))
+    leaves, level = None, 0
+    while nodes is not None:
+        level += 1
         found = descend(nodes)
-        done = found if level == depth else found.filter(F.col("n") <= small)
+        large = F.col("n") > small
+        if level >= depth:
+            large = large & (F.col("n").cast("double") * F.col("n") * BRANCH < F.col("above").cast("double") * F.col("above"))
+        done = found.filter(~large)
         leaves = done if leaves is None else leaves.unionByName(done)
-        if level < depth:
-            large = found.filter(F.col("n") > small).select("sid", "path").distinct()
-            if large.isEmpty():
-                break
-            nodes = large.join(sets.select("sid", "sketch"), "sid")
+        on = found.filter(large).select("sid", "path", F.col("n").alias("above")).distinct()
+        nodes = None if on.isEmpty() else on.join(sets.select("sid", "sketch"), "sid")
     return leaves.select("sid", "path", "n").distinct()
 
 
@@ -217,7 +223,7 @@ def similarity_groups(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD, w
     members = settled(docs.mapInArrow(_sketches(words), SETS_DDL))
     sets = settled(members.groupBy("sid").agg(F.min(F.coalesce("doc_id", F.lit(-(2**63)))).alias("least"), F.count("*").alias("copies"), F.first("sketch").alias("sketch")))
     leaves = settled(leaf_buckets(sets, runs_for(recall, min(threshold[0] / threshold[1], THRESHOLD[0] / THRESHOLD[1]))))
-    paths = leaves.groupBy("sid").agg(F.array_sort(F.collect_list("path")).alias("paths"))  # at most runs * BRANCH ** DEPTH of them
+    paths = leaves.groupBy("sid").agg(F.array_sort(F.collect_list("path")).alias("paths"))  # at most runs * BRANCH ** levels of them
     parts = F.ceil(F.col("n") / BLOCK).cast("int")
     placed = (
         leaves.withColumn("parts", parts)
