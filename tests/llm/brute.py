@@ -73,11 +73,12 @@ def jaccard_groups(rows):
 
 
 def contained(docs, items):
-    sets = [(i, shingles(t)) for i, t in items]
+    sets = [(i, min(5, len(words_of(t))), shingles(t)) for i, t in items]
     out = []
     for d, t in docs:
-        own = shingles(t)
-        for i, s in sets:
+        w = words_of(t)
+        own = {tuple(w[i : i + n]) for n in range(1, 6) for i in range(len(w) - n + 1)}
+        for i, _, s in sets:
             if s and 5 * len(s & own) >= 4 * len(s):
                 out.append((d, i, len(s), len(s & own)))
     return sorted(out, key=repr)

@@ -108,6 +108,28 @@ def test_lower_thresholds_keep_their_links(spark):
     assert len(got) == 200 and all((r.class_id, r.n_links) == (r.doc_id // 2 * 2, 1) for r in got)
 
 
+def test_buckets_that_shrink_are_split_on(spark, monkeypatch):
+    """Many sets that share half of their shingles: splitting goes on below the usual depth, and loses no link."""
+    rng = random.Random(8)
+    common = [f"c{i}" for i in range(30)]
+    rows = []
+    for i in range(120):
+        own = [f"o{i}x{j}" for j in range(30)]
+        rows += [(2 * i, " ".join(common + own)), (2 * i + 1, " ".join(common + own[:-1] + [f"z{rng.random()}"]))]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    sets = op1.leaf_buckets
+    deep = []
+
+    def split(s, r):
+        out = sets(s, r, small=8, depth=1)
+        deep.append(out.agg(F.max("n")).first()[0])
+        return out
+
+    monkeypatch.setattr(op1, "leaf_buckets", split)
+    got = op1.similarity_groups(df).collect()
+    assert all((r.class_id, r.n_links) == (r.doc_id // 2 * 2, 1) for r in got) and deep[0] < 200
+
+
 def test_runs_for():
     assert op1.runs_for(0.999) == 2 and op1.runs_for(0.9999999) > 2
 
@@ -223,6 +245,24 @@ def test_codec_forgets_in_bounds(spark):
         assert len(codec.known) <= 50 + 70
 
 
+@pytest.mark.parametrize("fault", ["drops", "swaps", "joins"])
+def test_parity_sees_a_wrong_splitter(spark, fault):
+    codec = op3.Codec(op3.load_model(spark), True)
+    right = codec._words
+    wrong = {"drops": lambda w: w[1:], "swaps": lambda w: w[::-1], "joins": lambda w: ["".join(w)]}[fault]
+    codec._words = lambda text: wrong(right(text))
+    texts = ["one two three", "four  five \n six", "seven"]
+    _, _, back, agrees = codec.encode(texts)
+    assert not agrees[:2].any() and not back[:2].any()
+
+
+def test_parity_sees_a_wrong_normaliser(spark):
+    codec = op3.Codec(op3.load_model(spark), True)
+    codec.model.__dict__["drop_extra_space"] = True
+    _, _, _, agrees = codec.encode(["two  spaces", "one space"])
+    assert agrees.tolist() == [False, True]
+
+
 # 4 ----------------------------------------------------------------------------------------------------------------
 
 
@@ -252,6 +292,19 @@ def test_decontamination_in_blocks(spark, docs, rows, monkeypatch):
     assert of(op4.contained_items(docs, bench), "doc_id", "item_id", "n_item", "n_shared") == contained(rows, items)
 
 
+def test_short_items_are_found_inside_long_documents(spark):
+    long = " ".join(f"w{i}" for i in range(400))
+    docs = spark.createDataFrame([(1, long + " tell me who won " + long), (2, "tell me\n who  won"), (3, "who won tell me"), (4, "won"), (5, None)], "doc_id bigint, text string")
+    bench = spark.createDataFrame([(1, "tell me who won"), (2, "won"), (3, "")], "item_id bigint, text string")
+    assert of(op4.contained_items(docs, bench), "doc_id", "item_id", "n_item", "n_shared") == [(1, 1, 1, 1), (1, 2, 1, 1), (2, 1, 1, 1), (2, 2, 1, 1), (3, 2, 1, 1), (4, 2, 1, 1)]
+    import duckdb
+
+    c = duckdb.connect()
+    c.sql("CREATE TABLE documents AS SELECT * FROM (VALUES (1, 'a b c d e f tell me who won g'), (2, 'who won tell me')) x(doc_id, text)")
+    c.sql("CREATE TABLE benchmark AS SELECT * FROM (VALUES (1, 'tell me who won'), (2, 'won'), (3, 'b c d e f tell')) x(item_id, text)")
+    assert sorted(c.sql(op4.SQL["op4_decontamination"]).fetchall()) == [(1, 1, 1, 1), (1, 2, 1, 1), (1, 3, 2, 2), (2, 2, 1, 1)]
+
+
 # 5 ----------------------------------------------------------------------------------------------------------------
 
 
@@ -322,6 +375,19 @@ def test_suffix_arrays(seed):
         assert n == shared[i]
 
 
+def test_anchors_are_the_smallest_whole_grams():
+    """Grams that differ in their lowest bits only are told apart, in shards of any length."""
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    for n in (60, 5000, 70_000):
+        grams = (rng.integers(0, 40, n).astype(np.uint64) << np.uint64(40)) + rng.integers(0, 4, n).astype(np.uint64)
+        _, first, count, at = kernels.anchor_runs(grams, np.array([0]), np.array([n + 7]), 50, 8)
+        for f, m, p in list(zip(first.tolist(), count.tolist(), at.tolist()))[:500]:
+            for w in (f, f + m - 1):
+                assert p == w + int(grams[w : w + 43].argmin())
+
+
 def test_equal_windows_share_an_anchor():
     import numpy as np
 
@@ -367,6 +433,36 @@ def test_the_matrix_is_exact_and_hypergeometric():
     assert abs(mean - 25) < 1 and abs(spread - 100 * 0.25 * 0.75 * 300 / 399) < 4
 
 
+@pytest.mark.parametrize("good,bad,drawn", [(5, 9, 6), (30, 3, 20), (100, 400, 100), (1, 1, 1), (50, 50, 99), (0, 4, 2), (4, 0, 2)])
+def test_hypergeometric_draws_have_the_law(good, bad, drawn):
+    import numpy as np
+
+    x = op7.hypergeometric(np.random.default_rng(1), np.full(50_000, good), np.full(50_000, bad), np.full(50_000, drawn))
+    seen = np.bincount(x, minlength=drawn + 1) / len(x)
+    law = [math.comb(good, i) * math.comb(bad, drawn - i) / math.comb(good + bad, drawn) for i in range(drawn + 1)]
+    assert abs(seen - law).max() < 0.01
+
+
+@pytest.mark.parametrize("total", [2 * 10**9, 5 * 10**10, 10**13])
+def test_the_matrix_of_very_many_rows(total):
+    import numpy as np
+
+    rows = [total // 64] * 64 + [total - total // 64 * 64]
+    m = op7.draw_matrix(rows, 16, 3)
+    assert m.sum(axis=1).tolist() == rows and np.ptp(m.sum(axis=0)) <= 1
+    part = total / 64
+    spread = m[:64].astype(float).var() / (part / 16 * 15 / 16)
+    assert abs(m[:64].mean() / (part / 16) - 1) < 1e-3 and 0.8 < spread < 1.2
+
+
+def test_sharding_splits_a_row_that_fills_a_part(spark):
+    rows = spark.range(3000).select(F.when(F.col("id") < 2000, 7).otherwise(F.col("id")).alias("doc_id"), F.lit(1).alias("size"))
+    out = op7.uniform_shards(rows, ["doc_id", "size"], shards=4, part_rows=50)
+    got = out.groupBy("shard").agg(F.count("*").alias("n"), F.count_distinct("slot").alias("s"), F.sum((F.col("doc_id") == 7).cast("int")).alias("h")).collect()
+    assert [r.n for r in got] == [750] * 4 and all(r.n == r.s and 440 < r.h < 560 for r in got)
+    assert out.filter("doc_id <> 7").distinct().count() == 1000
+
+
 # 8 ----------------------------------------------------------------------------------------------------------------
 
 
@@ -404,13 +500,28 @@ def test_held_out_rows_back_off(spark):
     assert abs(got[2] - math.log(1 / 8)) < 1e-9
 
 
-def test_held_out_scores_equal_sql(spark, small):
+@pytest.mark.parametrize("name", ["op8_lm_scoring", "op8_lm_scoring_relational"])
+def test_held_out_scores_equal_sql(spark, small, name):
     from oracle import connect, rows_of, rows_of_sql
 
-    got, want = (sorted(x[1]) for x in (rows_of(op8.op8_lm_scoring_held_out(spark, small)), rows_of_sql(connect(small), op8.SQL["op8_lm_scoring_held_out"])))
+    got, want = (sorted(x[1]) for x in (rows_of(queries.queries()[name](spark, small)), rows_of_sql(connect(small), op8.SQL[name])))
     assert len(got) == len(want) and all(a[0] == b[0] and a[2] == b[2] and abs(a[1] - b[1]) < 2e-4 for a, b in zip(got, want))
 
 
+def test_relational_scores_equal_packed_ones(docs, rows, empty):
+    want = sorted(round(backoff([r], rows[:i] + rows[i + 1 :], 3)[r[0]], 6) for i, r in enumerate(rows))
+    got = op8.relational_scores(docs.withColumn("row", F.lit("clash"))).collect()
+    assert len(got) == len(rows) and max(abs(a - b) for a, b in zip(sorted(r.log_score for r in got), want)) < 1e-5
+    assert op8.relational_scores(empty).count() == 0
+
+
+def test_the_backoff_acts_in_the_query(spark, small):
+    df = spark.read.parquet(f"{small}/documents.parquet")
+    a, b = ({r.doc_id: r.log_score for r in op8.backoff_scores(df, held_out=True, backoff=x).collect()} for x in (0.4, 0.1))
+    assert sum(b[d] < a[d] - 1 for d in a) > 0.5 * len(a)
+    assert "ln(0.4)" in op8.SQL["op8_lm_scoring"]
+
+
 @pytest.mark.parametrize("bits", [8, 30, 47, 58, 64])
 def test_packing(bits):
     import numpy as np
@@ -472,6 +583,106 @@ def test_language_evidence_fuses(spark, given):
     assert got[103].posterior <= got[0].posterior
 
 
+def plain_posteriors(rows, languages):
+    """rows (key, text, declared, suffix, host), all in the sample: language, posterior, text language, by plain counting."""
+    from collections import Counter, defaultdict
+
+    def grams(text):
+        b = b" " + bytes(c if c > 127 or 97 <= c <= 122 else 32 for c in (text or "").lower().encode()) + b"  "
+        return Counter(b[i - 1 : i + 2] for i in range(1, len(b) - 1) if b[i] != 32)
+
+    size = 1 << op10.BITS
+    place = lambda g: (int.from_bytes(g, "big") * int(op10.ODD[60]) % 2**64) >> (64 - op10.BITS)
+    bags = []
+    for _, text, *_ in rows:
+        bag = Counter()
+        for g, n in grams(text).items():
+            bag[place(g)] += n
+        bags.append(bag)
+    counts = {x: Counter() for x in languages}
+    for (_, _, said, _, _), bag in zip(rows, bags):
+        if said in counts:
+            counts[said].update(bag)
+    scores = []
+    for (_, _, said, _, _), bag in zip(rows, bags):
+        n, score = sum(bag.values()), {}
+        for x in languages:
+            own = bag if x == said else Counter()
+            total = sum(counts[x].values()) - sum(own.values()) + op10.SMOOTH * size
+            score[x] = sum(m * math.log((counts[x][g] - own[g] + op10.SMOOTH) / total) for g, m in bag.items()) * min(1, op10.TRIGRAMS / max(n, 1))
+        scores.append((n, score, max(languages, key=lambda x: (score[x], -languages.index(x)))))
+    seen, under = defaultdict(Counter), defaultdict(Counter)
+    for (_, _, _, suffix, host), (n, _, best) in zip(rows, scores):
+        if n:
+            seen["all"][best] += 1
+            under["suffix", suffix][best] += 1
+            under["host", host, suffix][best] += 1
+    k, whole = len(languages), sum(seen["all"].values())
+    corpus = {x: (seen["all"][x] + 1) / (whole + k) for x in languages}
+    blend = lambda c, p: {x: (c[x] + op10.KAPPA * p[x]) / (sum(c.values()) + op10.KAPPA) for x in languages}
+    out = {}
+    for (key, _, said, suffix, host), (n, score, best) in zip(rows, scores):
+        prior = corpus
+        if suffix is not None and under["suffix", suffix]:
+            prior = blend(under["suffix", suffix], corpus)
+        if host is not None and under["host", host, suffix]:
+            prior = blend(under["host", host, suffix], prior)
+        trust = lambda x: 1 if said not in languages else (op10.DECLARED_TRUST if x == said else (1 - op10.DECLARED_TRUST) / max(1, k - 1))  # noqa: B023, E731
+        log = {x: score[x] + math.log(prior[x]) + math.log(trust(x)) for x in languages}
+        top = max(log.values())
+        language = next(x for x in languages if log[x] == top)
+        posterior = 1 / sum(math.exp(v - top) for v in log.values())
+        out[key] = (language, posterior, best if n else None, bool(n) and posterior >= op10.MIN_POSTERIOR)
+    return out
+
+
+def held_against_plain(rows, languages, got):
+    want = plain_posteriors(rows, languages)
+    assert got.keys() == want.keys()
+    for key, (language, posterior, best, accepted) in want.items():
+        r = got[key]
+        assert (r.language, r.text_language, r.accepted) == (language, best, accepted) and abs(r.posterior - posterior) < 2e-5, key
+
+
+def test_language_query_equals_plain_fusion(spark, small, given):
+    rows = [tuple(r) for r in op10.evidence_of_documents(given[0]).collect()]
+    got = {r.doc_id: r for r in op10.op10_language_id(spark, small).collect()}
+    held_against_plain(rows, sorted({r[2] for r in rows if r[2]}), got)
+
+
+def test_language_of_pages_equals_plain_fusion(spark, small):
+    rows = [tuple(r) for r in op10.evidence_of_pages(spark.read.parquet(f"{small}/pages.parquet")).collect()]
+    assert len({r[3] for r in rows}) > 1 and len({r[4] for r in rows}) > 1
+    got = {r.page_id: r for r in queries.queries()["language_id_of_pages"](spark, small).collect()}
+    said = [r[2] for r in rows if r[2]]
+    held_against_plain(rows, sorted({x for x in said if said.count(x) >= op10.MIN_ROWS}), got)
+
+
+@pytest.mark.parametrize("most", [200_000, 0])
+def test_language_of_hard_rows_equals_plain_fusion(spark, monkeypatch, most):
+    monkeypatch.setattr(op10, "SMALL_ROWS", most)
+    rng = random.Random(11)
+    words = {"aa": "kala mila tuno sare", "bb": "wox drum hegg zint", "cc": "pli ento mura fesk"}
+    rows = []
+    for i in range(60):
+        x = rng.choice(list(words))
+        text = " ".join(rng.choice(words[x].split()) for _ in range(rng.randrange(1, 9)))
+        rows.append((i, text, x if rng.random() < 0.7 else None, rng.choice(["s", "t", None]), None))
+    rows = [(i, t, d, s, None if s is None else f"h{rng.randrange(3)}.{s}") for i, t, d, s, _ in rows]
+    rows += [(100, None, "aa", "s", "h1.s"), (101, "", None, None, None), (102, "12 !", "bb", "t", "h1.t"), (103, "kala " * 3000, "bb", None, None), (104, "kala wox", None, None, None), (105, "x", "unknown", "new", "only.new")]
+    ddl = "id bigint, text string, declared string, suffix string, host string"
+    got = {r.id: r for r in op10.identify(spark.createDataFrame(rows, ddl), ["id"]).collect()}
+    held_against_plain(rows, ["aa", "bb", "cc"], got)
+
+
+def test_pages_of_nothing_and_nulls(spark):
+    ddl = "page_id bigint, url string, html string"
+    assert op10.identify(op10.evidence_of_pages(spark.createDataFrame([], ddl)), ["page_id"]).count() == 0
+    rows = [(1, None, None), (2, "", ""), (None, "no address", "<html lang=en>"), (3, "http://h.de/x", "<html lang='de'><p>das haus</p>"), (3, "http://h.de/x", "<html lang='de'><p>das haus</p>")]
+    got = op10.identify(op10.evidence_of_pages(spark.createDataFrame(rows, ddl)), ["page_id"]).collect()
+    assert len(got) == 5 and [r.accepted for r in got if r.page_id in (1, 2)] == [False, False]
+
+
 def test_language_stage(spark, docs, rows, empty):
     kept = op10.accept_languages(docs)
     assert kept.columns == docs.columns
@@ -513,7 +724,7 @@ def test_pipeline(spark, small):
     assert all(r.parity and r.round_trip and r.n_tokens == len(r.token_ids) for r in out)
 
 
-@pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
+@pytest.mark.parametrize("name", sorted(x for x in queries.oracle_sql() if not x.startswith("op8")))
 def test_equals_sql(spark, small, name):
     from oracle import connect, rows_of, rows_of_sql
 
