@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from twigmine.llm import op01_jaccard_join, op03_sentencepiece, op04_decontamination, op09_suffix_dedup, op10_language_id
+from twigmine.llm.state import delete, own_folder
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,14 +49,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The stages over documents, each written to the shared folder and read again."""
-    from uuid import uuid4
-
-    from twigmine.llm.state import shared_folder
-
-    folder = f"{shared_folder(spark).rstrip('/')}/pipeline-{uuid4().hex}"
+    """The stages over documents, each written to the shared folder and read again, after which its input goes."""
+    folder = own_folder(spark, "pipeline")
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for k, (name, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}-{name}")
         docs = spark.read.parquet(f"{folder}/{k}-{name}")
+        if k:
+            delete(spark, f"{folder}/{k - 1}-{STAGES[k - 1][0]}")
     return docs

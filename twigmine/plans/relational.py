@@ -10,7 +10,7 @@ from ..functions.inclusion import label_le
 from ..guides import G11, enumerate_subtrees
 from ..sources.logs import HASH_SQL, LINE_KEY, LINE_KEY_SQL, draw_hash
 from ..sources.tables import event_props, table, xml_snippets
-from ..state import settled, shared_folder
+from ..state import own_folder, settled
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -57,9 +57,7 @@ def op_scan_xml(spark: SparkSession, d: str) -> DataFrame:
 
 @op("op_sink_roundtrip", "SELECT CAST(year(o_orderdate) AS INTEGER) AS year, count(*) AS n, min(o_orderkey) AS first FROM orders GROUP BY 1")
 def op_sink_roundtrip(spark: SparkSession, d: str) -> DataFrame:
-    from uuid import uuid4
-
-    at = f"{shared_folder(spark).rstrip('/')}/orders-{uuid4().hex}"
+    at = own_folder(spark, "orders")
     table(spark, d, "orders").withColumn("year", F.year("o_orderdate")).write.partitionBy("year").parquet(at)
     return spark.read.parquet(at).groupBy("year").agg(F.count("*").alias("n"), F.min("o_orderkey").alias("first"))
 

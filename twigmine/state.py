@@ -2,22 +2,47 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
+import shutil
 import tempfile
+from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a folder of this machine only where it is unset (tests)."""
+    """spark.checkpoint.dir of the session; where it is unset, a folder of this machine if all runs on this machine (tests)."""
     sc = spark.sparkContext
     at = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not at:
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise ValueError("spark.checkpoint.dir has to name a folder that all machines share")
         at = tempfile.mkdtemp(prefix="checkpoints-")
+        atexit.register(shutil.rmtree, at, True)
     if not sc.getCheckpointDir():
         sc.setCheckpointDir(at)
     return at
 
 
+def delete(spark: SparkSession, path: str) -> None:
+    """Delete a folder in whatever store it lies."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def own_folder(spark: SparkSession, kind: str) -> str:
+    """The name of a fresh folder in the shared one; it goes when the program ends."""
+    at = f"{shared_folder(spark).rstrip('/')}/{kind}-{uuid4().hex}"
+
+    def last() -> None:
+        with contextlib.suppress(Exception):  # the session may have ended
+            delete(spark, at)
+
+    atexit.register(last)
+    return at
+
+
 def settled(df: DataFrame) -> DataFrame:
     """df, computed once and kept in the shared folder."""
     shared_folder(df.sparkSession)

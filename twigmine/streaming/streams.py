@@ -6,7 +6,6 @@ Each query runs over the table's files with `availableNow` and equals its batch
 from __future__ import annotations
 
 from collections.abc import Callable
-from uuid import uuid4
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -15,7 +14,7 @@ from pyspark.sql import types as T
 from ..operators import mining
 
 from ..sources.tables import table
-from ..state import settled, shared_folder
+from ..state import own_folder, settled
 
 LATE = "1 hour"
 
@@ -38,7 +37,7 @@ def _single_file(spark: SparkSession, d: str) -> bool:
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     """All that a streaming query gives until its source is read, by way of a folder."""
     spark = stream.sparkSession
-    at = f"{shared_folder(spark).rstrip('/')}/stream-{uuid4().hex}"
+    at = own_folder(spark, "stream")
 
     def keep(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{at}/out/batch={number}")
@@ -149,7 +148,7 @@ def remine(spark: SparkSession, d: str, sigma: str = "0.1", days_at_once: int =
         repeated = held[-1].select(F.explode(F.array_repeat("nodes", F.col("weight").cast("int"))).alias("nodes"))
         state["frequent"] = mining.mine_covered(repeated, guide, sigma).frequent
 
-    at = f"{shared_folder(spark).rstrip('/')}/stream-{uuid4().hex}"
+    at = own_folder(spark, "stream")
     event_stream(spark, d).writeStream.option("checkpointLocation", at).trigger(availableNow=True).foreachBatch(add).start().awaitTermination()
     return state["frequent"]
 
