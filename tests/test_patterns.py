@@ -198,8 +198,8 @@ def test_pattern_aware_caching_saves_more(spark, small):
 
 
 def test_parser():
-    paths, preds = parse_text('book[title="X M", year="2000"]//author[lastname="B"]')
-    assert ["book", "//", "author", "lastname"] in paths and preds == {"book.title": "X M", "book.year": "2000", "book.//.author.lastname": "B"}
+    paths, preds = parse_text('ship[flag="N O", built="1911"]//deck[crew="7"]')
+    assert ["ship", "//", "deck", "crew"] in paths and preds == {"ship.flag": "N O", "ship.built": "1911", "ship.//.deck.crew": "7"}
     for bad in ("a[b", "", "a]b", "a$"):
         with pytest.raises(ValueError):
             parse_text(bad)

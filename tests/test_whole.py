@@ -3,7 +3,7 @@
 import pytest
 
 from twigmine.functions import inclusion as I
-from twigmine.guides import G98
+from twigmine.guides import G11, G98
 from twigmine.operators import cache as C
 from twigmine.operators import mining as X
 from twigmine.plans import queries as P
@@ -16,16 +16,32 @@ from oracle import connect, rows_of
 @pytest.mark.parametrize("name", ["session", "url", "page", "session_wild"])
 def test_paths_are_mined_to_full_depth(spark, small, name):
     log, guide = L.path_log(spark, small, name)
-    assert rows_of(P.QUERIES[f"mine_{name}_full"](spark, small)) == rows_of(P.frequent_out(X.mine_exhaustive(log, guide, P.SIGMA).frequent))
+    assert rows_of(P.QUERIES[f"mine_{name}"](spark, small)) == rows_of(P.frequent_out(X.mine_exhaustive(log, guide, P.SIGMA).frequent))
 
 
 def test_drawn_logs_are_mined_to_full_depth(spark, small):
     log = P._drawn(spark, small, G98)
     want = rows_of(P.frequent_out(X.mine_exhaustive(log, G98, "0.02").frequent))
-    got = rows_of(P.QUERIES["w10_wild_full"](spark, small))
-    assert got == want and len(want[1]) > P.QUERIES["w10_wild"](spark, small).count()
-    row = P.QUERIES["w2_sigma_sweep_full"](spark, small).filter("sigma = '0.02' AND draws = 'zipf'").first()
-    assert row.n_frequent == len(want[1])
+    assert rows_of(P.QUERIES["w10_wild"](spark, small)) == want
+    assert rows_of(P.frequent_out(X.mine_by_class(log, G98, "0.02", class_rows=5).frequent)) == want
+    both = X.mine_by_class(log, G98, "0.02", tests="every")
+    assert rows_of(P.frequent_out(both.frequent)) == want and both.levels[0][4] > 20 * X.mine_by_class(log, G98, "0.02").levels[0][4]
+
+
+@pytest.mark.parametrize("most", [1, 2, 3])
+def test_classes_stop_at_a_size(spark, small, most):
+    log = L.order_log(spark, small)
+    assert rows_of(P.frequent_out(X.mine_by_class(log, G11, "0.1", most).frequent)) == rows_of(P.frequent_out(X.mine_exhaustive(log, G11, "0.1", most).frequent))
+
+
+def test_the_saving_grows_with_the_guide(spark, small):
+    ratio = {r.log: r.ratio for r in P.QUERIES["w3_guide_size"](spark, small).collect()}
+    assert 1 < ratio["g11_orders"] < ratio["g67_zipf"] < ratio["g98_zipf"]
+
+
+def test_lists_cannot_do_without_pruning(spark, small):
+    with pytest.raises(ValueError):
+        X.mine_chain_test(L.order_log(spark, small), G11, "0.1", prune="none")
 
 
 def test_overcount_and_verify_are_mined_to_full_depth(spark, small):
@@ -51,14 +67,14 @@ def test_reuse_distances_across_blocks(spark, capacity, block):
 
 def test_reuse_distances_of_the_whole_stream(spark, small):
     stream = Q.cache_queries(spark, small).orderBy("seq").collect()
-    got = P.QUERIES["lru_distance_whole"](spark, small).orderBy("seq").collect()
+    got = P.QUERIES["lru_distance"](spark, small).orderBy("seq").collect()
     assert [r.qid for r in got] == [r.qid for r in stream]
     assert [r.hit for r in got] == lru([(tuple(r.nodes), r.pred) for r in stream], 20)
 
 
-def test_reuse_distances_past_the_sql_cut(spark):
+def test_reuse_distances_of_ten_thousand(spark):
     q = Q.cache_queries(spark, "/root/testdata/sf0.01")
-    assert P.QUERIES["lru_distance_whole"](spark, "/root/testdata/sf0.01").count() == q.count() > 2000
+    assert P.QUERIES["lru_distance"](spark, "/root/testdata/sf0.01").count() == q.count() > 2000
 
 
 def test_each_pattern_meets_the_whole_pool(spark, monkeypatch):
@@ -76,7 +92,5 @@ def test_each_pattern_meets_the_whole_pool(spark, monkeypatch):
 
 def test_the_store_loses_no_characters(spark, small):
     want = connect(small).sql("SELECT sum(octet_length(encode(text))) FROM orders JOIN documents ON doc_id = o_orderkey % (SELECT count(*) FROM documents)").fetchall()[0][0]
-    got = {n: {r.tag: r.bytes for r in P.QUERIES[n](spark, small).collect()} for n in ("w9_store", "w9_store_whole")}
-    assert got["w9_store_whole"]["review"] == want > got["w9_store"]["review"]
-    assert got["w9_store_whole"]["comments"] >= got["w9_store"]["comments"]
-    assert P.store_bytes(spark, small) == sum(got["w9_store_whole"].values())
+    got = {r.tag: r.bytes for r in P.QUERIES["w9_store"](spark, small).collect()}
+    assert got["review"] == want and P.store_bytes(spark, small) == sum(got.values())

@@ -14,7 +14,14 @@ def cost_saving_ratio(trace: DataFrame) -> DataFrame:
 
 
 def average_response(trace: DataFrame, per_hit: int = 0) -> DataFrame:
-    return trace.groupBy(*RUN).agg(F.round(F.avg(F.when(F.col("hit"), F.lit(per_hit)).otherwise(F.col("cost"))), 3).alias("avg_response"))
+    """Mean of what answering took: `per_hit` on a hit, else the cost of the query that ran."""
+    return trace.groupBy(*RUN).agg(F.round(F.avg(F.when(F.col("hit"), F.lit(per_hit)).otherwise(F.col("paid"))), 3).alias("avg_response"))
+
+
+def partial_use(trace: DataFrame) -> DataFrame:
+    """Queries answered in full, those of which a cached result has a part only, and the mean share that is cached."""
+    some = (~F.col("hit") & (F.col("part") > 0)).cast("int")
+    return trace.groupBy(*RUN).agg(F.round(F.avg(F.col("hit").cast("int")), 6).alias("full"), F.round(F.avg(some), 6).alias("in_part"), F.round(F.avg("part"), 6).alias("share"))
 
 
 def hit_rate(trace: DataFrame) -> DataFrame:

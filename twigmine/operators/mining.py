@@ -4,7 +4,7 @@ All miners return the same set on the same semantics; they differ in how many co
 support is counted. `chain_test` tests single-branch candidates only and intersects lists for the rest;
 `every_candidate`, the baseline, tests every candidate against every pattern; `exhaustive` lists all subtrees of all
 patterns; `covered` makes one pass for all chains, trims patterns to frequent nodes and collapses them before it
-counts; `by_class` mines each level-one class in a task of its own; `sampled` and `partitioned` find candidates on a
+counts; `by_class` mines each class of a common three-node prefix in a task of its own; `sampled` and `partitioned` find candidates on a
 part of the log and recount them on all of it.
 
 Support semantics (`path` by default): a pattern supports a subtree if it includes each of its leaf chains, which is
@@ -56,7 +56,7 @@ class Run:
 
 def prepared(log: DataFrame, guide: Guide, semantics: str = "path") -> tuple[DataFrame, int, int]:
     """(pid, nodes, covered, weight), transactions, distinct patterns."""
-    d = dictionary(log.select("nodes"))
+    d = dictionary(log.select("nodes", *(c for c in ("weight",) if c in log.columns)))
     own = F.col("nodes") if semantics == "exact" else covered(F.col("nodes"), guide)
     d = d.withColumn("covered", own)
     n, u = d.agg(F.sum("weight"), F.count("*")).first()
@@ -70,18 +70,14 @@ def _finish(spark: SparkSession, levels: list[DataFrame], n: int) -> DataFrame:
     return out.withColumn("support", F.round(F.col("freq") / max(n, 1), 6))
 
 
-def _kinds(cands: DataFrame, good: DataFrame) -> list[tuple[str, int, int]]:
-    """Candidates and frequent ones by kind."""
-    rows = cands.select("nodes", "kind").join(good.select("nodes", F.lit(1).alias("ok")), "nodes", "left").groupBy("kind").agg(F.count("*").alias("n"), F.count("ok").alias("f"))
-    return [(r["kind"], r["n"], r["f"]) for r in rows.collect()]  # three kinds at most
-
-
-def mine_chain_test(log: DataFrame, guide: Guide, sigma: str | float, semantics: str = "path", prune: str = "one", scan: str = "log", support: str = "tidlist", max_edges: int | None = None, count_kinds: bool = True) -> Run:
+def mine_chain_test(log: DataFrame, guide: Guide, sigma: str | float, semantics: str = "path", prune: str = "one", scan: str = "log", support: str = "tidlist", max_edges: int | None = None) -> Run:
     """Level-wise, with containment tests for single-branch candidates alone.
 
     scan: `log` tests a chain against every pattern, `parent` only against those that hold its generator. support:
     how joins and bushy deepenings are counted, `tidlist`, `bitmap` or `recount`.
     """
+    if prune == "none" and support != "recount":
+        raise ValueError("lists and bitmaps need another frequent part of each candidate: prune has to be 'one' or 'all'")
     spark = log.sparkSession
     d, n, u = prepared(log, guide, semantics)
     d = settled(d)
@@ -100,8 +96,7 @@ def mine_chain_test(log: DataFrame, guide: Guide, sigma: str | float, semantics:
             parents = lists.withColumnRenamed("nodes", "left").select("left", "pid")
             tested = tested.join(chains.select("nodes", "left"), "nodes").join(parents, ["left", "pid"], "left_semi").select("nodes", "pid", "weight")
         if support == "tidlist":
-            new = tested if lists is None else tested.unionByName(S.by_tidlist(others, lists))
-            new = settled(new)
+            new = settled(tested if lists is None else tested.unionByName(S.by_tidlist(others, lists)))
             freq = new.groupBy("nodes").agg(F.sum("weight").alias("freq"))
         elif support == "bitmap":
             new = S.to_bitmaps(tested)
@@ -111,21 +106,20 @@ def mine_chain_test(log: DataFrame, guide: Guide, sigma: str | float, semantics:
             new, freq = None, S.by_recount(cands, d)
         else:
             raise ValueError(support)
-        good = settled(freq.filter(F.col("freq") >= least))
-        if count_kinds:
-            for kind, made, kept in _kinds(cands, good):
-                tests = made if kind == "chain" else 0
-                run.levels.append((k, kind, made, kept, tests * n, tests * u))
-        if good.isEmpty():
+        counted = settled(cands.select("nodes", "kind").join(freq, "nodes", "left").withColumn("ok", F.coalesce(F.col("freq") >= least, F.lit(False))))
+        kinds = counted.groupBy("kind").agg(F.count("*").alias("n"), F.sum(F.col("ok").cast("long")).alias("f")).collect()  # three at most
+        for r in kinds:
+            tests = r["n"] if r["kind"] == "chain" else 0
+            run.levels.append((k, r["kind"], r["n"], r["f"], tests * n, tests * u))
+        if not sum(r["f"] for r in kinds):
             break
+        good = counted.filter("ok").select("nodes", "freq")
         levels.append(good.select(F.lit(k).alias("k"), "nodes", "freq"))
         if support == "tidlist":
             lists = new.join(good.select("nodes"), "nodes", "left_semi")
         elif support == "bitmap":
             bits = new.join(good.select("nodes"), "nodes", "left_semi")
-        elif scan == "parent":
-            lists = None
-        cands = candidates(good, guide, prune if support == "recount" or prune != "none" else "one")
+        cands = candidates(good, guide, prune)
         k += 1
     run.frequent = _finish(spark, levels, n)
     if semantics == "tree":
@@ -215,24 +209,44 @@ def mine_exhaustive(log: DataFrame, guide: Guide, sigma: str | float, max_edges:
     return run
 
 
-def mine_by_class(log: DataFrame, guide: Guide, sigma: str | float, max_edges: int | None = None, semantics: str = "path") -> Run:
-    """Each level-one class in one task: depth-first, over vertical bit vectors of its chains.
+#: Distinct patterns that one class's task takes; beyond, levels are recounted instead, which gathers nothing.
+CLASS_ROWS = 4_000_000
+
 
-    Patterns go to a class's task trimmed to the class's nodes and collapsed, so a task holds distinct rows only.
+def mine_by_class(log: DataFrame, guide: Guide, sigma: str | float, max_edges: int | None = None, semantics: str = "path", tests: str = "chain", class_rows: int | None = None) -> Run:
+    """Each class of subtrees with the same first three nodes in one task: depth-first, over vertical bit vectors.
+
+    One pass counts all chains. Patterns are trimmed to frequent nodes, go to a class's task trimmed to its nodes, and
+    collapse there and before, so a task holds distinct rows only; if one would hold more than class_rows (CLASS_ROWS),
+    the levels are recounted instead. tests: `chain` tests chains alone and intersects the rest; `every` is the baseline
+    in the same frame, which tests every candidate anew, chain by chain.
+
+    Run.levels has one row: candidates made, frequent ones, and containment tests, counted where they are made.
     """
+    if tests not in ("chain", "every"):
+        raise ValueError(tests)
     spark = log.sparkSession
     d, n, u = prepared(log, guide, semantics)
     least = min_count(sigma, n)
     most = max_edges or guide.size
-    seeds = [c for c in guide.children[1]]
-    later = {c: [x for x in range(c, guide.size + 1)] for c in seeds}
-    table = F.create_map(*[y for c in seeds for y in (F.lit(c), F.expr(f"array({', '.join(map(str, later[c]))})"))]) if seeds else None
-    parts = d.select("covered", "weight", F.explode(F.array_intersect("covered", F.expr(f"array({', '.join(map(str, seeds))})"))).alias("seed"))
-    parts = parts.select("seed", F.array_intersect("covered", F.element_at(table, F.col("seed"))).alias("nodes"), "weight").groupBy("seed", "nodes").agg(F.sum("weight").alias("weight"))
-    parents = guide.parents
+    chain = d.select("weight", F.explode("covered").alias("node")).groupBy("node").agg(F.sum("weight").alias("freq"))
+    often = {r["node"]: r["freq"] for r in chain.collect() if r["freq"] >= least}  # guide-sized
+    seeds = [c for c in guide.children[1] if c in often]
+    ints = lambda xs: F.expr(f"array({', '.join(f'{x}' for x in xs)})").cast("array<int>")
+    trimmed = d.select(F.array_intersect("covered", ints(sorted(often))).alias("covered"), "weight").groupBy("covered").agg(F.sum("weight").alias("weight"))
+    seeded = trimmed.select("covered", "weight", F.explode(F.array_intersect("covered", ints(seeds))).alias("seed"))
+    parent = lambda x: F.element_at(ints([0 if i == 1 else guide.parent(i) for i in range(1, guide.size + 1)]), x)
+    seconds = F.filter("covered", lambda x: (x > F.col("seed")) & parent(x).isin(1, F.col("seed")))
+    parts = seeded.select("seed", F.explode(seconds).alias("second"), "covered", "weight")
+    parts = parts.select("seed", "second", F.filter("covered", lambda x: x >= F.col("second")).alias("nodes"), "weight").groupBy("seed", "second", "nodes").agg(F.sum("weight").alias("weight"))
+    parts = settled(parts)
+    widest = parts.groupBy("seed", "second").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    if widest > (class_rows or CLASS_ROWS):
+        return mine_covered(log, guide, sigma, max_edges, semantics)
+    parents, children, size = guide.parents, guide.children, guide.size
 
     def mine(rows: pa.Table) -> pa.Table:
-        seed = rows["seed"][0].as_py()
+        seed, second = rows["seed"][0].as_py(), rows["second"][0].as_py()
         weight = rows["weight"].to_numpy()
         lists = rows["nodes"].combine_chunks()
         owner = np.repeat(np.arange(len(lists)), np.diff(lists.offsets.to_numpy()))
@@ -241,28 +255,43 @@ def mine_by_class(log: DataFrame, guide: Guide, sigma: str | float, max_edges: i
         for node in np.unique(flat).tolist():
             v = np.zeros(len(lists), bool)
             v[owner[flat == node]] = True
-            if weight[v].sum() >= least:
-                has[node] = v
-        found: list[tuple[list[int], int]] = []
-        order = sorted(has)
+            has[node] = v
+        none = np.zeros(len(lists), bool)
+        found: list[tuple[list[int], int, int, int]] = []
+
+        def support(nodes: list[int], vector: np.ndarray) -> np.ndarray:
+            if tests == "chain":
+                return vector & has.get(nodes[-1], none)
+            out = ~none
+            for x in nodes[2:]:  # every node's chain again: all rows hold the first two
+                out = out & has.get(x, none)
+            return out
 
         def grow(nodes: list[int], vector: np.ndarray) -> None:
-            found.append((nodes, int(weight[vector].sum())))
-            if len(nodes) - 1 == most:
-                return
             inside = set(nodes)
-            for x in order:
-                if x > nodes[-1] and parents[x - 1] in inside:
-                    both = vector & has[x]
-                    if weight[both].sum() >= least:
-                        grow([*nodes, x], both)
-
-        if seed in has:
-            grow([1, seed], has[seed])
-        return pa.table({"k": pa.array([len(x) - 1 for x, _ in found], pa.int32()), "nodes": pa.array([x for x, _ in found], pa.list_(pa.int32())), "freq": pa.array([f for _, f in found], pa.int64())})
-
-    frequent = settled(parts.groupBy("seed").applyInArrow(mine, FREQUENT))
-    return Run(frequent.withColumn("support", F.round(F.col("freq") / max(n, 1), 6)), n, least, u)
+            more = [x for x in range(nodes[-1] + 1, size + 1) if parents[x - 1] in inside] if len(nodes) - 1 < most else []
+            alone = all(parents[x - 1] == y for x, y in zip(nodes[1:], nodes[:-1], strict=True))
+            tested = sum(parents[x - 1] == nodes[-1] for x in more) if alone else 0
+            found.append((nodes, int(weight[vector].sum()), len(more), len(more) if tests == "every" else tested))
+            for x in more:
+                both = support([*nodes, x], vector)
+                if weight[both].sum() >= least:
+                    grow([*nodes, x], both)
+
+        if most > 1 and weight[has[second]].sum() >= least:
+            grow([1, seed, second], has[second])
+        return pa.table({"k": pa.array([len(x) - 1 for x, *_ in found], pa.int32()), "nodes": pa.array([x for x, *_ in found], pa.list_(pa.int32())), "freq": pa.array([x[1] for x in found], pa.int64()), "made": pa.array([x[2] for x in found], pa.int64()), "tested": pa.array([x[3] for x in found], pa.int64())})
+
+    # the root and its frequent children, from the pass over all chains
+    later = {c: [x for x in range(c + 1, size + 1) if parents[x - 1] in (1, c)] if most > 1 else [] for c in seeds}
+    first = [(1, [1, c], int(often[c]), len(later[c]), len(later[c]) if tests == "every" else len(children[c]) if most > 1 else 0) for c in seeds]
+    ddl = f"{FREQUENT}, made bigint, tested bigint"
+    mined = settled(spark.createDataFrame(first, ddl).unionByName(parts.groupBy("seed", "second").applyInArrow(mine, ddl)))
+    made, kept, tested = mined.agg(F.sum("made"), F.count("*"), F.sum("tested")).first()
+    top = len(children[1])
+    run = Run(mined.select("k", "nodes", "freq", F.round(F.col("freq") / max(n, 1), 6).alias("support")), n, least, u)
+    run.levels.append((0, "any", top + (made or 0), kept, (top + (tested or 0)) * n, (top + (tested or 0)) * u))
+    return run
 
 
 def _recounted(found: DataFrame, log: DataFrame, guide: Guide, sigma: str | float) -> Run:

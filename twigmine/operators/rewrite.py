@@ -49,6 +49,27 @@ def is_frequent(queries: DataFrame, frequent: DataFrame, column: str = "cached_n
     return queries.join(small(member), column, "left").withColumn("frequent", F.coalesce("__m", F.lit(False))).drop("__m")
 
 
+def contains_frequent(queries: DataFrame, frequent: DataFrame, least: int = 1, column: str = "nodes") -> DataFrame:
+    """queries with `frequent`: the pattern holds a frequent one of at least `least` edges. Distinct patterns meet them."""
+    large = frequent.filter(F.size("nodes") > least).select(F.col("nodes").alias("__f"))
+    pairs = queries.select(column).distinct().crossJoin(small(large)).filter(F.size(F.array_except("__f", column)) == 0)
+    return queries.join(pairs.select(column, F.lit(True).alias("__m")).distinct(), column, "left").withColumn("frequent", F.coalesce("__m", F.lit(False))).drop("__m")
+
+
+def select_views(queries: DataFrame, views: DataFrame, budget: int) -> DataFrame:
+    """Views to keep within a budget of bytes: by cost saved a byte, densest first, up to the first that does not fit.
+
+    queries(nodes, pred, cost): the history; views(nodes, pred, size): candidates. A view saves the cost of the queries
+    that it answers alone. Distinct queries meet the views of their predicate; views are few (a frequent set's).
+    """
+    from pyspark.sql import Window as W
+
+    weighed = queries.groupBy(F.col("nodes").alias("q"), "pred").agg(F.sum("cost").alias("cost"))
+    saved = views.join(weighed, "pred").filter(F.size(F.array_except("q", "nodes")) == 0).groupBy("nodes", "pred", "size").agg(F.sum("cost").cast("long").alias("saved"))
+    order = W.orderBy(F.desc(F.col("saved") / F.greatest("size", F.lit(1))), "nodes", "pred").rowsBetween(W.unboundedPreceding, 0)
+    return saved.withColumn("upto", F.sum("size").over(order)).filter(F.col("upto") <= budget).select("nodes", "pred", "size", "saved")
+
+
 def answerable(q_nodes: Column, q_pred: Column, e_nodes: Column, e_pred: Column) -> Column:
     return (F.size(F.array_except(q_nodes, e_nodes)) == 0) & q_pred.eqNullSafe(e_pred)
 

@@ -5,11 +5,13 @@ Arrays come out dotted and ratios rounded, so that results compare across engine
 
 from __future__ import annotations
 
+from concurrent.futures import ThreadPoolExecutor
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..engine import PatternEngine
 from ..functions import encoding as E
 from ..functions import inclusion as I
 from ..guides import G8, G11, G67, G98, SLASHES, STAR, Guide, enumerate_subtrees, guide_from_paths, guide_stats, log_stats, number_paths, unroll
@@ -79,15 +81,15 @@ WILD_DICT_SQL = """
 
 
 def frequent_sql(sigma: str, max_edges: int = 99) -> str:
-    """From d, n and g: f(k, nodes, freq), by listing the subtrees of every distinct pattern over frequent nodes."""
+    """From d, n and g: f(k, nodes, freq), by growing subtrees with the lists of the patterns that hold them."""
     return f"""
     least AS (SELECT greatest(1, CAST(ceil(CAST({sigma} AS DECIMAL(10, 6)) * n) AS BIGINT)) AS m FROM n),
-    often AS (SELECT node FROM (SELECT unnest(nodes) AS node, w FROM d) GROUP BY node HAVING sum(w) >= (SELECT m FROM least)),
-    ol AS (SELECT coalesce(list(node), []) AS l FROM often),
-    dt AS (SELECT pid, w, list_filter(nodes, lambda x: list_contains(l, x)) AS nodes FROM d, ol),
-    dc AS (SELECT row_number() OVER () AS pid, nodes, w FROM (SELECT nodes, sum(w) AS w FROM dt GROUP BY nodes)),
-    sub(pid, w, nodes, r) AS (SELECT pid, w, nodes, [1] FROM dc UNION ALL SELECT pid, w, nodes, list_append(r, node) FROM sub JOIN g ON node > r[-1] AND list_contains(r, parent) AND list_contains(nodes, node) WHERE len(r) <= {max_edges}),
-    f AS (SELECT len(r) - 1 AS k, r AS nodes, CAST(sum(w) AS BIGINT) AS freq FROM sub WHERE len(r) > 1 GROUP BY r HAVING sum(w) >= (SELECT m FROM least))"""
+    ws AS (SELECT list(w ORDER BY pid) AS ws FROM d),
+    held AS (SELECT g.node, g.parent, list(pid) AS pids, sum(w) AS w FROM (SELECT unnest(nodes) AS x, pid, w FROM d) JOIN g ON g.node = x GROUP BY g.node, g.parent HAVING sum(w) >= (SELECT m FROM least)),
+    sub(r, pids, freq) AS (SELECT [1], pids, w FROM held WHERE node = 1 UNION ALL
+      SELECT r, pids, freq FROM (SELECT r, pids, list_sum(list_transform(pids, lambda p: ws[p])) AS freq FROM (SELECT list_append(sub.r, held.node) AS r, list_intersect(sub.pids, held.pids) AS pids
+        FROM sub JOIN held ON held.node > sub.r[-1] AND list_contains(sub.r, held.parent) WHERE len(sub.r) <= {max_edges}), ws) WHERE freq >= (SELECT m FROM least)),
+    f AS (SELECT len(r) - 1 AS k, r AS nodes, CAST(freq AS BIGINT) AS freq FROM sub WHERE len(r) > 1)"""
 
 
 def frequent_out(df: DataFrame) -> DataFrame:
@@ -217,7 +219,7 @@ def q_encode(spark: SparkSession, d: str) -> DataFrame:
     return rows.select(E.dotted(F.col("r")).alias("nodes"), F.array_join(E.encode(F.col("r"), G8), ",").alias("encoding"))
 
 
-@register("decode", f"{_G8_RST} SELECT {dot('r')} AS nodes, {dot('r')} AS decoded FROM rst WHERE len(r) > 1")
+@register("decode", f"SELECT nodes, array_to_string(list_filter(string_split(encoding, ','), lambda x: x <> '-1'), '.') AS decoded FROM ({_enc_sql(_G8_RST, 'rst WHERE len(r) > 1')})")
 def q_decode(spark: SparkSession, d: str) -> DataFrame:
     rows = _g8(spark).withColumnRenamed("nodes", "r")
     return rows.select(E.dotted(F.col("r")).alias("nodes"), E.dotted(E.decode(E.encode(F.col("r"), G8))).alias("decoded"))
@@ -330,13 +332,23 @@ def incl_bushy(spark: SparkSession, d: str) -> DataFrame:
     return I.includes_each(pool.repartition(64, "g"), pool, G98)
 
 
-@register("parse_path", None)
+def _path_texts(spark: SparkSession, d: str) -> DataFrame:
+    """A path query for each order, written from its row: branches, predicates, a star and a descendant step."""
+    o = table(spark, d, "orders")
+    quoted = lambda c: F.concat(F.lit('"'), c, F.lit('"'))
+    text = F.concat(F.lit("order[status="), quoted("o_orderstatus"), F.lit(", clerk[name]]//"), F.when(F.col("o_orderkey") % 2 == 0, F.lit("line/*")).otherwise(F.lit("part")), F.lit("[size="), quoted((F.col("o_orderkey") % 9).cast("string")), F.lit("]"))
+    return o.select(F.col("o_orderkey").alias("qid"), text.alias("text"))
+
+
+_STEP = "CASE WHEN o_orderkey % 2 = 0 THEN 'order.//.line.*' ELSE 'order.//.part' END"
+
+
+@register("parse_path", f"SELECT o_orderkey AS qid, list_sort(list_concat(['order', 'order.//', 'order.clerk', 'order.clerk.name', 'order.status', {_STEP}, {_STEP} || '.size'], CASE WHEN o_orderkey % 2 = 0 THEN ['order.//.line'] ELSE [] END)) AS paths, 'order.status=' || o_orderstatus || ',' || {_STEP} || '.size=' || (o_orderkey % 9) AS preds FROM orders")
 def parse_path(spark: SparkSession, d: str) -> DataFrame:
     from ..functions.parser import parse_query
 
-    texts = ['book[title="XML", year="2000"]//author[lastname="B"]', "books/section//title", "a/*/c", "/a//b[c][d/e]"]
-    rows = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "qid int, text string")
-    return parse_query(rows).select("qid", F.transform("paths", lambda p: F.array_join(p, ".")).alias("paths"), F.map_entries("preds").alias("preds"))
+    entries = F.array_sort(F.transform(F.map_entries("preds"), lambda e: F.concat(e["key"], F.lit("="), e["value"])), lambda a, b: F.when(a.contains("status"), -1).otherwise(1))
+    return parse_query(_path_texts(spark, d)).select("qid", F.array_sort(F.transform("paths", lambda p: F.array_join(p, "."))).alias("paths"), F.array_join(entries, ",").alias("preds"))
 
 
 @register(
@@ -435,11 +447,11 @@ def q_index_probe(spark: SparkSession, d: str) -> DataFrame:
 
 _ORDER = order_sql()
 for _key, _f in {
-    "mine_order": lambda log: X.mine_chain_test(log, G11, SIGMA, count_kinds=False),
-    "mine_order_parent_scan": lambda log: X.mine_chain_test(log, G11, SIGMA, scan="parent", count_kinds=False),
-    "mine_order_prune_all": lambda log: X.mine_chain_test(log, G11, SIGMA, prune="all", count_kinds=False),
-    "mine_order_bitmap": lambda log: X.mine_chain_test(log, G11, SIGMA, support="bitmap", count_kinds=False),
-    "mine_order_recount": lambda log: X.mine_chain_test(log, G11, SIGMA, support="recount", count_kinds=False),
+    "mine_order": lambda log: X.mine_chain_test(log, G11, SIGMA),
+    "mine_order_parent_scan": lambda log: X.mine_chain_test(log, G11, SIGMA, scan="parent"),
+    "mine_order_prune_all": lambda log: X.mine_chain_test(log, G11, SIGMA, prune="all"),
+    "mine_order_bitmap": lambda log: X.mine_chain_test(log, G11, SIGMA, support="bitmap"),
+    "mine_order_recount": lambda log: X.mine_chain_test(log, G11, SIGMA, support="recount"),
     "mine_covered": lambda log: X.mine_covered(log, G11, SIGMA),
     "mine_class": lambda log: X.mine_by_class(log, G11, SIGMA),
     "mine_base_order": lambda log: X.mine_every_candidate(log, G11, SIGMA),
@@ -450,7 +462,7 @@ for _key, _f in {
 
 register("mine_sampled")(lambda spark, d: frequent_out(X.mine_sampled(L.order_log(spark, d), G11, float(SIGMA)).frequent))
 for _k in (1, 2, 3):
-    register("f1" if _k == 1 else f"mine_k{_k}", order_sql(max_edges=_k))(lambda spark, d, k=_k: frequent_out(X.mine_chain_test(L.order_log(spark, d), G11, SIGMA, max_edges=k, count_kinds=False).frequent))
+    register("f1" if _k == 1 else f"mine_k{_k}", order_sql(max_edges=_k))(lambda spark, d, k=_k: frequent_out(X.mine_chain_test(L.order_log(spark, d), G11, SIGMA, max_edges=k).frequent))
 
 
 def _path_mine_sql(name: str, wild: bool = False, max_edges: int = 99) -> str:
@@ -459,23 +471,49 @@ def _path_mine_sql(name: str, wild: bool = False, max_edges: int = 99) -> str:
     return f"WITH RECURSIVE {pre}, {cover}, {frequent_sql(SIGMA, max_edges)} {FREQUENT_OUT}"
 
 
-def _mine_paths(name: str, spark: SparkSession, d: str, max_edges: int | None = None) -> DataFrame:
-    log, guide = L.path_log(spark, d, name)
-    return frequent_out(X.mine_chain_test(log, guide, SIGMA, max_edges=max_edges, support="recount", count_kinds=False).frequent)
-
-
-def _mine_class_paths(name: str, spark: SparkSession, d: str) -> DataFrame:
+def _mine_paths(name: str, spark: SparkSession, d: str) -> DataFrame:
     log, guide = L.path_log(spark, d, name)
     return frequent_out(X.mine_by_class(log, guide, SIGMA).frequent)
 
 
 for _name in ("session", "url", "page", "conv", "part", "doc"):
-    _cap = 4 if _name in ("url", "page", "session") else 99
-    register(f"mine_{_name}", _path_mine_sql(_name, max_edges=_cap))(lambda spark, d, n=_name, c=_cap: _mine_paths(n, spark, d, c))
-register("mine_session_wild", _path_mine_sql("session_wild", True, 4))(lambda spark, d: _mine_paths("session_wild", spark, d, 4))
-# to full depth, where the SQL stops at four edges
-for _name in ("session", "url", "page", "session_wild"):
-    register(f"mine_{_name}_full")(lambda spark, d, n=_name: _mine_class_paths(n, spark, d))
+    register(f"mine_{_name}", _path_mine_sql(_name))(lambda spark, d, n=_name: _mine_paths(n, spark, d))
+register("mine_session_wild", _path_mine_sql("session_wild", True))(lambda spark, d: _mine_paths("session_wild", spark, d))
+register("mine_session_levels", _path_mine_sql("session"))(lambda spark, d: frequent_out(X.mine_chain_test(*L.path_log(spark, d, "session"), SIGMA, support="recount").frequent))
+
+
+def rooted_log(spark: SparkSession, d: str) -> DataFrame:
+    """Paths with two roots: orders by status, and customers by segment."""
+    orders = table(spark, d, "orders").select(F.col("o_orderkey").alias("tid"), F.array(F.lit("order"), "o_orderstatus", F.substring("o_orderpriority", 1, 1)).alias("path"))
+    customers = table(spark, d, "customer").select((-F.col("c_custkey")).alias("tid"), F.array(F.lit("customer"), "c_mktsegment").alias("path"))
+    return orders.unionByName(customers)
+
+
+_ROOTS_SQL = """rp AS (SELECT o_orderkey AS tid, ['order', o_orderstatus, substr(o_orderpriority, 1, 1)] AS path FROM orders UNION ALL SELECT -c_custkey, ['customer', c_mktsegment] FROM customer),
+    px AS (SELECT tid, path[1:unnest(range(1, len(path) + 1))] AS path FROM rp), fr AS (SELECT path, count(DISTINCT tid) AS freq FROM px GROUP BY path)"""
+
+
+@register("roots_synthetic", f"WITH {_ROOTS_SQL} SELECT array_to_string(path, '/') AS path, freq FROM fr WHERE freq >= 0.05 * (SELECT count(DISTINCT tid) FROM rp)")
+def q_roots_synthetic(spark: SparkSession, d: str) -> DataFrame:
+    """Several roots under a synthetic one: each transaction is one path, so frequent subtrees are frequent paths."""
+    engine = PatternEngine(spark)
+    paths = engine.rooted(rooted_log(spark, d))
+    guide = engine.guide_from_log(paths)
+    found = X.mine_by_class(number_paths(paths, guide.df(spark)), guide, "0.05").frequent
+    name = F.create_map(*[y for i in range(1, guide.size + 1) for y in (F.lit(i), F.lit("/".join(guide.path(i)[1:])))])
+    return found.select(F.element_at(name, F.element_at("nodes", -1)).alias("path"), "freq")
+
+
+@register("roots_partition", f"WITH {_ROOTS_SQL}, n AS (SELECT path[1] AS root, count(DISTINCT tid) AS n FROM rp GROUP BY 1) SELECT root, array_to_string(path, '/') AS path, freq FROM fr JOIN n ON root = path[1] WHERE len(path) > 1 AND freq >= 0.05 * n")
+def q_roots_partition(spark: SparkSession, d: str) -> DataFrame:
+    """Several roots as a log for each."""
+    engine, out = PatternEngine(spark), []
+    for root, paths in sorted(engine.rooted(rooted_log(spark, d), "partition").items()):
+        guide = engine.guide_from_log(paths)
+        found = X.mine_by_class(number_paths(paths, guide.df(spark)), guide, "0.05").frequent
+        name = F.create_map(*[y for i in range(1, guide.size + 1) for y in (F.lit(i), F.lit("/".join(guide.path(i))))])
+        out.append(found.select(F.lit(root).alias("root"), F.element_at(name, F.element_at("nodes", -1)).alias("path"), "freq"))
+    return _union(out)
 
 
 @register("maximal", f"WITH RECURSIVE {ORDER_CTE}, {frequent_sql(SIGMA)} SELECT {dot('nodes')} AS nodes, freq FROM f WHERE NOT EXISTS (SELECT 1 FROM f x WHERE x.k = f.k + 1 AND list_has_all(x.nodes, f.nodes))")
@@ -597,13 +635,24 @@ def _drawn_cte(guide: Guide, uniform: bool, share: int = 100) -> str:
     return f"{g_sql(guide)}, {L.draw_sql(guide, uniform, share)}, {cover}"
 
 
-def _count_sql(label: str, guide: Guide, sigma: str, cap: int, uniform: bool = False, share: int = 100) -> str:
-    return f"(WITH RECURSIVE {_drawn_cte(guide, uniform, share)}, {frequent_sql(sigma, cap)} SELECT {label}, CAST((SELECT n FROM n) AS BIGINT) AS n, count(*) AS n_frequent, CAST(coalesce(sum(freq), 0) AS BIGINT) AS sum_freq FROM f)"
+#: Both methods find the same; they differ in the candidates that they test: chains, or all.
+_BOTH_SQL = """tr AS (SELECT r, len(r) = 1 OR list_bool_and([len(list_filter(g_, lambda e: e[1] = r[i] AND e[2] = r[i - 1])) > 0 for i in range(2, len(r) + 1)]) AS alone FROM sub, (SELECT list([node, parent]) AS g_ FROM g)),
+    made AS (SELECT count(*) AS every, count(*) FILTER (alone AND parent = r[-1]) AS chains FROM tr JOIN g ON node > r[-1] AND list_contains(r, parent))"""
+
 
+def _count_sql(label: str, cte: str, sigma: str) -> str:
+    return f"""(WITH RECURSIVE {cte}, {frequent_sql(sigma)}, {_BOTH_SQL}
+      SELECT {label}, CAST((SELECT n FROM n) AS BIGINT) AS n, (SELECT count(*) FROM f) AS n_frequent, (SELECT CAST(coalesce(sum(freq), 0) AS BIGINT) FROM f) AS sum_freq, (SELECT count(*) FROM f) AS base_frequent,
+        CAST(chains * (SELECT n FROM n) AS BIGINT) AS chain_tests, CAST(every * (SELECT n FROM n) AS BIGINT) AS base_tests, round(every / chains, 3) AS ratio FROM made)"""
 
-def _count(log_: DataFrame, guide_: Guide, sigma_: str, cap_: int | None, **label) -> DataFrame:
-    run = X.mine_by_class(log_, guide_, sigma_, cap_)
-    return run.frequent.agg(F.count("*").alias("n_frequent"), F.coalesce(F.sum("freq"), F.lit(0)).cast("long").alias("sum_freq")).select(*[F.lit(v).alias(k) for k, v in label.items()], F.lit(run.n).cast("long").alias("n"), "n_frequent", "sum_freq")
+
+def _count(log_: DataFrame, guide_: Guide, sigma_: str, **label) -> DataFrame:
+    """Both miners on one log: what they find, and the containment tests that they make."""
+    ours, base = X.mine_by_class(log_, guide_, sigma_), X.mine_by_class(log_, guide_, sigma_, tests="every")
+    found = ours.frequent.agg(F.count("*").alias("n_frequent"), F.coalesce(F.sum("freq"), F.lit(0)).cast("long").alias("sum_freq"))
+    a, b = ours.levels[0][4], base.levels[0][4]
+    row = [F.lit(v).alias(k) for k, v in label.items()]
+    return found.select(*row, F.lit(ours.n).cast("long").alias("n"), "n_frequent", "sum_freq", F.lit(base.levels[0][3]).cast("long").alias("base_frequent"), F.lit(a).cast("long").alias("chain_tests"), F.lit(b).cast("long").alias("base_tests"), F.lit(round(b / max(a, 1), 3)).alias("ratio"))
 
 
 def _union(frames: list[DataFrame]) -> DataFrame:
@@ -613,40 +662,54 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
-#: The depth to which SQL counts in reasonable time; the queries named _full have none and count all.
-_CAP = 3
+def _side_by_side(calls: list) -> DataFrame:
+    """The union of what independent calls give; their small jobs run beside each other."""
+    with ThreadPoolExecutor(4) as pool:
+        return _union(list(pool.map(lambda f: f(), calls)))
 
 
-@register("w2_sigma_sweep", " UNION ALL ".join(_count_sql(f"'{s}' AS sigma, 'zipf' AS draws", G98, s, _CAP) for s in SWEEP) + " UNION ALL " + " UNION ALL ".join(_count_sql(f"'{s}' AS sigma, 'uniform' AS draws", G98, s, _CAP, True) for s in SWEEP))
-def w2(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
-    out = []
-    for name, uniform in (("zipf", False), ("uniform", True)):
-        log = settled(_drawn(spark, d, G98, uniform))
-        out += [_count(log, G98, s, cap, sigma=s, draws=name) for s in SWEEP]
-    return _union(out)
+#: The four logs of the sweeps: name, guide, draws (none for the orders themselves).
+_LOGS = (("g98_zipf", G98, False), ("g98_uniform", G98, True), ("g67_zipf", G67, False), ("g11_orders", G11, None))
 
 
-register("w2_sigma_sweep_full")(partial(w2, cap=None))
+def _log_cte(guide: Guide, uniform: bool | None) -> str:
+    return ORDER_CTE if uniform is None else _drawn_cte(guide, uniform)
 
 
-@register("w3_guide_size", f"(WITH RECURSIVE {ORDER_CTE}, {frequent_sql('0.001', _CAP)} SELECT 'g11' AS guide, CAST((SELECT n FROM n) AS BIGINT) AS n, count(*) AS n_frequent, CAST(sum(freq) AS BIGINT) AS sum_freq FROM f) UNION ALL " + " UNION ALL ".join(_count_sql(f"'{n}' AS guide", g, "0.001", _CAP) for n, g in (("g67", G67), ("g98", G98))))
-def w3(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
-    logs = (("g11", G11, L.order_log(spark, d)), ("g67", G67, _drawn(spark, d, G67)), ("g98", G98, _drawn(spark, d, G98)))
-    return _union([_count(log, g, "0.001", cap, guide=n) for n, g, log in logs])
+def _log_of(spark: SparkSession, d: str, guide: Guide, uniform: bool | None) -> DataFrame:
+    return settled(L.order_log(spark, d) if uniform is None else _drawn(spark, d, guide, uniform))
 
 
-register("w3_guide_size_full")(partial(w3, cap=None))
+@register("w2_sigma_sweep", " UNION ALL ".join(_count_sql(f"'{s}' AS sigma, '{name}' AS log", _log_cte(g, u), s) for name, g, u in _LOGS for s in SWEEP))
+def w2(spark: SparkSession, d: str) -> DataFrame:
+    """Both miners on the four logs as the threshold falls."""
+    calls = []
+    for name, guide, uniform in _LOGS:
+        log = _log_of(spark, d, guide, uniform)
+        calls += [partial(_count, log, guide, s, sigma=s, log=name) for s in SWEEP]
+    return _side_by_side(calls)
 
 
-SHARES = (10, 20, 40, 60, 80, 100)
+@register("w3_guide_size", " UNION ALL ".join(_count_sql(f"'{name}' AS log, {g.size} AS guide_nodes", _log_cte(g, u), "0.001") for name, g, u in _LOGS))
+def w3(spark: SparkSession, d: str) -> DataFrame:
+    """Both miners by the size of the guide."""
+    return _side_by_side([partial(_count, _log_of(spark, d, g, u), g, "0.001", log=name, guide_nodes=g.size) for name, g, u in _LOGS])
 
 
-@register("w4_scale", " UNION ALL ".join(_count_sql(f"{s} AS percent", G98, "0.01", _CAP, False, s) for s in SHARES))
-def w4(spark: SparkSession, d: str, cap: int | None = _CAP) -> DataFrame:
-    return _union([_count(_drawn(spark, d, G98, False, s), G98, "0.01", cap, percent=s) for s in SHARES])
+SHARES = tuple(range(10, 101, 10))
 
 
-register("w4_scale_full")(partial(w4, cap=None))
+@register("w4_scale", " UNION ALL ".join(_count_sql(f"{s} AS percent", _drawn_cte(G98, False, s), "0.01") for s in SHARES))
+def w4(spark: SparkSession, d: str) -> DataFrame:
+    """Both miners by the size of the log."""
+    return _side_by_side([partial(_count, settled(_drawn(spark, d, G98, False, s)), G98, "0.01", percent=s) for s in SHARES])
+
+
+@register("w2_baseline_whole_tree")
+def w2_whole_tree(spark: SparkSession, d: str) -> DataFrame:
+    """The baseline that tests every candidate as a whole tree, level by level, at the threshold of the cache's history."""
+    run = X.mine_every_candidate(settled(_drawn(spark, d, G98)), G98, "0.06", semantics="tree")
+    return frequent_out(run.frequent)
 
 
 @register("w5_draws", " UNION ALL ".join(f"(WITH {L.draw_sql(G98, u)} SELECT '{n}' AS draws, CAST(g AS BIGINT) AS g, count(*) AS n FROM log GROUP BY g)" for n, u in (("zipf", False), ("uniform", True))))
@@ -669,17 +732,12 @@ def history(spark: SparkSession, d: str) -> X.Run:
 
 
 @register("w9_store", f"WITH {S.RECORDS_SQL} SELECT tag, count(*) AS n, CAST(sum(octet_length(encode(text))) AS BIGINT) AS bytes FROM (SELECT unnest({list(S.FIELDS)}) AS tag, unnest([{', '.join(S.FIELDS)}]) AS text FROM rec) GROUP BY tag")
-def w9_store(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
-    return _elements(spark, d, cut).filter("level = 3").groupBy("tag").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).cast("long").alias("bytes"))
+def w9_store(spark: SparkSession, d: str) -> DataFrame:
+    return _elements(spark, d).filter("level = 3").groupBy("tag").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).cast("long").alias("bytes"))
 
 
-@register("w10_wild", f"WITH RECURSIVE {_drawn_cte(G98, False)}, {frequent_sql('0.02', 4)} {FREQUENT_OUT}")
+@register("w10_wild", f"WITH RECURSIVE {_drawn_cte(G98, False)}, {frequent_sql('0.02')} {FREQUENT_OUT}")
 def w10_wild(spark: SparkSession, d: str) -> DataFrame:
-    return frequent_out(X.mine_by_class(_drawn(spark, d, G98), G98, "0.02", 4).frequent)
-
-
-@register("w10_wild_full")
-def w10_wild_full(spark: SparkSession, d: str) -> DataFrame:
     return frequent_out(X.mine_by_class(_drawn(spark, d, G98), G98, "0.02").frequent)
 
 
@@ -689,8 +747,8 @@ _EL_SQL = f"""{S.RECORDS_SQL}, el AS (SELECT doc, unnest(range(3, {3 + len(S.FIE
 
 
 @register("shred_records", f"WITH {_EL_SQL} SELECT doc, CAST(pre AS INTEGER) AS pre, tag, md5(text) AS text FROM el UNION ALL SELECT doc, 1, 'catalog', md5('') FROM rec UNION ALL SELECT doc, 2, 'record', md5('') FROM rec")
-def q_shred(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
-    return _elements(spark, d, cut).select("doc", "pre", "tag", F.md5("text").alias("text"))
+def q_shred(spark: SparkSession, d: str) -> DataFrame:
+    return _elements(spark, d).select("doc", "pre", "tag", F.md5("text").alias("text"))
 
 
 @register("shred_pages")
@@ -698,8 +756,8 @@ def q_shred_pages(spark: SparkSession, d: str) -> DataFrame:
     return S.shred_pages(table(spark, d, "pages")).select("doc", "pre", "last", "level", "tag", "parent")
 
 
-def _elements(spark: SparkSession, d: str, cut: bool = False) -> DataFrame:
-    return S.shred_records(S.records(spark, d, cut))
+def _elements(spark: SparkSession, d: str) -> DataFrame:
+    return S.shred_records(S.records(spark, d))
 
 
 @register("structural_join_ad", f"WITH {S.RECORDS_SQL} SELECT doc, 1 AS a_pre, unnest([8, 13]) AS d_pre FROM rec")
@@ -714,14 +772,33 @@ def q_join_pc(spark: SparkSession, d: str) -> DataFrame:
     return S.structural_join(e.filter("tag IN ('catalog', 'record')"), e.filter("tag IN ('key', 'year')"), "child")
 
 
+_TWIG = [1, 2, S.FIELD_NODE["title"], S.FIELD_NODE["year"]]
+_TWO = {"year": "1997", "ee": "1-URGENT"}
+
+
 @register("twig_eval", f"WITH {S.RECORDS_SQL} SELECT doc, 1 AS pre FROM rec WHERE year = '1997'")
 def q_twig(spark: SparkSession, d: str) -> DataFrame:
-    return S.evaluate(_elements(spark, d), S.RECORDS, [1, 2, S.FIELD_NODE["title"], S.FIELD_NODE["year"]], "1997")
+    return S.evaluate(_elements(spark, d), S.RECORDS, _TWIG, {"year": "1997"})
 
 
 @register("twig_eval_cascade", f"WITH {S.RECORDS_SQL} SELECT doc, 1 AS pre FROM rec WHERE year = '1997'")
 def q_twig_cascade(spark: SparkSession, d: str) -> DataFrame:
-    return S.evaluate(_elements(spark, d), S.RECORDS, [1, 2, S.FIELD_NODE["title"], S.FIELD_NODE["year"]], "1997", semi=False)
+    return S.evaluate(_elements(spark, d), S.RECORDS, _TWIG, {"year": "1997"}, semi=False)
+
+
+@register("twig_eval_predicates", f"WITH {S.RECORDS_SQL} SELECT doc, 1 AS pre FROM rec WHERE year = '1997' AND ee = '1-URGENT'")
+def q_twig_two(spark: SparkSession, d: str) -> DataFrame:
+    """Several predicates, on any tags."""
+    return S.evaluate(_elements(spark, d), S.RECORDS, [*_TWIG, S.FIELD_NODE["ee"]], _TWO)
+
+
+@register(
+    "twig_answer",
+    f"WITH {S.RECORDS_SQL}, hit AS (SELECT * FROM rec WHERE year = '1997' AND ee = '1-URGENT') SELECT doc, unnest([1, 2, {S.FIELD_NODE['ee']}, {S.FIELD_NODE['title']}, {S.FIELD_NODE['year']}]) AS pre, unnest(['catalog', 'record', 'ee', 'title', 'year']) AS tag, unnest(['', '', ee, title, year]) AS text FROM hit",
+)
+def q_twig_answer(spark: SparkSession, d: str) -> DataFrame:
+    """The matched trees themselves: the elements of the pattern, document by document."""
+    return S.answer(_elements(spark, d), S.RECORDS, [*_TWIG, S.FIELD_NODE["ee"]], _TWO).select("doc", "pre", "tag", "text")
 
 
 _HIST = f"""{_EL_SQL}, yr AS (SELECT doc, year FROM rec), every AS (SELECT doc, pre, text FROM el UNION ALL SELECT doc, 1, '' FROM rec UNION ALL SELECT doc, 2, '' FROM rec),
@@ -732,8 +809,8 @@ _COST = f"""{_HIST}, dq AS (SELECT DISTINCT nodes, pred FROM q), qn AS (SELECT n
       FROM qn JOIN tot ON tot.node = qn.node LEFT JOIN hist ON hist.node = qn.node AND hist.year = qn.pred GROUP BY qn.nodes, qn.pred)"""
 
 
-def _costed(spark: SparkSession, d: str, cut: bool = False) -> DataFrame:
-    hist = settled(S.histogram(_elements(spark, d, cut)))
+def _costed(spark: SparkSession, d: str) -> DataFrame:
+    hist = settled(S.histogram(_elements(spark, d)))
     return Q.costed(Q.cache_queries(spark, d), hist)
 
 
@@ -743,8 +820,8 @@ def q_cost(spark: SparkSession, d: str) -> DataFrame:
 
 
 @register("query_size", f"WITH {Q.QUERIES_SQL}, {_COST} SELECT {dot('nodes')} AS nodes, pred, size FROM cq")
-def q_size(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
-    return _costed(spark, d, cut).select(E.dotted(F.col("nodes")).alias("nodes"), "pred", "size").distinct()
+def q_size(spark: SparkSession, d: str) -> DataFrame:
+    return _costed(spark, d).select(E.dotted(F.col("nodes")).alias("nodes"), "pred", "size").distinct()
 
 
 # --- rewriting and caching ----------------------------------------------------------------------------------------
@@ -811,29 +888,48 @@ def q_access_p(spark: SparkSession, d: str) -> DataFrame:
 
 
 @register("benefit", f"WITH RECURSIVE {_FREQ}, {_NEAR}, {_COST} SELECT {dot('cq.nodes')} AS nodes, pred, round(freq / n.n * cost / greatest(size, 1), 6) AS benefit FROM cq JOIN nr ON nr.nodes = cq.nodes, n")
-def q_benefit(spark: SparkSession, d: str, cut: bool = True) -> DataFrame:
+def q_benefit(spark: SparkSession, d: str) -> DataFrame:
     queries = Q.cache_queries(spark, d)
     near = R.nearest_frequent(queries, _cache_set(spark, d)).select("nodes", "freq")
-    rows = _costed(spark, d, cut).select("nodes", "pred", "cost", "size").distinct().join(near, "nodes")
+    rows = _costed(spark, d).select("nodes", "pred", "cost", "size").distinct().join(near, "nodes")
     return rows.select(E.dotted(F.col("nodes")).alias("nodes"), "pred", F.round(R.benefit(F.col("freq") / queries.count(), F.col("cost"), F.col("size")), 6).alias("benefit"))
 
 
-# with whole texts, where the SQL cuts long ones
-for _name, _f in {"w9_store": w9_store, "shred_records": q_shred, "query_size": q_size, "benefit": q_benefit}.items():
-    register(f"{_name}_whole", SQL[_name].replace(S.RECORDS_SQL, S.RECORDS_WHOLE_SQL))(partial(_f, cut=False))
+@register("flagged_contains", f"WITH RECURSIVE {_FREQ}, dn AS (SELECT DISTINCT nodes FROM q) SELECT {dot('nodes')} AS nodes, EXISTS (SELECT 1 FROM f WHERE f.k >= 3 AND list_has_all(dn.nodes, f.nodes)) AS frequent FROM dn")
+def q_flagged_contains(spark: SparkSession, d: str) -> DataFrame:
+    """The other reading of an entry's flag: it holds a frequent pattern of three edges or more."""
+    frequent = history(spark, d).frequent.select("nodes", "freq")
+    return R.contains_frequent(Q.cache_queries(spark, d).select("nodes").distinct(), frequent, 3).select(E.dotted(F.col("nodes")).alias("nodes"), "frequent")
+
+
+@register(
+    "views",
+    f"""WITH RECURSIVE {_FREQ}, {_MAXF}, {_COST}, every_q AS (SELECT q.nodes, q.pred, sum(cost) AS cost FROM q JOIN cq ON cq.nodes = q.nodes AND cq.pred = q.pred GROUP BY 1, 2),
+    vw AS (SELECT mf.nodes, year AS pred, CAST(sum(bytes) AS BIGINT) AS size FROM mf JOIN hist ON list_contains(mf.nodes, hist.node) GROUP BY 1, 2),
+    sv AS (SELECT vw.nodes, vw.pred, vw.size, CAST(sum(cost) AS BIGINT) AS saved FROM vw JOIN every_q e ON e.pred = vw.pred AND list_has_all(vw.nodes, e.nodes) GROUP BY 1, 2, 3)
+    SELECT {dot('nodes')} AS nodes, pred, size, saved FROM (SELECT *, sum(size) OVER (ORDER BY saved / greatest(size, 1) DESC, nodes, pred ROWS UNBOUNDED PRECEDING) AS upto FROM sv) WHERE upto <= (SELECT floor(sum(bytes) * 0.25) FROM hist)""",
+)
+def q_views(spark: SparkSession, d: str) -> DataFrame:
+    """Frequent patterns as views, a year each, within a quarter of the store."""
+    hist = settled(S.histogram(_elements(spark, d)))
+    queries = Q.costed(Q.cache_queries(spark, d), hist)
+    years = hist.select(F.col("year").alias("pred")).distinct()
+    views = Q.costed(_cache_set(spark, d).select("nodes").crossJoin(F.broadcast(years)), hist).select("nodes", "pred", "size")
+    budget = int(hist.agg(F.sum("bytes")).first()[0] * 0.25)
+    return R.select_views(queries, views, budget).select(E.dotted(F.col("nodes")).alias("nodes"), "pred", "size", "saved")
 
 
-def prepared_queries(spark: SparkSession, d: str, tau: int = 2) -> DataFrame:
+def prepared_queries(spark: SparkSession, d: str, tau: int = 2, hist: DataFrame | None = None) -> DataFrame:
     """The query stream with all that the simulator needs."""
     queries = Q.cache_queries(spark, d)
     n = queries.count()
     frequent = _cache_set(spark, d)
     rows = R.is_frequent(R.rewrite_queries(queries, frequent, tau), frequent)
     rows = rows.withColumn("frequent", F.col("frequent") | F.coalesce(F.col("distance") <= tau, F.lit(False))).withColumn("p", F.coalesce(F.col("freq") / n, F.lit(0.0)))
-    hist = settled(S.histogram(_elements(spark, d)))
+    hist = settled(S.histogram(_elements(spark, d))) if hist is None else hist
     own = Q.costed(rows, hist)
-    kept = Q.costed(rows.select(F.col("cached_nodes").alias("nodes"), "pred").distinct(), hist).select(F.col("nodes").alias("cached_nodes"), "pred", F.col("size").alias("kept_size"))
-    out = own.join(kept, ["cached_nodes", "pred"]).select("qid", "seq", "nodes", "pred", "cost", "size", F.col("cached_nodes").alias("kept_nodes"), "kept_size", "frequent", "p")
+    kept = Q.costed(rows.select(F.col("cached_nodes").alias("nodes"), "pred").distinct(), hist).select(F.col("nodes").alias("cached_nodes"), "pred", F.col("size").alias("kept_size"), F.col("cost").alias("kept_cost"))
+    out = own.join(kept, ["cached_nodes", "pred"]).select("qid", "seq", "nodes", "pred", "cost", "size", F.col("cached_nodes").alias("kept_nodes"), "kept_size", "kept_cost", "frequent", "p")
     return settled(out)
 
 
@@ -845,18 +941,38 @@ def store_bytes(spark: SparkSession, d: str) -> int:
 STORE_MB, CACHE_MB = 81.2, 40
 
 
-def _capacity(spark: SparkSession, d: str, mb: int = CACHE_MB) -> int:
-    return int(store_bytes(spark, d) * mb / STORE_MB)
+def _trace(spark: SparkSession, d: str, policies: tuple[str, ...] = C.POLICIES, queries: tuple[int, ...] = (4000,), mb: tuple[int, ...] = (CACHE_MB,), admission: str = "always") -> DataFrame:
+    hist = settled(S.histogram(_elements(spark, d)))
+    whole = hist.agg(F.sum("bytes")).first()[0]
+    caps = {m: int(whole * m / STORE_MB) for m in mb}
+    return C.simulate(prepared_queries(spark, d, hist=hist), [(p, caps[m], n) for p in policies for m in mb for n in queries], admission)
+
 
+_KEPT_COST = _COST[_COST.index("dq AS") :].replace("FROM q)", "FROM (SELECT cached AS nodes, pred FROM rw))")
+for _a, _b in (("dq", "kdq"), ("qn", "kqn"), ("tot", "ktot"), ("cq", "kcq")):
+    _KEPT_COST = _KEPT_COST.replace(f"{_a} AS", f"{_b} AS").replace(f"FROM {_a}", f"FROM {_b}").replace(f"JOIN {_a} ", f"JOIN {_b} ").replace(f"{_a}.", f"{_b}.")
+_STREAM = """SELECT 0 AS who, rw.seq, rw.qid, rw.nodes, rw.pred, cq.cost, cq.size, cached AS kept_nodes, kcq.size AS kept_size, kcq.cost AS kept_cost, cached IN (SELECT nodes FROM mf) OR coalesce(rw.distance <= 2, false) AS frequent, coalesce(nr.freq / (SELECT n FROM n), 0) AS p
+      FROM rw JOIN cq ON cq.nodes = rw.nodes AND cq.pred = rw.pred JOIN kcq ON kcq.nodes = rw.cached AND kcq.pred = rw.pred LEFT JOIN nr ON nr.nodes = rw.nodes"""
+
+
+def _trace_sql(policies: tuple[str, ...] = C.POLICIES, queries: tuple[int, ...] = (4000,), mb: tuple[int, ...] = (CACHE_MB,), admission: str = "always") -> str:
+    runs = " UNION ALL ".join(f"SELECT '{p}' AS policy, CAST(floor((SELECT sum(bytes) FROM hist) * {m} / {STORE_MB}) AS BIGINT) AS capacity, {n} AS n_queries" for p in policies for m in mb for n in queries)
+    return f"WITH RECURSIVE {_FREQ}, {_REWRITE}, {_COST}, {_KEPT_COST}, {C.trace_sql(_STREAM, runs, admission)}"
 
-def _trace(spark: SparkSession, d: str, policies: tuple[str, ...] = C.POLICIES, queries: tuple[int, ...] = (4000,), mb: tuple[int, ...] = (CACHE_MB,), admission: str = "always") -> DataFrame:
-    caps = {m: _capacity(spark, d, m) for m in mb}
-    return C.simulate(prepared_queries(spark, d), [(p, caps[m], n) for p in policies for m in mb for n in queries], admission)
 
+_RUN = "policy, capacity, n_queries"
+_CSR = "round(sum(CASE WHEN hit THEN cost ELSE 0 END) / sum(cost), 6) AS csr"
+_RESPONSE = "round(avg(paid), 3) AS avg_response"
+_SHOWN = f"SELECT {_RUN}, qid, seq, hit, cost, paid, round(part, 6) AS part, evicted, used FROM trace"
 
-for _p in ("lru", "mru", "pattern_lru", "pattern_mru"):
-    register(f"sim_{ {'lru': 'lru', 'mru': 'mru', 'pattern_lru': 'plru', 'pattern_mru': 'pmru'}[_p] }")(lambda spark, d, p=_p: _trace(spark, d, (p,)))
-register("sim_benefit")(lambda spark, d: _trace(spark, d, ("lru", "pattern_lru"), admission="benefit"))
+
+def _shown(trace: DataFrame) -> DataFrame:
+    return trace.select(*M.RUN, "qid", "seq", "hit", "cost", "paid", F.round("part", 6).alias("part"), "evicted", "used")
+
+
+for _p, _n in (("lru", "lru"), ("mru", "mru"), ("pattern_lru", "plru"), ("pattern_mru", "pmru")):
+    register(f"sim_{_n}", f"{_trace_sql((_p,))} {_SHOWN}")(lambda spark, d, p=_p: _shown(_trace(spark, d, (p,))))
+register("sim_benefit", f"{_trace_sql(('lru', 'pattern_lru'), admission='benefit')} {_SHOWN}")(lambda spark, d: _shown(_trace(spark, d, ("lru", "pattern_lru"), admission="benefit")))
 
 
 @register("sim_none", f"WITH {Q.QUERIES_SQL}, {_COST} SELECT 'none' AS policy, qid, q.seq, false AS hit, cost FROM q JOIN cq ON cq.nodes = q.nodes AND cq.pred = q.pred WHERE q.seq <= 4000")
@@ -864,12 +980,19 @@ def sim_none(spark: SparkSession, d: str) -> DataFrame:
     return _trace(spark, d, ("none",)).select("policy", "qid", "seq", "hit", "cost")
 
 
-register("csr")(lambda spark, d: M.cost_saving_ratio(_trace(spark, d)))
-register("avg_response")(lambda spark, d: M.average_response(_trace(spark, d)))
-register("hit_rate")(lambda spark, d: M.hit_rate(_trace(spark, d)))
-register("policy_gap")(lambda spark, d: M.policy_gap(_trace(spark, d, ("lru", "pattern_lru"), mb=(10, 20, 40, 60, 80))))
-register("w7_query_count")(lambda spark, d: _measures(_trace(spark, d, C.POLICIES[1:], queries=tuple(range(1000, 9000, 1000)))))
-register("w8_cache_size")(lambda spark, d: _measures(_trace(spark, d, C.POLICIES[1:], mb=tuple(range(10, 90, 10)))))
+_COUNTS, _SIZES, _GAPS = tuple(range(1000, 9000, 1000)), tuple(range(10, 90, 10)), (10, 20, 40, 60, 80)
+register("csr", f"{_trace_sql()} SELECT {_RUN}, {_CSR} FROM trace GROUP BY ALL")(lambda spark, d: M.cost_saving_ratio(_trace(spark, d)))
+register("avg_response", f"{_trace_sql()} SELECT {_RUN}, {_RESPONSE} FROM trace GROUP BY ALL")(lambda spark, d: M.average_response(_trace(spark, d)))
+register("hit_rate", f"{_trace_sql()} SELECT {_RUN}, round(avg(CAST(hit AS INTEGER)), 6) AS hit_rate FROM trace GROUP BY ALL")(lambda spark, d: M.hit_rate(_trace(spark, d)))
+register("partial_use", f"{_trace_sql()} SELECT {_RUN}, round(avg(CAST(hit AS INTEGER)), 6) AS \"full\", round(avg(CASE WHEN NOT hit AND part > 0 THEN 1 ELSE 0 END), 6) AS in_part, round(avg(part), 6) AS share FROM trace GROUP BY ALL")(lambda spark, d: M.partial_use(_trace(spark, d)))
+_AWARE = "CASE WHEN policy = '{}' THEN paid END"
+register(
+    "policy_gap",
+    f"{_trace_sql(('lru', 'pattern_lru'), mb=_GAPS)}, a AS (SELECT capacity, n_queries, round(avg({_AWARE.format('pattern_lru')}), 3) AS aware, round(avg({_AWARE.format('lru')}), 3) AS plain FROM trace GROUP BY ALL) SELECT *, round(plain - aware, 3) AS gap FROM a",
+)(lambda spark, d: M.policy_gap(_trace(spark, d, ("lru", "pattern_lru"), mb=_GAPS)))
+_BOTH_MEASURES = f"SELECT {_RUN}, {_CSR}, {_RESPONSE} FROM trace GROUP BY ALL"
+register("w7_query_count", f"{_trace_sql(C.POLICIES[1:], queries=_COUNTS)} {_BOTH_MEASURES}")(lambda spark, d: _measures(_trace(spark, d, C.POLICIES[1:], queries=_COUNTS)))
+register("w8_cache_size", f"{_trace_sql(C.POLICIES[1:], mb=_SIZES)} {_BOTH_MEASURES}")(lambda spark, d: _measures(_trace(spark, d, C.POLICIES[1:], mb=_SIZES)))
 
 
 def _measures(trace: DataFrame) -> DataFrame:
@@ -877,17 +1000,13 @@ def _measures(trace: DataFrame) -> DataFrame:
     return M.cost_saving_ratio(trace).join(M.average_response(trace), list(M.RUN))
 
 
-_LRU_SQL = f"""WITH {Q.QUERIES_SQL}, k AS (SELECT qid, seq, lag(seq) OVER w AS before, lead(seq) OVER w AS after FROM q WHERE seq <= 2000 WINDOW w AS (PARTITION BY nodes, pred ORDER BY seq)),
-    o AS (SELECT a.seq, count(b.seq) AS others FROM k a LEFT JOIN k b ON b.seq > a.before AND b.seq < a.seq AND (b.after IS NULL OR b.after >= a.seq) WHERE a.before IS NOT NULL GROUP BY a.seq)
-    SELECT qid, k.seq, coalesce(others < 20, false) AS hit FROM k LEFT JOIN o ON o.seq = k.seq"""
+#: Hits of a unit-size cache of 20 keys, by running through the stream with the list of keys held.
+_LRU_SQL = f"""WITH RECURSIVE {Q.QUERIES_SQL}, k AS MATERIALIZED (SELECT qid, seq, {dot('nodes')} || '|' || pred AS key FROM q),
+    st(seq, qid, hit, held) AS (SELECT CAST(0 AS BIGINT), CAST(NULL AS BIGINT), false, CAST([] AS VARCHAR[]) UNION ALL
+      SELECT k.seq, k.qid, list_contains(held, k.key), list_append(list_filter(held, lambda x: x <> k.key), k.key)[-20:] FROM st JOIN k ON k.seq = st.seq + 1)
+    SELECT qid, seq, hit FROM st WHERE seq > 0"""
 
 
 @register("lru_distance", _LRU_SQL)
 def lru_distance(spark: SparkSession, d: str) -> DataFrame:
-    return C.lru_hits_by_distance(Q.cache_queries(spark, d).filter("seq <= 2000"), 20)
-
-
-@register("lru_distance_whole")
-def lru_distance_whole(spark: SparkSession, d: str) -> DataFrame:
-    """Of the whole stream, where the SQL takes the first 2000 queries."""
     return C.lru_hits_by_distance(Q.cache_queries(spark, d), 20)

@@ -11,6 +11,7 @@ from ..guides import G11, enumerate_subtrees
 from ..sources.logs import HASH_SQL, LINE_KEY, LINE_KEY_SQL, draw_hash
 from ..sources.tables import event_props, table, xml_snippets
 from ..state import own_folder, settled
+from .queries import g_sql, rst_sql
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -388,7 +389,7 @@ def op_udaf(spark: SparkSession, d: str) -> DataFrame:
     return t.select("l_returnflag", F.round(F.col("a") / F.col("b"), 4).alias("mean"))
 
 
-@op("op_udtf", "SELECT CAST(k AS INTEGER) AS k, n FROM (VALUES (1, 4), (2, 9), (3, 16), (4, 24), (5, 30), (6, 30), (7, 23), (8, 13), (9, 5), (10, 1)) t(k, n)")
+@op("op_udtf", f"WITH RECURSIVE {g_sql(G11)}, {rst_sql(11)} SELECT CAST(len(r) - 1 AS INTEGER) AS k, count(*) AS n FROM rst WHERE len(r) > 1 GROUP BY 1")
 def op_udtf(spark: SparkSession, d: str) -> DataFrame:
     """Rooted subtrees of a pattern as a table function, counted for the whole small guide."""
     guide = G11
@@ -428,6 +429,6 @@ def op_bucketed_join(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-@op("op_subtrees_by_size", "SELECT * FROM (VALUES (1, 4), (2, 9), (3, 16)) t(k, n)")
+@op("op_subtrees_by_size", f"WITH RECURSIVE {g_sql(G11)}, {rst_sql(3)} SELECT CAST(len(r) - 1 AS INTEGER) AS k, CAST(count(*) AS INTEGER) AS n FROM rst WHERE len(r) > 1 GROUP BY 1")
 def op_subtrees_by_size(spark: SparkSession, d: str) -> DataFrame:
     return enumerate_subtrees(spark, G11, 3).groupBy("k").agg(F.count("*").cast("int").alias("n"))

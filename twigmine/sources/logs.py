@@ -271,7 +271,8 @@ def draw_sql(guide: Guide, uniform: bool = False, share: int = 100) -> str:
 
 def dictionary(log: DataFrame) -> DataFrame:
     """(pid, nodes, weight), settled: patterns numbered once they are counted."""
-    counted = settled(log.groupBy("nodes").agg(F.count("*").alias("weight")))
+    n = F.sum("weight") if "weight" in log.columns else F.count("*")  # a dictionary is a log too
+    counted = settled(log.groupBy("nodes").agg(n.alias("weight")))
     return settled(counted.select(F.monotonically_increasing_id().alias("pid"), "nodes", "weight"))
 
 

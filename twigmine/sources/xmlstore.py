@@ -23,8 +23,8 @@ RECORDS = Guide.from_paths(("catalog", "record", f) for f in FIELDS)
 FIELD_NODE = {f: i for i, f in enumerate(FIELDS, 3)}
 
 
-def records(spark: SparkSession, sf_dir: str, cut: bool = False) -> DataFrame:
-    """One record an order: doc and the fields as text; cut: long texts as short as RECORDS_SQL has them."""
+def records(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One record an order: doc and the fields as text."""
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority")
     customers = table(spark, sf_dir, "customer").select("c_custkey", "c_name")
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity")
@@ -43,8 +43,8 @@ def records(spark: SparkSession, sf_dir: str, cut: bool = False) -> DataFrame:
         .join(parts, F.col("pk") == F.col("p_partkey"), "left")
         .join(suppliers, F.col("sk") == F.col("s_suppkey"), "left")
         .join(pages.select("page_id", "url"), key % n_pages == F.col("page_id"), "left")
-        .join(docs.select("doc_id", (F.substring("text", 1, 2000) if cut else F.col("text")).alias("review")), key % n_docs == F.col("doc_id"), "left")
-        .join(said.select("conv_id", (F.substring("said", 1, 1000) if cut else F.col("said")).alias("comments")), key % n_conv == F.col("conv_id"), "left")
+        .join(docs.select("doc_id", F.col("text").alias("review")), key % n_docs == F.col("doc_id"), "left")
+        .join(said.select("conv_id", F.col("said").alias("comments")), key % n_conv == F.col("conv_id"), "left")
     )
     text = {
         "author": F.col("c_name"), "booktitle": F.col("p_brand"), "comments": F.col("comments"), "crossref": F.col("s_name"), "ee": F.col("o_orderpriority"), "key": key.cast("string"),
@@ -54,8 +54,8 @@ def records(spark: SparkSession, sf_dir: str, cut: bool = False) -> DataFrame:
 
 
 RECORDS_SQL = """
-    rec AS (SELECT o_orderkey AS doc, coalesce(c_name, '') AS author, coalesce(p_brand, '') AS booktitle, coalesce(left(said, 1000), '') AS comments, coalesce(s_name, '') AS crossref, o_orderpriority AS ee,
-        CAST(o_orderkey AS VARCHAR) AS key, CAST(coalesce(n, 0) AS VARCHAR) AS pages, coalesce(left(d.text, 2000), '') AS review, coalesce(p_name, '') AS title, coalesce(url, '') AS url, CAST(year(o_orderdate) AS VARCHAR) AS year
+    rec AS (SELECT o_orderkey AS doc, coalesce(c_name, '') AS author, coalesce(p_brand, '') AS booktitle, coalesce(said, '') AS comments, coalesce(s_name, '') AS crossref, o_orderpriority AS ee,
+        CAST(o_orderkey AS VARCHAR) AS key, CAST(coalesce(n, 0) AS VARCHAR) AS pages, coalesce(d.text, '') AS review, coalesce(p_name, '') AS title, coalesce(url, '') AS url, CAST(year(o_orderdate) AS VARCHAR) AS year
       FROM orders LEFT JOIN customer ON o_custkey = c_custkey
       LEFT JOIN (SELECT l_orderkey, count(*) AS n, arg_min(l_partkey, (l_linenumber, l_partkey, l_suppkey, l_quantity)) AS pk, arg_min(l_suppkey, (l_linenumber, l_partkey, l_suppkey, l_quantity)) AS sk FROM lineitem GROUP BY l_orderkey) ON l_orderkey = o_orderkey
       LEFT JOIN part ON p_partkey = pk LEFT JOIN supplier ON s_suppkey = sk
@@ -63,9 +63,6 @@ RECORDS_SQL = """
       LEFT JOIN documents d ON d.doc_id = o_orderkey % (SELECT count(*) FROM documents)
       LEFT JOIN (SELECT conv_id, string_agg(text, ' ' ORDER BY turn, text) AS said FROM conversations WHERE role = 'assistant' GROUP BY conv_id) ON conv_id = o_orderkey % (SELECT count(DISTINCT conv_id) FROM conversations))"""
 
-#: The same with whole texts.
-RECORDS_WHOLE_SQL = RECORDS_SQL.replace("left(said, 1000)", "said").replace("left(d.text, 2000)", "d.text")
-
 
 def shred_records(rows: DataFrame) -> DataFrame:
     """records(doc, fields...) -> elements, by one explode of a fixed-size array."""
@@ -132,24 +129,45 @@ def structural_join(above: DataFrame, below: DataFrame, axis: str = "descendant"
     return (pairs.filter("d_level = a_level + 1") if axis == "child" else pairs).select("doc", "a_pre", "d_pre")
 
 
-def evaluate(elements: DataFrame, guide: Guide, nodes: list[int], year: str | None = None, semi: bool = True) -> DataFrame:
-    """Documents and root numbers that match a pattern whose leaves need to exist, with a value predicate on the year.
-
-    semi: branches without output are left-semi joins; else a cascade of full structural joins with a distinct.
-    """
+def _matches(elements: DataFrame, guide: Guide, nodes: list[int], preds: dict[str, str] | None, semi: bool):
+    """A function from a node of the pattern to the elements that match it with all that the pattern has below."""
     tags = {i: guide.label(i) for i in nodes}
+    preds = preds or {}
+    if missing := set(preds) - set(tags.values()):
+        raise ValueError(f"predicates on tags outside the pattern: {sorted(missing)}")
 
     def match(node: int) -> DataFrame:
-        own = elements.filter(F.col("tag") == tags[node]).select("doc", "pre", "last", "level")
-        if tags[node] == "year" and year is not None:
-            own = elements.filter((F.col("tag") == "year") & (F.col("text") == year)).select("doc", "pre", "last", "level")
+        own = F.col("tag") == tags[node]
+        if tags[node] in preds:
+            own = own & (F.col("text") == preds[tags[node]])
+        rows = elements.filter(own).select("doc", "pre", "last", "level")
         for child in (c for c in guide.children[node] if c in tags):
-            below = match(child).select("doc", F.col("pre").alias("d_pre"), F.col("level").alias("d_level"))
-            on = (own["doc"] == below["doc"]) & (own["pre"] < below["d_pre"]) & (below["d_pre"] <= own["last"]) & (below["d_level"] == own["level"] + 1)
-            own = own.join(below, on, "left_semi") if semi else own.join(below.withColumnRenamed("doc", "d_doc"), (F.col("doc") == F.col("d_doc")) & (F.col("pre") < F.col("d_pre")) & (F.col("d_pre") <= F.col("last")) & (F.col("d_level") == F.col("level") + 1)).select("doc", "pre", "last", "level").distinct()
-        return own
+            below = match(child).select(F.col("doc").alias("d_doc"), F.col("pre").alias("d_pre"), F.col("level").alias("d_level"))
+            on = F.expr("doc = d_doc AND pre < d_pre AND d_pre <= last AND d_level = level + 1")
+            rows = rows.join(below, on, "left_semi") if semi else rows.join(below, on).select("doc", "pre", "last", "level").distinct()
+        return rows
+
+    return match
 
-    return match(1).select("doc", "pre")
+
+def evaluate(elements: DataFrame, guide: Guide, nodes: list[int], preds: dict[str, str] | None = None, semi: bool = True) -> DataFrame:
+    """Documents and root numbers that match a pattern whose leaves need to exist, with value predicates by tag.
+
+    semi: branches without output are left-semi joins; else a cascade of full structural joins with a distinct.
+    """
+    return _matches(elements, guide, nodes, preds, semi)(1).select("doc", "pre")
+
+
+def answer(elements: DataFrame, guide: Guide, nodes: list[int], preds: dict[str, str] | None = None) -> DataFrame:
+    """The matched trees: each element that takes part in a match, below a matched one of its pattern's parent."""
+    match = _matches(elements, guide, nodes, preds, True)
+    inside = {1: match(1)}
+    out = inside[1]
+    for node in sorted(nodes)[1:]:
+        above = inside[guide.parent(node)].select(F.col("doc").alias("a_doc"), F.col("pre").alias("a_pre"), F.col("last").alias("a_last"), F.col("level").alias("a_level"))
+        inside[node] = match(node).join(above, F.expr("doc = a_doc AND a_pre < pre AND pre <= a_last AND level = a_level + 1"), "left_semi")
+        out = out.unionByName(inside[node])
+    return elements.join(out.select("doc", "pre").distinct(), ["doc", "pre"]).select("doc", "pre", "last", "level", "tag", "parent", "text")
 
 
 def histogram(elements: DataFrame) -> DataFrame:
