@@ -516,6 +516,50 @@ def q_roots_partition(spark: SparkSession, d: str) -> DataFrame:
     return _union(out)
 
 
+# --- other logs for the same miner: predicates as nodes, a set for each user, a dictionary that grows -------------------
+
+
+def _predicate_paths(spark: SparkSession, d: str) -> DataFrame:
+    o = table(spark, d, "orders")
+    tid = F.col("o_orderkey").alias("tid")
+    path = lambda *x: F.array(F.lit("order"), *[F.lit(y) for y in x]).alias("path")
+    paths = o.select(tid, path("status")).unionByName(o.select(tid, path("priority"))).unionByName(o.filter("o_totalprice > 150000").select(tid, path("price", "high")))
+    values = o.select(tid, path("status"), F.col("o_orderstatus").alias("value")).unionByName(o.select(tid, path("priority"), F.substring("o_orderpriority", 1, 1).alias("value")))
+    return PatternEngine(spark).with_predicates(paths, values)
+
+
+_PRED_SQL = """SELECT o_orderkey AS tid, unnest([['order', 'status'], ['order', 'priority'], ['order', 'status', '@' || o_orderstatus], ['order', 'priority', '@' || substr(o_orderpriority, 1, 1)]]) AS path FROM orders
+    UNION ALL SELECT o_orderkey, ['order', 'price', 'high'] FROM orders WHERE o_totalprice > 150000"""
+_PRED_CTE = f"p AS ({_PRED_SQL}), {L.NUMBER_SQL.replace('g AS (SELECT c.node, u.node AS parent', 'g AS (SELECT c.node, coalesce(u.node, 0) AS parent')}"
+
+
+@register("mine_predicates", f"WITH RECURSIVE {_PRED_CTE}, {DICT_SQL}, {frequent_sql('0.05')} {FREQUENT_OUT}")
+def q_mine_predicates(spark: SparkSession, d: str) -> DataFrame:
+    engine, paths = PatternEngine(spark), _predicate_paths(spark, d)
+    guide = engine.guide_from_log(paths)
+    return frequent_out(X.mine_by_class(number_paths(paths, guide.df(spark)), guide, "0.05").frequent)
+
+
+@register(
+    "mine_per_user",
+    f"WITH RECURSIVE log AS ({L.ORDER_LOG_SQL}), {g_sql(G11)}, {rst_sql(11)}, own AS (SELECT c_mktsegment AS segment, nodes FROM log JOIN orders ON o_orderkey = tid JOIN customer ON c_custkey = o_custkey), n AS (SELECT segment, count(*) AS n FROM own GROUP BY 1) "
+    f"SELECT segment, CAST(len(r) - 1 AS BIGINT) AS k, {dot('r')} AS nodes, count(*) AS freq FROM own JOIN rst ON len(r) > 1 AND list_has_all(own.nodes, r) JOIN n USING (segment) GROUP BY segment, r, n HAVING count(*) >= ceil(CAST({SIGMA} AS DECIMAL(10, 6)) * n)",
+)
+def q_mine_per_user(spark: SparkSession, d: str) -> DataFrame:
+    """A frequent set for each group of users."""
+    who = table(spark, d, "orders").join(table(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey")).select(F.col("o_orderkey").alias("tid"), F.col("c_mktsegment").alias("segment"))
+    found = PatternEngine(spark).mine_each(L.order_log(spark, d).join(who, "tid"), G11, SIGMA, "segment")
+    return found.select("segment", F.col("k").cast("long").alias("k"), E.dotted(F.col("nodes")).alias("nodes"), "freq")
+
+
+@register("mine_incremental", order_sql())
+def q_mine_incremental(spark: SparkSession, d: str) -> DataFrame:
+    """A dictionary of the even orders, to which the odd ones are added, mined as a log."""
+    log, engine = L.order_log(spark, d), PatternEngine(spark)
+    old = engine.incremental(spark.createDataFrame([], "nodes array<int>, weight bigint"), log.filter("tid % 2 = 0"))
+    return frequent_out(X.mine_by_class(engine.incremental(old, log.filter("tid % 2 = 1")), G11, SIGMA).frequent)
+
+
 @register("maximal", f"WITH RECURSIVE {ORDER_CTE}, {frequent_sql(SIGMA)} SELECT {dot('nodes')} AS nodes, freq FROM f WHERE NOT EXISTS (SELECT 1 FROM f x WHERE x.k = f.k + 1 AND list_has_all(x.nodes, f.nodes))")
 def q_maximal(spark: SparkSession, d: str) -> DataFrame:
     return X.maximal(X.mine_by_class(L.order_log(spark, d), G11, SIGMA).frequent, G11).select(E.dotted(F.col("nodes")).alias("nodes"), "freq")

@@ -11,8 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..operators import cache as C
 from ..operators import mining
-
 from ..sources.tables import table
 from ..state import own_folder, settled
 
@@ -82,45 +82,72 @@ def purchases_after_clicks(events: DataFrame, other: DataFrame) -> DataFrame:
     return a.join(b, F.expr("u = v AND ct <= pt AND ct >= pt - INTERVAL 1 HOUR")).select("p", "c")
 
 
-def stateful_cache(events: DataFrame, capacity: int = 3) -> DataFrame:
-    """One LRU cache of unit entries a user over the events' types: hits by event. Its state is the list of entries."""
+#: Event types whose results the pattern-aware caches hold on to.
+WANTED = ("purchase", "view")
+
+
+def _served(cache: C.Cache, event_type: str) -> bool:
+    return cache.ask([event_type], None, [event_type], 1, 1, event_type in WANTED)[0]
+
+
+def stateful_cache(events: DataFrame, capacity: int = 2, policy: str = "lru") -> DataFrame:
+    """One cache of unit entries a user over the events' types, under any policy: hits by event.
+
+    Its state is the list of entries in order of use, so it is bounded by the capacity.
+    """
     import pandas as pd
 
     def step(key, frames, state):
-        held = list(state.get[0].split(",")) if state.exists and state.get[0] else []
+        cache = C.Cache(policy, capacity)
+        for x in state.get[0].split(",") if state.exists and state.get[0] else []:
+            _served(cache, x)
         out = []
         for pdf in frames:
             for r in pdf.sort_values(["ts", "event_id"]).itertuples():
-                hit = r.event_type in held
-                if hit:
-                    held.remove(r.event_type)
-                held.append(r.event_type)
-                del held[:-capacity]
-                out.append((r.event_id, hit))
-        state.update((",".join(held),))
+                out.append((r.event_id, _served(cache, r.event_type)))
+        state.update((",".join(x for (nodes, _) in cache.entries for x in nodes),))
         yield pd.DataFrame(out, columns=["event_id", "hit"])
 
     return events.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").applyInPandasWithState(step, "event_id long, hit boolean", "held string", "append", "NoTimeout")
 
 
-def lru_by_user(events: DataFrame, capacity: int = 3) -> DataFrame:
+def cache_by_user(events: DataFrame, capacity: int = 2, policy: str = "lru") -> DataFrame:
     """The batch twin of `stateful_cache`, one user's events a group."""
     import pyarrow as pa
 
     def step(t: pa.Table) -> pa.Table:
         t = t.sort_by([("ts", "ascending"), ("event_id", "ascending")])
-        held, hits = [], []
-        for x in t["event_type"].to_pylist():
-            hits.append(x in held)
-            if hits[-1]:
-                held.remove(x)
-            held.append(x)
-            del held[:-capacity]
-        return pa.table({"event_id": t["event_id"], "hit": pa.array(hits, pa.bool_())})
+        cache = C.Cache(policy, capacity)
+        return pa.table({"event_id": t["event_id"], "hit": pa.array([_served(cache, x) for x in t["event_type"].to_pylist()], pa.bool_())})
 
     return events.select("user_id", "event_id", "ts", "event_type").groupBy("user_id").applyInArrow(step, "event_id long, hit boolean")
 
 
+def late_events(spark: SparkSession, d: str) -> DataFrame:
+    """How many events come too late: errors are replayed after all else, and those behind the watermark are dropped.
+
+    The count is that of the query's progress reports. Lateness goes by the watermark of the batch before, so one event
+    makes a batch of its own in between.
+    """
+    at = own_folder(spark, "stream")
+    events = _batch(spark, d)
+    first = events.filter("event_type <> 'error'").agg(F.min("event_id")).first()[0]
+    good = F.col("event_type") != "error"
+    for number, part in enumerate((events.filter(good & (F.col("event_id") != first)), events.filter(good & (F.col("event_id") == first)), events.filter(~good))):
+        part.coalesce(1).write.parquet(f"{at}/in/{number}")
+    stream = spark.readStream.schema(events.schema).option("recursiveFileLookup", "true").option("maxFilesPerTrigger", 1).parquet(f"{at}/in")
+    kept = stream.withWatermark("ts", LATE).dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{at}/out/batch={number}")
+
+    query = kept.writeStream.option("checkpointLocation", f"{at}/log").trigger(availableNow=True).foreachBatch(keep).start()
+    query.awaitTermination()
+    late = sum(x["numRowsDroppedByWatermark"] for p in query.recentProgress for x in p["stateOperators"])
+    kept_rows = spark.read.schema("event_id long").parquet(f"{at}/out").count()
+    return spark.createDataFrame([(kept_rows, late)], "kept bigint, late bigint")
+
+
 def remine(spark: SparkSession, d: str, sigma: str = "0.1", days_at_once: int = 1) -> DataFrame:
     """Incremental mining: each micro-batch adds to a dictionary of patterns; the frequent set is mined from it.
 
@@ -145,8 +172,7 @@ def remine(spark: SparkSession, d: str, sigma: str = "0.1", days_at_once: int =
         new = number(batch).groupBy("nodes").agg(F.count("*").alias("weight"))
         both = new if not held else held[-1].unionByName(new).groupBy("nodes").agg(F.sum("weight").alias("weight"))
         held.append(settled(both))
-        repeated = held[-1].select(F.explode(F.array_repeat("nodes", F.col("weight").cast("int"))).alias("nodes"))
-        state["frequent"] = mining.mine_covered(repeated, guide, sigma).frequent
+        state["frequent"] = mining.mine_covered(held[-1], guide, sigma).frequent  # a dictionary is a log with weights
 
     at = own_folder(spark, "stream")
     event_stream(spark, d).writeStream.option("checkpointLocation", at).trigger(availableNow=True).foreachBatch(add).start().awaitTermination()
@@ -185,15 +211,40 @@ QUERIES = {
     "st_static_join": lambda s, d: drained(with_priorities(event_stream(s, d), table(s, d, "customer"))).drop("batch"),
     "st_stream_join": lambda s, d: drained(purchases_after_clicks(_marked(s, d), _marked(s, d))).drop("batch"),
     "st_stateful_cache": lambda s, d: drained(stateful_cache(event_stream(s, d))).drop("batch"),
+    "st_stateful_pattern_cache": lambda s, d: drained(stateful_cache(event_stream(s, d), policy="pattern_lru")).drop("batch"),
+    "st_late": late_events,
     "st_remine": lambda s, d: remine(s, d).select(F.col("k").cast("long").alias("k"), F.array_join("nodes", ".").alias("nodes"), F.col("freq").cast("long").alias("freq")),
     "st_tumbling_batch": lambda s, d: tumbling(_batch(s, d)),
     "st_sliding_batch": lambda s, d: sliding(_batch(s, d)),
     "st_session_batch": lambda s, d: sessions(_batch(s, d)),
-    "st_cache_batch": lambda s, d: lru_by_user(_batch(s, d)),
+    "st_cache_batch": lambda s, d: cache_by_user(_batch(s, d)),
+    "st_pattern_cache_batch": lambda s, d: cache_by_user(_batch(s, d), policy="pattern_lru"),
 }
 _TUMBLING = f"SELECT {_DAY} AS start, event_type, count(*) AS n FROM events GROUP BY ALL"
 _SLIDING = f"SELECT start, event_type, count(*) AS n FROM (SELECT unnest([{_DAY}, {_DAY} - 86400000000]) AS start, event_type FROM events) GROUP BY ALL"
+_USERS = f"""SELECT user_id AS who, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS seq, event_id AS qid, nodes, 'any' AS pred, 1 AS cost, 1 AS size, nodes AS kept_nodes, 1 AS kept_size, 1 AS kept_cost, event_type IN {WANTED} AS frequent, 1 AS p
+    FROM (SELECT *, [ascii(event_type)] AS nodes FROM events)"""
+
+
+def _users_sql(policy: str) -> str:
+    return f"WITH RECURSIVE {C.trace_sql(_USERS, f"SELECT '{policy}' AS policy, 2 AS capacity, 1000000000 AS n_queries")} SELECT qid AS event_id, hit FROM trace"
+
+
+def _remine_sql(sigma: str = "0.1") -> str:
+    """Frequent subtrees of one-path patterns: a type, or a type with a band."""
+    types = "', '".join(("click", "error", "purchase", "signup", "view"))
+    return f"""WITH t AS (SELECT 2 + 4 * (list_position(['{types}'], event_type) - 1) AS a, CASE WHEN value < 10 THEN 2 WHEN value < 40 THEN 3 ELSE 1 END AS b FROM events),
+      c AS (SELECT 1 AS k, '1.' || a AS nodes, count(*) AS freq FROM t GROUP BY a UNION ALL SELECT 2, '1.' || a || '.' || (a + b), count(*) FROM t GROUP BY a, b)
+      SELECT CAST(k AS BIGINT) AS k, nodes, freq FROM c WHERE freq >= ceil(CAST({sigma} AS DECIMAL(10, 6)) * (SELECT count(*) FROM events))"""
+
+
 SQL = {
+    "st_stateful_cache": _users_sql("lru"),
+    "st_cache_batch": _users_sql("lru"),
+    "st_stateful_pattern_cache": _users_sql("pattern_lru"),
+    "st_pattern_cache_batch": _users_sql("pattern_lru"),
+    "st_late": "WITH o AS (SELECT min(event_id) AS first FROM events WHERE event_type <> 'error'), m AS (SELECT max(ts) - INTERVAL 1 HOUR AS w FROM events, o WHERE event_type <> 'error' AND event_id <> first) SELECT count(*) FILTER (event_type <> 'error' OR epoch_ms(ts) > epoch_ms(w)) AS kept, count(*) FILTER (event_type = 'error' AND epoch_ms(ts) <= epoch_ms(w)) AS late FROM events, m",
+    "st_remine": _remine_sql(),
     "st_tumbling": _TUMBLING,
     "st_tumbling_batch": _TUMBLING,
     "st_sliding": _SLIDING,
