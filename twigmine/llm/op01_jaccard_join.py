@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from .components import components
 from .kernels import ODD, U, give_back, mix
 from .shingles import WORDS, chunks, distinct_sets
-from .state import settled
+from .state import SMALL_ROWS, settled
 
 #: Similarity as a fraction of integers, so that the test is exact.
 THRESHOLD = (4, 5)
@@ -41,6 +41,8 @@ SKETCH = 64
 BRANCH = 3
 SMALL = 1024
 DEPTH = 3
+#: Sets of a bucket from which its size is broadcast to them; there are fewer such buckets than sets by that factor.
+HOT = 512
 RECALL = 0.999
 #: Sets of a bucket that one task compares with each other.
 BLOCK = 1024
@@ -110,8 +112,14 @@ def leaf_buckets(sets: DataFrame, runs: int, small: int = SMALL, depth: int = DE
     def descend(nodes: DataFrame) -> DataFrame:
         down = nodes.select("sid", "path", "above", "sketch", F.explode(F.array_distinct(picks)).alias("i"))
         down = settled(down.select("sid", "above", F.xxhash64("path", "i", F.get("sketch", F.col("i"))).alias("path")))
-        sizes = down.groupBy("path").agg(F.count("*").alias("n")).filter("n > 1")
-        return settled(down.join(sizes, "path"))
+        sizes = settled(down.groupBy("path").agg(F.count("*").alias("n")).filter("n > 1"))
+        large = sizes.filter(F.col("n") > HOT)
+        if not 0 < large.limit(SMALL_ROWS + 1).count() <= SMALL_ROWS:
+            return settled(down.join(sizes, "path"))
+        # the sets of a large bucket stay where they are: only their bucket's size goes to them
+        known = down.join(F.broadcast(large), "path", "left")
+        rest = known.filter(F.col("n").isNull()).drop("n").join(sizes.filter(F.col("n") <= HOT), "path")
+        return settled(known.filter(F.col("n").isNotNull()).unionByName(rest))
 
     nodes = sets.select("sid", "sketch", F.explode(F.array(*[F.xxhash64(F.lit(r)) for r in range(runs)])).alias("path"), F.lit(1 << 62).alias("above"))
     leaves, level = None, 0
