@@ -79,6 +79,7 @@ def test_jaccard_on_hard_rows(docs, rows, empty):
 
 def test_jaccard_splits_large_buckets(docs, rows, monkeypatch):
     monkeypatch.setattr(op1, "BLOCK", 16)
+    monkeypatch.setattr(op1, "HOT", 4)
     sets = op1.leaf_buckets
     monkeypatch.setattr(op1, "leaf_buckets", lambda s, r: sets(s, 4, small=8, depth=3))
     assert of(op1.similarity_groups(docs), "doc_id", "class_id", "n_links") == jaccard_groups(rows)
