@@ -163,6 +163,22 @@ def test_warc(spark, tmp_path, small):
     assert of(op2.read_index(spark, f"file://{tmp_path}/n"), "record") == sorted([(f"<urn:page:{'null' if i is None else i}>",) for i, _, _ in pages], key=repr)
 
 
+@pytest.mark.parametrize("share", [0, op2.HOT_SHARE, 1])
+def test_warc_of_repeated_rows(spark, tmp_path, monkeypatch, share):
+    """Repeated rows of a response give its revisits once, and frequent payloads are met like rare ones."""
+    monkeypatch.setattr(op2, "HOT_SHARE", share)
+    x, y = "x" * 150, "y" * 99
+    rows = [(1, "u", x), (1, "u", x), (2, "u", x), (2, "u", x), (None, "u", x), (3, "u", None), (4, "u", y), (5, None, y), (6, "u", x + "é"), (9, "u", x + "é")]
+    spark.createDataFrame(rows, "page_id bigint, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    firsts = {}
+    for p, _, h in rows:
+        if p is not None and len((h or "").encode()) >= op2.MIN_REVISIT:
+            firsts[h] = min(p, firsts.get(h, p))
+    refers = [firsts.get(h) if p is not None and firsts.get(h, p) != p else None for p, _, h in rows]
+    want = [(p, len((h or "").encode()), "revisit" if r else "response", r) for (p, _, h), r in zip(rows, refers, strict=True)]
+    assert of(op2.op2_warc(spark, str(tmp_path)), "page_id", "payload_bytes", "record_type", "refers_to") == sorted(want, key=repr)
+
+
 def test_warc_of_nothing(spark, tmp_path):
     op2.write_archives(spark.createDataFrame([], "page_id bigint, url string, html string"), f"file://{tmp_path}/m")
     op2.normalise_archives(spark, f"file://{tmp_path}/m", f"file://{tmp_path}/n")

@@ -36,21 +36,31 @@ MIN_REVISIT = 100
 #: Bytes of payload of one archive file, and of members in one segment.
 FILE_BYTES = 24 << 20
 SEGMENT_BYTES = 4 << 20
+#: Keys with more than this share of all rows meet their rows by broadcast: there are fewer of them than its inverse.
+HOT_SHARE = 0.001
 END = "\r\n\r\n"
 DATE = "2024-01-01T00:00:00Z"
 IDENTICAL = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
+def looked_up(rows: DataFrame, found: DataFrame, keys: list[str]) -> DataFrame:
+    """rows left-joined with found(*keys, n, ...), a row a key, n the number of rows with it; no key is one task's load."""
+    bound = HOT_SHARE * rows.count()
+    hot = F.broadcast(found.filter(F.col("n") > bound))
+    cold = rows.join(hot.select(*keys), keys, "left_anti").join(found.filter(F.col("n") <= bound), keys, "left")
+    return rows.join(hot, keys).unionByName(cold)
+
+
 def revisits(pages: DataFrame) -> DataFrame:
     """pages(page_id, html, ...) -> page_id, digest, n_bytes, refers_to: null for responses.
 
-    The smallest number of a digest comes from a grouped minimum (combined before the exchange, so a payload of
-    a third of all rows is no burden); only digests that come back are joined.
+    The smallest number of a digest comes from a grouped minimum, combined before the exchange; only digests that
+    come back are joined, the frequent ones by broadcast, so a payload of a third of all rows is no burden.
     """
     payload = F.coalesce("html", F.lit("")).cast("binary")
     rows = settled(pages.select("page_id", F.sha2(payload, 256).alias("digest"), F.octet_length(payload).cast("long").alias("n_bytes")))
-    again = rows.filter(F.col("n_bytes") >= MIN_REVISIT).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).filter("n > 1").select("digest", "first")
-    return rows.join(again, "digest", "left").select("page_id", "digest", "n_bytes", F.when(F.col("page_id") != F.col("first"), F.col("first")).alias("refers_to"))
+    again = rows.filter(F.col("n_bytes") >= MIN_REVISIT).groupBy("digest").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).filter("n > 1")
+    return looked_up(rows, settled(again), ["digest"]).select("page_id", "digest", "n_bytes", F.when(F.col("page_id") != F.col("first"), F.col("first")).alias("refers_to"))
 
 
 def record_text(number: Column, url: Column, payload: Column, digest: Column, size: Column, refers_to: Column) -> Column:
@@ -245,13 +255,18 @@ def _number(name: Column) -> Column:
 
 
 def resolved(records: DataFrame) -> DataFrame:
-    """page_id, payload_bytes, payload_digest, record_type, refers_to: revisits take both figures from their response's payload as read."""
-    rows = settled(records.select(_number(F.col("record")).alias("page_id"), F.octet_length("payload").cast("long").alias("n"), "sha256", "declared", "record_type", _number(F.col("refers")).alias("refers_to")))
-    responses = rows.filter("record_type = 'response'").select(F.col("page_id").alias("__id"), F.col("n").alias("__n"), F.col("sha256").alias("__sha256"))
-    back = rows.filter("record_type = 'revisit'").join(responses, (F.col("refers_to") == F.col("__id")) & (F.col("declared") == F.col("__sha256")))
-    return rows.filter("record_type = 'response'").select("page_id", F.col("n").alias("payload_bytes"), F.col("sha256").alias("payload_digest"), "record_type", "refers_to").unionByName(
-        back.select("page_id", F.col("__n").alias("payload_bytes"), F.col("__sha256").alias("payload_digest"), "record_type", "refers_to")
-    )
+    """page_id, payload_bytes, payload_digest, record_type, refers_to: revisits take both figures from their response's payload as read.
+
+    A revisit whose response is not there keeps its declared digest and has no payload_bytes.
+    """
+    rows = settled(records.select(_number(F.col("record")).alias("page_id"), F.octet_length("payload").cast("long").alias("n_bytes"), "sha256", "declared", "record_type", _number(F.col("refers")).alias("refers_to")))
+    responses = rows.filter("record_type = 'response'")
+    back = rows.filter("record_type = 'revisit'").select("page_id", "refers_to", "declared", "record_type")
+    asked = back.groupBy("refers_to", "declared").agg(F.count("*").alias("n"))
+    paid = responses.groupBy(F.col("page_id").alias("refers_to"), F.col("sha256").alias("declared")).agg(F.first("n_bytes").alias("n_bytes"))  # repeated rows give one
+    met = looked_up(back, settled(asked.join(paid, ["refers_to", "declared"])), ["refers_to", "declared"]).withColumnRenamed("declared", "sha256")
+    columns = ["page_id", F.col("n_bytes").alias("payload_bytes"), F.col("sha256").alias("payload_digest"), "record_type", "refers_to"]
+    return responses.select(*columns).unionByName(met.select(*columns))
 
 
 def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
