@@ -10,7 +10,8 @@ archive is a table of segments (file, number, members in order) beside its index
 committers; `export_archives` joins the segments of each file to a standard record-compressed archive. Memory is
 bounded by the compressed file and a segment, not by the file's inflated size.
 
-Reading back seeks by the index: a record is inflated alone from its offset. Of records with equal payloads of at
+Reading back seeks by the entries kept with each segment, from which the sidecar index is made: a record is inflated
+alone from its offset; `read_index` and `export_archives` serve readers of the sidecar. Of records with equal payloads of at
 least MIN_REVISIT bytes the one with the smallest number is the response; the others are revisits that refer to it
 and carry no payload.
 
@@ -245,7 +246,7 @@ def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def read_archives(spark: SparkSession, target: str) -> DataFrame:
-    """record, record_type, refers, uri, declared digest, payload, sha256 of the payload read: each record by its index entry."""
+    """record, record_type, refers, uri, declared digest, payload, sha256 of the payload read: each record by its segment's entry."""
     held = spark.read.schema(SEGMENTS_DDL).parquet(f"{target}/archives").select("entries", "members")
     return held.mapInArrow(_read, "record string, record_type string, refers string, uri string, declared string, payload binary, sha256 string")
 
