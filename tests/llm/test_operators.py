@@ -8,7 +8,7 @@ import pytest
 from brute import backoff, contained, crc, jaccard_groups, quality_counts, repeated_bytes, repeated_words
 from pyspark.sql import functions as F
 
-from twigmine.llm import components, kernels, repeats, suffixes
+from twigmine.llm import components, kernels, repeats, state, suffixes
 from twigmine.llm import op01_jaccard_join as op1
 from twigmine.llm import op02_warc as op2
 from twigmine.llm import op03_sentencepiece as op3
@@ -72,7 +72,10 @@ def of(df, *columns):
 # 1 ----------------------------------------------------------------------------------------------------------------
 
 
-def test_jaccard_on_hard_rows(docs, rows, empty):
+@pytest.mark.parametrize("share", [0, state.HOT_SHARE, 1])
+def test_jaccard_on_hard_rows(docs, rows, empty, monkeypatch, share):
+    """Whether all sets, some or none are frequent enough to meet their rows by broadcast."""
+    monkeypatch.setattr(state, "HOT_SHARE", share)
     assert of(op1.similarity_groups(docs), "doc_id", "class_id", "n_links") == jaccard_groups(rows)
     assert op1.similarity_groups(empty).collect() == []
 
@@ -163,10 +166,10 @@ def test_warc(spark, tmp_path, small):
     assert of(op2.read_index(spark, f"file://{tmp_path}/n"), "record") == sorted([(f"<urn:page:{'null' if i is None else i}>",) for i, _, _ in pages], key=repr)
 
 
-@pytest.mark.parametrize("share", [0, op2.HOT_SHARE, 1])
+@pytest.mark.parametrize("share", [0, state.HOT_SHARE, 1])
 def test_warc_of_repeated_rows(spark, tmp_path, monkeypatch, share):
     """Repeated rows of a response give its revisits once, and frequent payloads are met like rare ones."""
-    monkeypatch.setattr(op2, "HOT_SHARE", share)
+    monkeypatch.setattr(state, "HOT_SHARE", share)
     x, y = "x" * 150, "y" * 99
     rows = [(1, "u", x), (1, "u", x), (2, "u", x), (2, "u", x), (None, "u", x), (3, "u", None), (4, "u", y), (5, None, y), (6, "u", x + "é"), (9, "u", x + "é")]
     spark.createDataFrame(rows, "page_id bigint, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))

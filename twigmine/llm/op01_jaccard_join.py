@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from .components import components
 from .kernels import ODD, U, give_back, mix
 from .shingles import WORDS, chunks, distinct_sets
-from .state import SMALL_ROWS, settled
+from .state import SMALL_ROWS, looked_up, settled
 
 #: Similarity as a fraction of integers, so that the test is exact.
 THRESHOLD = (4, 5)
@@ -243,18 +243,19 @@ def similarity_groups(docs: DataFrame, threshold: tuple[int, int] = THRESHOLD, w
     asked = placed.join(known, "sid")
     ddl = "path long, low int, high int, part int, sid binary, paths array<long>, copies long"
     wanted = settled(asked.groupBy("path", "low", "high").applyInArrow(_candidates(*threshold), ddl))
-    # the whole sets of those only: one document of each
-    of = sets.select("sid", "least").join(wanted.select("sid").distinct(), "sid").join(members.select("sid", F.col("doc_id").alias("__d")), "sid").filter(F.coalesce("__d", F.lit(-(2**63))) == F.col("least")).select("sid", F.col("__d").alias("doc_id"))
-    texts = docs.join(of.distinct(), F.coalesce(docs.doc_id, F.lit(-(2**63))) == F.coalesce(of.doc_id, F.lit(-(2**63)))).select("sid", "text")
+    # the whole sets of those only: a document of each, by its number; the set's name tells it from others of that number
+    of = sets.select("sid", "least").join(wanted.select("sid").distinct(), "sid")
+    texts = docs.join(of, F.coalesce(docs.doc_id, F.lit(-(2**63))) == of.least).select("sid", "text")
     shingles = texts.mapInArrow(_whole_sets(words), "sid binary, shingles binary")
     shingles = shingles.groupBy("sid").agg(F.first("shingles").alias("shingles"))  # rows may repeat
     found = settled(wanted.join(shingles, "sid").groupBy("path", "low", "high").applyInArrow(_links(*threshold), "sid binary, n_links long, root binary"))
     links = found.groupBy("sid").agg(F.sum("n_links").alias("links"))
     roots = components(found.select(F.col("sid").alias("a"), F.col("root").alias("b")))
-    labelled = sets.select("sid", "least", "copies").join(links, "sid", "left").join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
-    least = labelled.groupBy("root").agg(F.min("least").alias("class_id"))
-    verdict = labelled.join(least, "root").select("sid", F.when(F.col("class_id") > -(2**63), F.col("class_id")).alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    grouped = members.select("doc_id", "sid").join(verdict, "sid").select("doc_id", "class_id", "n_links")
+    labelled = settled(sets.select("sid", "least", "copies").join(links, "sid", "left").join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid")))
+    least = settled(labelled.groupBy("root").agg(F.min("least").alias("class_id"), F.count("*").alias("n")))
+    # exact copies of one set, or sets of one group, may be a third of all rows
+    verdict = looked_up(labelled, least, ["root"]).select("sid", F.when(F.col("class_id") > -(2**63), F.col("class_id")).alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.col("copies").alias("n"))
+    grouped = looked_up(members.select("doc_id", "sid"), settled(verdict), ["sid"]).select("doc_id", "class_id", "n_links")
     alone = docs.filter(F.length(F.translate(F.coalesce("text", F.lit("")), " \t\n\x0b\x0c\r", "")) == 0)
     return grouped.unionByName(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links")))
 

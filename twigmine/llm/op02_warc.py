@@ -31,27 +31,17 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .state import own_folder, settled
+from .state import looked_up, own_folder, settled
 
 MIN_REVISIT = 100
 #: Bytes of payload of one archive file, and of members in one segment.
 FILE_BYTES = 24 << 20
 SEGMENT_BYTES = 4 << 20
-#: Keys with more than this share of all rows meet their rows by broadcast: there are fewer of them than its inverse.
-HOT_SHARE = 0.001
 END = "\r\n\r\n"
 DATE = "2024-01-01T00:00:00Z"
 IDENTICAL = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
-def looked_up(rows: DataFrame, found: DataFrame, keys: list[str]) -> DataFrame:
-    """rows left-joined with found(*keys, n, ...), a row a key, n the number of rows with it; no key is one task's load."""
-    bound = HOT_SHARE * rows.count()
-    hot = F.broadcast(found.filter(F.col("n") > bound))
-    cold = rows.join(hot.select(*keys), keys, "left_anti").join(found.filter(F.col("n") <= bound), keys, "left")
-    return rows.join(hot, keys).unionByName(cold)
-
-
 def revisits(pages: DataFrame) -> DataFrame:
     """pages(page_id, html, ...) -> page_id, digest, n_bytes, refers_to: null for responses.
 
