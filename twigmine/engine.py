@@ -34,7 +34,9 @@ class PatternEngine:
         if roots == "synthetic":
             return paths.withColumn("path", F.concat(F.array(F.lit("(root)")), "path"))
         if roots == "partition":
-            labels = [r[0] for r in paths.select(F.get("path", F.lit(0))).distinct().limit(guides.MAX_NODES).collect()]
+            labels = [r[0] for r in paths.select(F.get("path", F.lit(0))).distinct().limit(guides.MAX_NODES + 1).collect()]
+            if len(labels) > guides.MAX_NODES:
+                raise ValueError(f"over {guides.MAX_NODES} root labels")
             return {x: paths.filter(F.get("path", F.lit(0)) == x) for x in labels}
         raise ValueError(roots)
 

@@ -90,6 +90,8 @@ def covered(nodes: Column, guide: Guide, mode: str = "witness") -> Column:
 class Tester:
     """The recursive test on one guide, memoised on pairs of places."""
 
+    __test__ = False  # its name is not that of a test
+
     def __init__(self, guide: Guide, mode: str = "witness"):
         if mode not in ("witness", "printed"):
             raise ValueError(mode)

@@ -45,7 +45,13 @@ def cache_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
     nodes = F.array_compact(F.array(F.lit(1), F.lit(2), *[F.when(has(f), i) for f, i in FIELD_NODE.items()]))
     pred = (1995 + draw_hash(F.concat(F.lit("y"), id_)) % 7).cast("string")
     rows = e.withColumn("grp", grp).select(F.col("event_id").alias("qid"), "ts", "grp", nodes.alias("nodes"), pred.alias("pred"))
-    return rows.withColumn("seq", F.row_number().over(W.orderBy("ts", "qid")).cast("long")).drop("ts")
+    # numbered hour by hour: only the hours' counts, not the stream, are added up in one place
+    rows = rows.withColumn("hour", F.date_trunc("hour", "ts"))
+    before = W.orderBy("hour_").rowsBetween(W.unboundedPreceding, -1)
+    hours = rows.groupBy(F.col("hour").alias("hour_")).agg(F.count("*").alias("n")).select("hour_", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    placed = rows.withColumn("place", F.row_number().over(W.partitionBy("hour").orderBy("ts", "qid")))
+    numbered = placed.join(F.broadcast(hours), F.col("hour").eqNullSafe(F.col("hour_")))
+    return numbered.select("qid", "grp", "nodes", "pred", (F.col("start") + F.col("place")).cast("long").alias("seq"))
 
 
 def _has_sql(field: str) -> str:
